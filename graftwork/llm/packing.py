@@ -85,7 +85,7 @@ def pack(sizes: list[int], capacity: int = CAPACITY) -> list[list[int]]:
 class WordCache:
     """Token ids of blank-separated stretches of text. The tokenizer never joins across blanks, so a stretch always gives the same ids."""
 
-    def __init__(self, path: str, most: int = 300_000):
+    def __init__(self, path: str, most: int = 1_000_000):
         from tokenizers import Tokenizer
 
         self.tokenizer, self.most = Tokenizer.from_file(path), most

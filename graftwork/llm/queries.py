@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from graftwork.llm import decontaminate, packing, topk
+from graftwork.llm import decontaminate, licenses, packing, topk, urlfilter
 
 
 def _table(spark: SparkSession, d: str, name: str) -> DataFrame:
@@ -23,6 +23,14 @@ def op1(spark: SparkSession, d: str) -> DataFrame:
     return decontaminate.digest(decontaminate.find_matches(_table(spark, d, "documents"), _table(spark, d, "benchmark")))
 
 
+def op3(spark: SparkSession, d: str) -> DataFrame:
+    return urlfilter.judge(_table(spark, d, "pages").select("page_id", "url"))
+
+
+def op7(spark: SparkSession, d: str) -> DataFrame:
+    return licenses.summary(licenses.scan(_table(spark, d, "documents").select("doc_id", "text")))
+
+
 def op8(spark: SparkSession, d: str) -> DataFrame:
     return packing.pack_documents(_table(spark, d, "documents"), tokenizer_path())
 
@@ -50,7 +58,7 @@ SELECT d.doc_id, len(d.w)::BIGINT AS n_words, coalesce(n_hit, 0)::BIGINT AS n_hi
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_decontaminate": op1, "op8_pack": op8, "op10_topk": op10}
+    return {"op1_decontaminate": op1, "op3_url_filter": op3, "op7_licenses": op7, "op8_pack": op8, "op10_topk": op10}
 
 
 def oracle_sql() -> dict[str, str]:
