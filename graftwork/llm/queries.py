@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from graftwork.llm import decontaminate, licenses, packing, topk, urlfilter
+from graftwork.llm import decontaminate, licenses, lines, packing, topk, urlfilter
 
 
 def _table(spark: SparkSession, d: str, name: str) -> DataFrame:
@@ -27,6 +27,10 @@ def op3(spark: SparkSession, d: str) -> DataFrame:
     return urlfilter.judge(_table(spark, d, "pages").select("page_id", "url"))
 
 
+def op6(spark: SparkSession, d: str) -> DataFrame:
+    return lines.digest(lines.drop_lines(_table(spark, d, "documents").select("doc_id", "text")))
+
+
 def op7(spark: SparkSession, d: str) -> DataFrame:
     return licenses.summary(licenses.scan(_table(spark, d, "documents").select("doc_id", "text")))
 
@@ -58,8 +62,8 @@ SELECT d.doc_id, len(d.w)::BIGINT AS n_words, coalesce(n_hit, 0)::BIGINT AS n_hi
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_decontaminate": op1, "op3_url_filter": op3, "op7_licenses": op7, "op8_pack": op8, "op10_topk": op10}
+    return {"op1_decontaminate": op1, "op3_url_filter": op3, "op6_line_dedup": op6, "op7_licenses": op7, "op8_pack": op8, "op10_topk": op10}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_decontaminate": DECONTAMINATE_SQL, "op10_topk": TOPK_SQL}
+    return {"op1_decontaminate": DECONTAMINATE_SQL, "op6_line_dedup": lines.oracle_sql(), "op10_topk": TOPK_SQL}
