@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from graftwork.llm import decontaminate, licenses, lines, neardup, packing, substrings, topk, toxicity, urlfilter
+from graftwork.llm import bytededup, decontaminate, licenses, lines, neardup, packing, substrings, topk, toxicity, urlfilter
 
 
 def _table(spark: SparkSession, d: str, name: str) -> DataFrame:
@@ -51,6 +51,10 @@ def op8(spark: SparkSession, d: str) -> DataFrame:
     return packing.pack_documents(_table(spark, d, "documents"), tokenizer_path())
 
 
+def op9(spark: SparkSession, d: str) -> DataFrame:
+    return bytededup.remove_repeats(_table(spark, d, "documents").select("doc_id", "text"))
+
+
 def op10(spark: SparkSession, d: str) -> DataFrame:
     e = _table(spark, d, "embeddings").select("vec_id", "embedding")
     return topk.exact_topk(e, e.where(F.col("vec_id") % 50 == 0))
@@ -74,7 +78,7 @@ SELECT d.doc_id, len(d.w)::BIGINT AS n_words, coalesce(n_hit, 0)::BIGINT AS n_hi
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_decontaminate": op1, "op2_near_duplicates": op2, "op3_url_filter": op3, "op4_substring_dedup": op4, "op5_toxicity": op5, "op6_line_dedup": op6, "op7_licenses": op7, "op8_pack": op8, "op10_topk": op10}
+    return {"op1_decontaminate": op1, "op2_near_duplicates": op2, "op3_url_filter": op3, "op4_substring_dedup": op4, "op5_toxicity": op5, "op6_line_dedup": op6, "op7_licenses": op7, "op8_pack": op8, "op9_suffix_dedup": op9, "op10_topk": op10}
 
 
 def oracle_sql() -> dict[str, str]:

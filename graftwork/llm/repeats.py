@@ -79,7 +79,7 @@ def anchor_lists(docs: DataFrame, emit, name: str, least_bytes: int) -> DataFram
 
     rows = stash(source.mapInArrow(run, "k1 long, k2 long, h long"), f"{name}-anchors")
     often = stash(rows.groupBy("h").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("h"), f"{name}-often")
-    lists = stash(rows.join(often, "h").groupBy(*KEYS).agg(F.collect_set("h").alias("hashes")), f"{name}-lists")
+    lists = stash(rows.join(often.hint("merge"), "h").groupBy(*KEYS).agg(F.collect_set("h").alias("hashes")), f"{name}-lists")
     release(docs.sparkSession)
     return lists
 
@@ -87,7 +87,7 @@ def anchor_lists(docs: DataFrame, emit, name: str, least_bytes: int) -> DataFram
 def with_lists(docs: DataFrame, lists: DataFrame, how: str) -> DataFrame:
     """Rows of ``docs`` (with text) beside their text's list; a text's copies come one after another, unless a large group is split."""
     keyed = docs.select("*", *text_keys(F.col("text")))
-    return keyed.join(lists, KEYS, how)
+    return keyed.join(lists.hint("merge"), KEYS, how)
 
 
 def copies(k1: np.ndarray, k2: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
