@@ -234,10 +234,10 @@ def repeated_spans(docs: DataFrame, window: int = WINDOW, dealt: int = DEALT) ->
 DIGEST = "n_bytes long, n_removed long, n_spans long, kept_sha256 string"
 
 
-def remove_repeats(docs: DataFrame, window: int = WINDOW, keep: list[str] | None = None, with_text: bool = False) -> DataFrame:
+def remove_repeats(docs: DataFrame, window: int = WINDOW, keep: list[str] | None = None, with_text: bool = False, dealt: int = DEALT) -> DataFrame:
     """The kept columns of every document, its bytes, removed bytes and runs, and the hash (and, if asked for, the text) of what is left."""
     keep = ["doc_id"] if keep is None else keep
-    found = repeated_spans(docs.select("text"), window)
+    found = repeated_spans(docs.select("text"), window, dealt)
     flat = found.select(*KEYS, F.transform("spans", lambda s: s["a"]).alias("_a"), F.transform("spans", lambda s: s["z"]).alias("_z"))
     source = with_lists(docs.select(*keep, "text"), flat, "left").select(*keep, F.col("text").alias("_text"), "_a", "_z")
     names = [*keep, "n_bytes", "n_removed", "n_spans", "kept_sha256", *(["kept"] if with_text else [])]
