@@ -21,47 +21,55 @@ from graftwork.session import stash
 FIELD = r"(?<![^ ])[^ 0-9]*+[0-9][^ ]*+"
 
 
-def templates(line: Column, lead: int, halves_from: int) -> Column:
-    """The hashes of a line's templates: its masked tokens as a whole, and its halves from ``halves_from`` tokens on."""
-    clean = F.trim(line)
-    masked = F.when(clean.rlike("[0-9]"), F.regexp_replace(clean, FIELD, "<*>")).otherwise(clean)
-    n = F.length(masked) - F.length(F.replace(masked, F.lit(" "), F.lit(""))) + 1
-    half = F.floor(n / 2).cast("int")
-    leaf = lambda kind, text: F.xxhash64(n, F.substring_index(masked, " ", lead), F.lit(kind), text)
-    cut = lambda k: F.call_function("substring_index", masked, F.lit(" "), k)
-    whole = leaf("all", masked)
-    wide = F.array(whole, leaf("first", cut(half)), leaf("second", cut((half - n).cast("int"))))
-    return F.when(F.length(clean) == 0, F.array().cast("array<bigint>")).when(n >= halves_from, wide).otherwise(F.array(whole))
+def templates(lines: Column, lead: int, halves_from: int) -> Column:
+    """For an array of lines, the array of their template hashes: the whole masked line, and halves from ``halves_from`` tokens on.
+
+    Each step is an array transform of its own, so that no part of a line's work is done twice.
+    """
+    clean = F.transform(lines, lambda x: F.trim(x))
+    masked = F.transform(clean, lambda c: F.when(c.rlike("[0-9]"), F.regexp_replace(c, FIELD, "<*>")).otherwise(c))
+    parsed = F.transform(masked, lambda m: F.struct(m.alias("m"), F.split(m, " ", -1).alias("t")))
+    counted = F.transform(parsed, lambda p: F.struct(p["m"].alias("m"), p["t"].alias("t"), F.size(p["t"]).alias("n"), F.slice(p["t"], 1, lead).alias("lead")))
+
+    def leaf(p):
+        half = F.floor(p["n"] / 2).cast("int")
+        whole = F.xxhash64(p["n"], p["lead"], F.lit("all"), p["m"])
+        first = F.xxhash64(p["n"], p["lead"], F.lit("first"), F.slice(p["t"], F.lit(1), half))
+        second = F.xxhash64(p["n"], p["lead"], F.lit("second"), F.slice(p["t"], half + 1, p["n"]))
+        return F.when(p["m"] == "", F.array().cast("array<bigint>")).when(p["n"] >= halves_from, F.array(whole, first, second)).otherwise(F.array(whole))
+
+    return F.transform(counted, leaf)
 
 
 def _lines() -> Column:
     return F.split(F.col("text"), "\n", -1)
 
 
-def _stand_in(docs: DataFrame, lead: int, halves_from: int) -> DataFrame:
-    own = F.array_distinct(F.flatten(F.transform(_lines(), lambda x: templates(x, lead, halves_from))))
+def places(docs: DataFrame, lead: int = 2, halves_from: int = 12) -> DataFrame:
+    """(doc_id, template), once for each template of a row's text."""
+    own = F.array_distinct(F.flatten(templates(_lines(), lead, halves_from)))
     return docs.where("text IS NOT NULL").select("doc_id", F.explode(own).alias("template"))
 
 
-def recurring(docs: DataFrame, min_docs: int = 10, lead: int = 2, halves_from: int = 12) -> DataFrame:
+def recurring(seen: DataFrame, min_docs: int = 10) -> DataFrame:
     """(template, n, keeper): the templates that stand in at least ``min_docs`` documents, and the smallest of these."""
-    seen = _stand_in(docs, lead, halves_from)
     return seen.groupBy("template").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("keeper")).where(F.col("n") >= min_docs)
 
 
 def drop_lines(docs: DataFrame, min_docs: int = 10, lead: int = 2, halves_from: int = 12) -> DataFrame:
     """The documents, all columns, without the lines of recurring templates; plus ``n_lines`` and ``n_dropped``."""
-    slim = docs.select("doc_id", "text")
-    often = stash(recurring(slim, min_docs, lead, halves_from), "line-templates")
-    hits = _stand_in(slim, lead, halves_from).join(often, "template").where(~F.col("doc_id").eqNullSafe(F.col("keeper")))
+    seen = stash(places(docs.select("doc_id", "text"), lead, halves_from), "line-places")
+    often = stash(recurring(seen, min_docs), "line-templates")
+    hits = seen.join(often.hint("merge"), "template").where(~F.col("doc_id").eqNullSafe(F.col("keeper")))
     lists = stash(hits.groupBy("doc_id").agg(F.collect_set("template").alias("_drop")), "line-drops").withColumnRenamed("doc_id", "_id")
-    kept = F.when(F.col("_drop").isNotNull(), F.filter(_lines(), lambda x: ~F.arrays_overlap(templates(x, lead, halves_from), F.col("_drop")))).otherwise(_lines())
-    out = docs.join(lists, F.col("doc_id").eqNullSafe(F.col("_id")), "left").withColumn("_kept", kept)
-    others = [F.col(f"`{c}`") if c != "text" else F.array_join("_kept", "\n").alias("text") for c in docs.columns]
-    n = F.coalesce(F.size(_lines()), F.lit(0))
-    n = F.when(F.col("text").isNull(), 0).otherwise(n)
-    left = F.when(F.col("text").isNull(), 0).otherwise(F.size("_kept"))
-    return out.select(*others, n.cast("long").alias("n_lines"), (n - left).cast("long").alias("n_dropped"))
+    both = F.arrays_zip(_lines().alias("line"), templates(_lines(), lead, halves_from).alias("own"))
+    left = F.transform(F.filter(both, lambda x: ~F.arrays_overlap(x["own"], F.col("_drop"))), lambda x: x["line"])
+    out = docs.join(lists.hint("merge"), F.col("doc_id").eqNullSafe(F.col("_id")), "left").withColumn("_kept", F.when(F.col("_drop").isNotNull(), left))
+    text = F.when(F.col("_drop").isNotNull() & F.col("text").isNotNull(), F.array_join("_kept", "\n")).otherwise(F.col("text"))
+    others = [F.col(f"`{c}`") if c != "text" else text.alias("text") for c in docs.columns]
+    n = F.when(F.col("text").isNull(), 0).otherwise(F.length("text") - F.length(F.replace(F.col("text"), F.lit("\n"), F.lit(""))) + 1)
+    gone = F.when(F.col("_drop").isNull() | F.col("text").isNull(), 0).otherwise(n - F.size("_kept"))
+    return out.select(*others, n.cast("long").alias("n_lines"), gone.cast("long").alias("n_dropped"))
 
 
 def digest(cut: DataFrame) -> DataFrame:
