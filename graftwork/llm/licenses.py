@@ -19,6 +19,7 @@ from pyspark.sql import Column, DataFrame, functions as F
 from graftwork.llm.urlfilter import LOWER, UPPER
 
 WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
+BREAK = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 
 
 @dataclass(frozen=True)
@@ -62,7 +63,8 @@ NOTICES = (
 
 
 def word_array(text: Column) -> Column:
-    return F.regexp_extract_all(F.translate(F.coalesce(text, F.lit("")), UPPER, LOWER), F.lit(WORD), F.lit(0))
+    folded = F.translate(F.coalesce(text, F.lit("")), UPPER, LOWER)
+    return F.array_remove(F.split(folded, BREAK), "")
 
 
 def document_frequencies(docs: DataFrame, vocabulary: list[str]) -> dict[str, int]:
