@@ -21,7 +21,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, functions as F
 
-from graftwork.llm.common import Roller, blocks, byte_codes, covered, mix, ragged, text_bytes
+from graftwork.llm.common import Roller, blocks, byte_codes, covered, mix, ragged, text_bytes, tidied
 from graftwork.llm.repeats import KEYS, anchor_lists, copies, flat_lists, member_runs, release, window_anchors, with_lists
 from graftwork.llm.suffixarrays import suffix_arrays
 from graftwork.session import stash
@@ -108,7 +108,7 @@ def fragments(docs: DataFrame, window: int) -> DataFrame | None:
             yield pa.RecordBatch.from_pydict({c: v if isinstance(v, pa.Array) else pa.array(v) for c, v in cols.items()})
 
     keyed = with_lists(docs.where(F.octet_length("text") >= window).select("text"), lists, "inner").select("text", *KEYS, "hashes")
-    out = stash(keyed.mapInArrow(cut, "h long, f1 long, f2 long, body binary, k1 long, k2 long, place int, n int"), "byte-fragments")
+    out = stash(keyed.mapInArrow(tidied(cut), "h long, f1 long, f2 long, body binary, k1 long, k2 long, place int, n int"), "byte-fragments")
     release(docs.sparkSession)
     return out
 
@@ -201,7 +201,7 @@ def judged_fragments(distinct: DataFrame, window: int, batch_bytes: int = 3 << 2
         if held:
             yield flush()
 
-    return distinct.mapInArrow(run, "h long, f1 long, f2 long, a int, z int, w long, weight long")
+    return distinct.mapInArrow(tidied(run), "h long, f1 long, f2 long, a int, z int, w long, weight long")
 
 
 def repeated_spans(docs: DataFrame, window: int = WINDOW, dealt: int = DEALT) -> DataFrame:
@@ -264,7 +264,7 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, keep: list[str] | None
                 cols.append(pa.array([t.decode("utf-8", "replace") for t in texts], pa.string()))
             yield pa.RecordBatch.from_arrays(cols, names=names)
 
-    return source.mapInArrow(run, schema)
+    return source.mapInArrow(tidied(run), schema)
 
 
 def brute_force(rows: list[tuple[int, str | None]], window: int = WINDOW) -> list[tuple]:

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -77,6 +79,27 @@ def word_spans(raw: np.ndarray, offsets: np.ndarray, inside: np.ndarray) -> tupl
     return starts, ends, np.searchsorted(starts, offsets, side="left")
 
 
+def tidied(run):
+    """A batch function that hands unused memory back when its task ends: Python workers outlive tasks and share the executor's limit."""
+
+    def wrapped(batches):
+        try:
+            yield from run(batches)
+        finally:
+            gc.collect()
+            pa.default_memory_pool().release_unused()
+            trim()
+
+    return wrapped
+
+
+def trim() -> None:
+    """Ask the C library to return free pages, where it can."""
+    trim_pages = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim_pages is not None:
+        trim_pages(0)
+
+
 class Roller:
     """Hashes of substrings of one byte or word sequence by differences of prefix sums; arrays of powers grow as needed."""
 

@@ -16,7 +16,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-from graftwork.llm.common import Roller, blocks, byte_codes, covered, ragged, text_bytes, word_hashes, word_spans, word_table
+from graftwork.llm.common import Roller, blocks, byte_codes, covered, ragged, text_bytes, tidied, word_hashes, word_spans, word_table
 
 MATCHES = "n_words long, n_hit long, items array<string>, longest long, spans array<struct<start:long,stop:long>>"
 
@@ -153,7 +153,7 @@ def match_shard(raw: np.ndarray, offsets: np.ndarray, tests: list[TestSuffixes],
     }
 
 
-def find_matches(docs: DataFrame, benchmark: DataFrame, window: int = 10, keep: list[str] | None = None, shard_bytes: int = 8 << 20, block_bytes: int = 16 << 20) -> DataFrame:
+def find_matches(docs: DataFrame, benchmark: DataFrame, window: int = 10, keep: list[str] | None = None, shard_bytes: int = 2 << 20, block_bytes: int = 16 << 20) -> DataFrame:
     """The kept columns of every document and its verbatim matches: words, hit words, items, longest run and word spans."""
     keep = ["doc_id"] if keep is None else keep
     sc = docs.sparkSession.sparkContext
@@ -169,7 +169,7 @@ def find_matches(docs: DataFrame, benchmark: DataFrame, window: int = 10, keep:
             cols = [b.column(i) for i in range(len(keep))]
             yield pa.RecordBatch.from_arrays([*cols, *(pa.array(found[k], kind) for k, kind in kinds.items())], names=[*keep, *kinds])
 
-    return source.mapInArrow(run, schema)
+    return source.mapInArrow(tidied(run), schema)
 
 
 def digest(matches: DataFrame) -> DataFrame:

@@ -14,7 +14,7 @@ import pyarrow as pa
 import pyarrow.compute  # noqa: F401
 from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
-from graftwork.llm.common import blocks
+from graftwork.llm.common import blocks, tidied, trim
 from graftwork.session import stash
 
 KEYS = ["k1", "k2"]
@@ -61,6 +61,7 @@ def member_runs(least: np.ndarray, known: np.ndarray) -> np.ndarray:
 def release(spark: SparkSession) -> None:
     """Let Spark drop the shuffle files of steps that are done; what is needed later has been written."""
     gc.collect()
+    trim()
     spark.sparkContext._jvm.System.gc()
 
 
@@ -77,7 +78,7 @@ def anchor_lists(docs: DataFrame, emit, name: str, least_bytes: int) -> DataFram
             k1, k2 = (b.column(c).to_numpy() for c in KEYS)
             yield pa.RecordBatch.from_pydict({"k1": pa.array(k1[doc]), "k2": pa.array(k2[doc]), "h": pa.array(h.view(np.int64))})
 
-    rows = stash(source.mapInArrow(run, "k1 long, k2 long, h long"), f"{name}-anchors")
+    rows = stash(source.mapInArrow(tidied(run), "k1 long, k2 long, h long"), f"{name}-anchors")
     often = stash(rows.groupBy("h").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("h"), f"{name}-often")
     lists = stash(rows.join(often.hint("merge"), "h").groupBy(*KEYS).agg(F.collect_set("h").alias("hashes")), f"{name}-lists")
     release(docs.sparkSession)

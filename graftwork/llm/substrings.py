@@ -17,7 +17,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-from graftwork.llm.common import Roller, blocks, byte_codes, covered, ragged, text_bytes, word_hashes, word_spans, word_table
+from graftwork.llm.common import Roller, blocks, byte_codes, covered, ragged, text_bytes, tidied, word_hashes, word_spans, word_table
 from graftwork.llm.repeats import KEYS, anchor_lists, copies, flat_lists, member_runs, release, window_anchors, with_lists
 from graftwork.session import stash
 
@@ -73,10 +73,10 @@ def repeated_windows(docs: DataFrame, window: int = WINDOW) -> DataFrame:
             yield pa.RecordBatch.from_pydict({c: pa.array(v) for c, v in cols.items()})
 
     keyed = with_lists(docs.where(F.octet_length("text") >= 2 * window - 1).select("text"), lists, "inner").select("text", *KEYS, "hashes")
-    rows = stash(keyed.mapInArrow(extend, "k1 long, k2 long, place int, h long, g long, n int"), "word-windows")
+    rows = stash(keyed.mapInArrow(tidied(extend), "k1 long, k2 long, place int, h long, g long, n int"), "word-windows")
     release(spark)
     twice = stash(rows.groupBy("h", "g").agg(F.sum("n").alias("n")).where("n > 1").select("h", "g"), "word-repeats")
-    found = stash(rows.join(twice, ["h", "g"]).groupBy(*KEYS).agg(F.collect_set("place").alias("places")), "word-places")
+    found = stash(rows.join(twice.hint("merge"), ["h", "g"]).groupBy(*KEYS).agg(F.collect_set("place").alias("places")), "word-places")
     release(spark)
     return found
 
@@ -119,7 +119,7 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, keep: list[str] | None
                 cols.append(pa.array([t.decode("utf-8") for t in texts], pa.string()))
             yield pa.RecordBatch.from_arrays(cols, names=names)
 
-    return source.mapInArrow(run, schema)
+    return source.mapInArrow(tidied(run), schema)
 
 
 def brute_force(rows: list[tuple[int, str | None]], window: int = WINDOW) -> list[tuple]:

@@ -11,6 +11,8 @@ import pyarrow as pa
 import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame, Window, functions as F
 
+from graftwork.llm.common import tidied
+
 EXACT = float(1 << 52)
 
 
@@ -96,7 +98,7 @@ def exact_topk(vectors: DataFrame, queries: DataFrame, k: int = 5, shard_rows: i
                 who, slot = np.nonzero(best > -np.inf)
                 yield pa.RecordBatch.from_pydict({"query_id": pa.array(own[who]), "vec_id": pa.array(best_ids[who, slot]), "score": pa.array(best[who, slot].astype(np.int64))})
 
-        part = source.mapInArrow(run, "query_id long, vec_id long, score long")
+        part = source.mapInArrow(tidied(run), "query_id long, vec_id long, score long")
         found = part if found is None else found.unionByName(part)
     if found is None:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score long")

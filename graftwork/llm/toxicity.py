@@ -19,7 +19,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-from graftwork.llm.common import Roller, blocks, byte_codes, text_bytes, word_hashes, word_spans, word_table
+from graftwork.llm.common import Roller, blocks, byte_codes, text_bytes, tidied, word_hashes, word_spans, word_table
+from graftwork.llm.repeats import release
 
 
 @dataclass(frozen=True)
@@ -29,7 +30,7 @@ class Settings:
     widths: tuple[int, ...] = (1, 2, 3)
     filters: int = 4
     most_docs: int = 12_000
-    most_words: int = 4_000_000
+    most_words: int = 3_000_000
     epochs: int = 6
     batch: int = 64
     rate: float = 0.02
@@ -211,7 +212,7 @@ def training_rows(docs: DataFrame, labels: DataFrame, s: Settings, train_folds:
             packed = [words[at[i] : at[i + 1]].tobytes() for i in range(b.num_rows)]
             yield pa.RecordBatch.from_pydict({"doc_id": b.column("doc_id").cast(pa.int64()), "toxic": b.column("toxic"), "lang": b.column("lang").cast(pa.string()), "words": pa.array(packed, pa.binary())})
 
-    return rows.mapInArrow(run, "doc_id long, toxic int, lang string, words binary").collect()
+    return rows.mapInArrow(tidied(run), "doc_id long, toxic int, lang string, words binary").collect()
 
 
 def train(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> tuple[Model, dict[str, float]]:
@@ -230,6 +231,7 @@ def train(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> tuple
         at = np.concatenate([[0], np.cumsum([len(p) for p in parts])]).astype(np.int64)
         return (np.concatenate(parts) if parts else np.empty((0, 2), np.int32)), at, np.array([r["toxic"] for r in rows], np.float64)
 
+    del rows
     model = fit(*arrays(fitted), s)
     words, at, truth = arrays(held)
     scores = probability(model, respond(model, words, at)[0])
@@ -243,6 +245,8 @@ def train(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> tuple
         mine = langs == lang
         if lang and truth[mine].sum() >= 20:
             cuts[lang] = best_cut(scores[mine], truth[mine])
+    del own, fitted, held, words
+    release(docs.sparkSession)
     return model, cuts
 
 
@@ -263,7 +267,7 @@ def score(docs: DataFrame, model: Model, cuts: dict[str, float]) -> DataFrame:
             p = probability(m, respond(m, words, at)[0])
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(p.astype(np.float64))], names=[*b.schema.names, "_score"])
 
-    out = source.mapInArrow(run, schema)
+    out = source.mapInArrow(tidied(run), schema)
     cut = F.lit(cuts[""])
     for lang, x in cuts.items():
         if lang and "lang" in names:
