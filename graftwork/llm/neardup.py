@@ -20,7 +20,7 @@ import pyarrow as pa
 import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame, Window, functions as F
 
-from graftwork.llm.common import Roller, blocks, byte_codes, mix, powers, text_bytes, word_hashes, word_spans, word_table
+from graftwork.llm.common import Roller, blocks, byte_codes, mix, powers, text_bytes, tidied, word_hashes, word_spans, word_table
 from graftwork.model import LoopPolicy, RunReport
 from graftwork.operators.components import solve_relabeling
 from graftwork.plans.primitives import canonical_edges, compose, relabel
@@ -108,7 +108,7 @@ def sketches(docs: DataFrame, bands: int = BANDS, rows: int = ROWS) -> DataFrame
                 cols[c] = pa.compute.if_else(empty, pa.scalar(None, cols[c].type), cols[c])
             yield pa.RecordBatch.from_pydict(cols)
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, k1 long, k2 long, bands array<long>")
+    return docs.select("doc_id", "text").mapInArrow(tidied(run), "doc_id long, k1 long, k2 long, bands array<long>")
 
 
 def similarity(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray]) -> tuple[float, float]:
@@ -135,6 +135,7 @@ def similarity(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray
 def verify(pairs: DataFrame, texts: DataFrame, least: float) -> DataFrame:
     """The pairs (u, v) whose texts are similar enough."""
     t = texts.select(F.col("id").alias("_i"), F.col("text").alias("_t"))
+    t = t.hint("merge")
     left = pairs.join(t, F.col("u") == F.col("_i")).select("u", "v", F.col("_t").alias("a"))
     both = left.join(t, F.col("v") == F.col("_i")).select("u", "v", "a", F.col("_t").alias("b"))
 
@@ -153,10 +154,10 @@ def verify(pairs: DataFrame, texts: DataFrame, least: float) -> DataFrame:
             ok = [max(similarity(x, y)) >= least for x, y in zip(lists(b.column("a")), lists(b.column("b")), strict=True)]
             yield b.select(["u", "v"]).filter(pa.array(ok, pa.bool_()))
 
-    return both.mapInArrow(run, "u long, v long")
+    return both.mapInArrow(tidied(run), "u long, v long")
 
 
-def classes(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, least: float = LEAST, split: int = 1000, loop: LoopPolicy = LoopPolicy(tail_rows=200_000)) -> DataFrame:
+def classes(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, least: float = LEAST, split: int = 200, loop: LoopPolicy = LoopPolicy(tail_rows=200_000)) -> DataFrame:
     """(doc_id, class_id, links): a row per row of ``docs``; a class is named by its smallest doc_id."""
     drawn = stash(sketches(docs, bands, rows), "sketches")
     known = drawn.where("k1 IS NOT NULL AND doc_id IS NOT NULL")
@@ -164,11 +165,11 @@ def classes(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, least: float
 
     spread = texts.select("id", F.explode("bands").alias("bucket"))
     sizes = stash(spread.groupBy("bucket").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "bucket-sizes")
-    placed = stash(spread.join(sizes, "bucket"), "bucket-members")
+    placed = stash(spread.join(sizes.hint("merge"), "bucket"), "bucket-members")
     degree = placed.groupBy("id").agg(F.sum("n").alias("degree"))
-    placed = stash(placed.join(degree, "id"), "bucket-degrees")
+    placed = stash(placed.join(degree.hint("merge"), "id"), "bucket-degrees")
     centres = stash(placed.groupBy("bucket").agg(F.max(F.struct(F.col("degree"), (-F.col("id")).alias("low"))).alias("c")).select("bucket", (-F.col("c.low")).alias("centre")), "bucket-centres")
-    paired = placed.join(centres, "bucket").where("id <> centre").select(F.least("id", "centre").alias("u"), F.greatest("id", "centre").alias("v")).distinct()
+    paired = placed.join(centres.hint("merge"), "bucket").where("id <> centre").select(F.least("id", "centre").alias("u"), F.greatest("id", "centre").alias("v")).distinct()
     part = F.pmod(F.xxhash64("id"), F.ceil(F.col("n") / split))
     before = F.lag("id").over(Window.partitionBy("bucket", "part").orderBy("id"))
     chained = stash(placed.withColumn("part", part).withColumn("u", before).where("u IS NOT NULL").select("u", F.col("id").alias("v")).distinct(), "bucket-chains")
@@ -176,7 +177,7 @@ def classes(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, least: float
 
     wanted = paired.unionByName(chained).select(F.explode(F.array("u", "v")).alias("id")).distinct()
     own = docs.where("doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("id"), "text")
-    bodies = stash(own.join(wanted, "id", "left_semi").dropDuplicates(["id"]), "pair-texts")
+    bodies = stash(own.join(wanted.hint("merge"), "id", "left_semi").dropDuplicates(["id"]), "pair-texts")
 
     links = stash(verify(paired, bodies, least), "links")
     moves = solve_relabeling(canonical_edges(links), loop, RunReport("near_duplicates"))
@@ -185,17 +186,17 @@ def classes(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, least: float
     later = solve_relabeling(relabel(canonical_edges(more), moves, "distinct"), loop, RunReport("near_duplicates"))
     moved = compose([moves, later])
 
-    named = known.select("doc_id", "k1", "k2").join(texts.select("k1", "k2", "id"), ["k1", "k2"]).groupBy("doc_id").agg(F.min("id").alias("id"))
+    named = known.select("doc_id", "k1", "k2").join(texts.select("k1", "k2", "id").hint("merge"), ["k1", "k2"]).groupBy("doc_id").agg(F.min("id").alias("id"))
     named = named.join(moved.select(F.col("root").alias("id"), F.col("parent").alias("top")), "id", "left").select(F.col("doc_id").alias("_d"), F.coalesce("top", "id").alias("class_id"))
     degrees = links.unionByName(more).distinct().select(F.explode(F.array("u", "v")).alias("_l")).groupBy("_l").agg(F.count(F.lit(1)).alias("links"))
-    out = drawn.select("doc_id").join(named, F.col("doc_id") == F.col("_d"), "left").join(degrees, F.col("doc_id") == F.col("_l"), "left")
+    out = drawn.select("doc_id").join(named.hint("merge"), F.col("doc_id") == F.col("_d"), "left").join(degrees, F.col("doc_id") == F.col("_l"), "left")
     return out.select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("links", F.lit(0)).cast("long").alias("links"))
 
 
 def keep_one(docs: DataFrame, **options) -> DataFrame:
     """The documents, all columns, that are the smallest of their class, or have no class."""
     gone = classes(docs.select("doc_id", "text"), **options).where("class_id <> doc_id").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(stash(gone, "copies"), F.col("doc_id") == F.col("_gone"), "left_anti")
+    return docs.join(stash(gone, "copies").hint("merge"), F.col("doc_id") == F.col("_gone"), "left_anti")
 
 
 def brute_force(rows: list[tuple[int, str | None]], least: float = LEAST) -> dict[int, int]:
