@@ -19,7 +19,7 @@ import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, functions as F
 
-from graftwork.llm.common import blocks, ragged, text_bytes
+from graftwork.llm.common import blocks, ragged, text_bytes, tidied
 
 CAPACITY, END = 4096, 2
 
@@ -83,24 +83,71 @@ def pack(sizes: list[int], capacity: int = CAPACITY) -> list[list[int]]:
 
 
 class WordCache:
-    """Token ids of blank-separated stretches of text. The tokenizer never joins across blanks, so a stretch always gives the same ids."""
+    """Token ids of blank-separated stretches of text. The tokenizer never joins across blanks, so a stretch always gives the same ids.
 
-    def __init__(self, path: str, most: int = 1_000_000):
+    A full stop or comma between a letter and a blank is a stretch of its own, as the tokenizer parts it anyway. A-Z are
+    folded, as the tokenizer does, unless a block may hold the text of a special token.
+    """
+
+    def __init__(self, path: str, most: int = 600_000):
         from tokenizers import Tokenizer
 
         self.tokenizer, self.most = Tokenizer.from_file(path), most
+        vocabulary = self.tokenizer.get_vocab()
+        self.closes = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.closes[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
         self._clear()
 
     def _clear(self) -> None:
         self.known: dict[str, int] = {}
-        self.parts, self.lengths, self.used = [], [], 0
+        self.ids, self.n_ids = np.empty(1 << 16, np.uint32), 0
+        self.starts, self.lengths, self.n_words = np.empty(1 << 14, np.int64), np.empty(1 << 14, np.int64), 0
+
+    def _add(self, words: list[str], ids: np.ndarray, lengths: np.ndarray) -> None:
+        for name, extra in (("ids", self.n_ids + len(ids)), ("starts", self.n_words + len(words)), ("lengths", self.n_words + len(words))):
+            if extra > len(getattr(self, name)):
+                setattr(self, name, np.resize(getattr(self, name), 2 * extra))
+        self.ids[self.n_ids : self.n_ids + len(ids)] = ids
+        at = slice(self.n_words, self.n_words + len(words))
+        self.starts[at] = self.n_ids + np.cumsum(lengths) - lengths
+        self.lengths[at] = lengths
+        self.known.update(zip(words, range(self.n_words, self.n_words + len(words)), strict=True))
+        self.n_ids += len(ids)
+        self.n_words += len(words)
+
+    def _learn(self, fresh: list[str], group: int = 500) -> None:
+        """Words of letters alone are one stretch to the tokenizer: they go in groups, parted again at word-closing tokens."""
+        plain = [w for w in fresh if w.isalpha() and (w.isascii() or w.lower().isalpha())]
+        other = [w for w in fresh if not (w.isalpha() and (w.isascii() or w.lower().isalpha()))]
+        groups = [plain[i : i + group] for i in range(0, len(plain), group)]
+        for words, e in zip(groups, self.tokenizer.encode_batch_fast([" ".join(g) for g in groups], add_special_tokens=False), strict=True):
+            ids = np.array(e.ids, dtype=np.uint32)
+            last = np.flatnonzero(self.closes[ids])
+            if len(last) == len(words):
+                self._add(words, ids, np.diff(last, prepend=-1))
+            else:
+                other += words
+        if other:
+            got = [e.ids for e in self.tokenizer.encode_batch_fast(other, add_special_tokens=False)]
+            self._add(other, np.fromiter((i for g in got for i in g), dtype=np.uint32), np.fromiter(map(len, got), dtype=np.int64, count=len(got)))
 
     def encode(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts, offsets of the texts)."""
         raw, offsets = text_bytes(column)
-        blank = np.arange(256, dtype=np.uint8)
-        blank[[9, 10, 13]] = 32
-        flat = pa.Array.from_buffers(pa.large_string(), len(column), [None, pa.py_buffer(offsets), pa.py_buffer(blank[raw])])
+        fold = np.arange(256, dtype=np.uint8)
+        fold[[9, 10, 13]] = 32
+        if not ((raw[:-1] == 60) & (raw[1:] == 124)).any():
+            fold[65:91] += 32
+        raw = fold[raw]
+        letter = np.zeros(256, bool)
+        letter[65:91] = letter[97:123] = True
+        mark = np.flatnonzero((raw[1:] == 44) | (raw[1:] == 46)) + 1
+        ends = np.zeros(len(raw) + 1, bool)
+        ends[offsets] = True
+        mark = mark[letter[raw[mark - 1]] & ~ends[mark] & (ends[mark + 1] | (np.append(raw, 32)[mark + 1] == 32))] if len(mark) else mark
+        raw = np.insert(raw, mark, 32) if len(mark) else raw
+        offsets = offsets + np.searchsorted(mark, offsets, side="left")
+        flat = pa.Array.from_buffers(pa.large_string(), len(column), [None, pa.py_buffer(offsets.astype(np.int64)), pa.py_buffer(raw)])
         lists = pc.split_pattern(flat, " ")
         words = lists.flatten().dictionary_encode()
         distinct = words.dictionary.to_pylist()
@@ -108,21 +155,13 @@ class WordCache:
             self._clear()
         fresh = [w for w in distinct if w not in self.known]
         if fresh:
-            got = [e.ids for e in self.tokenizer.encode_batch_fast(fresh, add_special_tokens=False)]
-            base = len(self.lengths)
-            self.known.update(zip(fresh, range(base, base + len(fresh)), strict=True))
-            self.lengths += map(len, got)
-            self.parts.append(np.fromiter((i for g in got for i in g), dtype=np.uint32))
-            ids = np.concatenate(self.parts)
-            self.parts = [ids]
-        ids = self.parts[0] if self.parts else np.empty(0, np.uint32)
-        lengths = np.asarray(self.lengths, dtype=np.int64)
-        starts = np.cumsum(lengths) - lengths
-        slot = np.fromiter(map(self.known.__getitem__, distinct), dtype=np.int64, count=len(distinct))[words.indices.to_numpy()] if len(distinct) else np.empty(0, np.int64)
-        count = lengths[slot] if len(slot) else np.empty(0, np.int64)
-        out = ids[ragged(starts[slot], count)] if len(slot) else np.empty(0, np.uint32)
+            self._learn(fresh)
+        if not distinct:
+            return np.empty(0, np.uint32), np.zeros(len(column) + 1, np.int64)
+        slot = np.fromiter(map(self.known.__getitem__, distinct), dtype=np.int64, count=len(distinct))[words.indices.to_numpy()]
+        count = self.lengths[slot]
         total = np.concatenate([[0], np.cumsum(count)])
-        return out, total[lists.offsets.to_numpy() - lists.offsets[0].as_py()]
+        return self.ids[ragged(self.starts[slot], count)], total[lists.offsets.to_numpy() - lists.offsets[0].as_py()]
 
 
 PIECES = "start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
@@ -140,7 +179,8 @@ def pack_documents(docs: DataFrame, tokenizer_path: str, keep: list[str] | None
         window = TaskContext.get().partitionId() << 33
         kept, rows, ids_of, total, doc = [], [], [], 0, 0
 
-        def flush():
+        def flush(lo: int, hi: int, b: pa.RecordBatch):
+            """Pack what has gathered, up to row ``hi`` of the batch at hand, whose rows before ``lo`` are packed already."""
             nonlocal window, kept, rows, ids_of, total, doc
             sequence, offset = np.zeros(len(rows), np.int64), np.zeros(len(rows), np.int64)
             for part in pack([r[2] for r in rows], capacity):
@@ -149,7 +189,7 @@ def pack_documents(docs: DataFrame, tokenizer_path: str, keep: list[str] | None
                     sequence[i], offset[i] = window, at
                     at += rows[i][2]
                 window += 1
-            table = pa.Table.from_batches(kept).combine_chunks().take(pa.array([r[0] for r in rows], pa.int64()))
+            table = pa.Table.from_batches([*kept, b.slice(lo, hi - lo).select(keep)]).combine_chunks().take(pa.array([r[0] for r in rows], pa.int64()))
             cols = [c.combine_chunks() if c.num_chunks != 1 else c.chunk(0) for c in table.columns]
             cols += [pa.array([r[j] for r in rows], pa.int64()) for j in (1, 2, 3, 4)] + [pa.array(sequence), pa.array(offset)]
             if with_ids:
@@ -158,26 +198,30 @@ def pack_documents(docs: DataFrame, tokenizer_path: str, keep: list[str] | None
             kept, rows, ids_of, total, doc = [], [], [], 0, 0
             return out
 
+        b = None
         for b in blocks(batches, "_text", 2 << 20):
             ids, at = cache.encode(b.column("_text"))
-            for lo in range(b.num_rows):
-                text = np.append(ids[at[lo] : at[lo + 1]], np.uint32(end)).astype("<u4")
+            done = 0
+            for k in range(b.num_rows):
+                text = np.append(ids[at[k] : at[k + 1]], np.uint32(end)).astype("<u4")
                 start = 0
                 for n in cut_lengths(len(text), capacity):
                     part = text[start : start + n]
-                    rows.append((doc, start, n, zlib.crc32(part.tobytes()), len(text)))
+                    rows.append((doc, start, n, zlib.crc32(part), len(text)))
                     if with_ids:
                         ids_of.append(part)
                     start += n
-                kept.append(b.slice(lo, 1).select(keep) if keep else b.slice(lo, 1))
                 doc += 1
                 total += len(text)
                 if total >= batch_windows * capacity:
-                    yield flush()
+                    yield flush(done, k + 1, b)
+                    done = k + 1
+            if done < b.num_rows:
+                kept.append(b.slice(done).select(keep))
         if rows:
-            yield flush()
+            yield flush(0, 0, b)
 
-    return source.mapInArrow(run, schema)
+    return source.mapInArrow(tidied(run), schema)
 
 
 def unpack(pieces: DataFrame) -> DataFrame:
