@@ -11,6 +11,7 @@ Defined cases: a null or empty text is the end token alone; repeated rows are pa
 from __future__ import annotations
 
 import heapq
+import os
 import zlib
 
 import numpy as np
@@ -89,7 +90,8 @@ class WordCache:
     folded, as the tokenizer does, unless a block may hold the text of a special token.
     """
 
-    def __init__(self, path: str, most: int = 600_000):
+    def __init__(self, path: str, most: int = 500_000):
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # one task, one thread
         from tokenizers import Tokenizer
 
         self.tokenizer, self.most = Tokenizer.from_file(path), most
@@ -199,7 +201,7 @@ def pack_documents(docs: DataFrame, tokenizer_path: str, keep: list[str] | None
             return out
 
         b = None
-        for b in blocks(batches, "_text", 2 << 20):
+        for b in blocks(batches, "_text", 4 << 20):
             ids, at = cache.encode(b.column("_text"))
             done = 0
             for k in range(b.num_rows):
