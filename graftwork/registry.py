@@ -6,14 +6,15 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
-from graftwork.functions import theory as T
+from graftwork.functions import sqlfuncs as Q, theory as T
 from graftwork.model import LoopPolicy
 from graftwork.operators import analytics as A, components as C, metrics as M, staged as S, union_find as U
 from graftwork.plans import primitives as P
 from graftwork.session import cut, shared_dir
 from graftwork.sources import generators as G, graphs as R
+from graftwork.sources.datasource import SyntheticGraph
 from graftwork.sources.tables import load_table
-from graftwork.streaming.incremental import IncrementalLabels, session_edges
+from graftwork.streaming.incremental import IncrementalLabels, session_edges, window_edges
 
 Query = Callable[[SparkSession, str], DataFrame]
 TAIL = LoopPolicy(tail_rows=200_000)
@@ -128,6 +129,50 @@ def _period(spark, d, year):
     return R.edges_from_pairs(li, "l_partkey", "l_suppkey").distinct()
 
 
+def _regions(spark, d):
+    """Nations and regions: small enough for a recursive query."""
+    n = load_table(spark, d, "nation")
+    return Q.components_recursive_sql(spark, R.edges_from_pairs(n, "n_nationkey", "n_regionkey"), 4)
+
+
+def _synthetic_torus(spark, d):
+    spark.dataSource.register(SyntheticGraph)
+    return P.canonical_edges(spark.read.format("synthetic_graph").options(kind="torus", n=R.TORUS_SIDE).load())
+
+
+def _forest_labels(spark, d):
+    """Components of the spanning forests that a table function leaves of each slice of the edges."""
+    Q.register_all(spark)
+    _edges(spark, d, "page_links").createOrReplaceTempView("_page_edges")
+    return C.components_relabeling(spark.sql("SELECT u, v FROM component_edges(TABLE(_page_edges) PARTITION BY u % 7)"), load_vertices(spark, d, "page_links"), loop=TAIL).labels
+
+
+def load_vertices(spark, d, name):
+    return P.endpoints(R.graph(spark, d, name)[0])
+
+
+def _warp_aggregate(spark, d):
+    Q.register_all(spark)
+    _positioned(spark, d, "order_customer").createOrReplaceTempView("_requests")
+    return spark.sql("SELECT v % 10 AS part, warp_transactions(pos, u) AS transactions FROM _requests GROUP BY v % 10")
+
+
+def _day_edges(spark, d):
+    events = load_table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    return window_edges(events, "1 day").select("u", "v")
+
+
+def _threshold(spark, d):
+    from graftwork.experiments import exp_giant_threshold
+
+    return spark.createDataFrame(exp_giant_threshold(spark, d))
+
+
+def _size_quantiles(spark, d):
+    sizes = A.component_sizes(_labels(spark, d, "shipment"))
+    return sizes.agg(F.percentile("n", 0.5).alias("median"), F.percentile("n", 0.99).alias("p99"), F.max("n").alias("largest"), F.count(F.lit(1)).alias("components"))
+
+
 OTHERS: dict[str, tuple[Query, str | None]] = {
     "gen_star": (lambda s, d: P.canonical_edges(G.star(s, 1000, "max")), "SELECT i AS u, 999::BIGINT AS v FROM range(999) t(i)"),
     "gen_path": (lambda s, d: P.canonical_edges(G.path(s, 1000)), "SELECT i AS u, i + 1 AS v FROM range(999) t(i)"),
@@ -172,6 +217,14 @@ OTHERS: dict[str, tuple[Query, str | None]] = {
     "set_intersect_periods": (lambda s, d: _period(s, d, 1995).intersect(_period(s, d, 1996)), "SELECT 2 * l_partkey AS u, 2 * l_suppkey + 1 AS v FROM lineitem WHERE year(l_shipdate) = 1995 INTERSECT SELECT 2 * l_partkey, 2 * l_suppkey + 1 FROM lineitem WHERE year(l_shipdate) = 1996"),
     "set_except_periods": (lambda s, d: _period(s, d, 1995).exceptAll(_period(s, d, 1996)), "SELECT 2 * l_partkey AS u, 2 * l_suppkey + 1 AS v FROM lineitem WHERE year(l_shipdate) = 1995 EXCEPT SELECT 2 * l_partkey, 2 * l_suppkey + 1 FROM lineitem WHERE year(l_shipdate) = 1996"),
     "degrees": (lambda s, d: _edges(s, d, "rmat_10n").select(F.explode(F.array("u", "v")).alias("id")).groupBy("id").agg(F.count(F.lit(1)).alias("degree")), f"SELECT id, count(*) AS degree FROM (SELECT unnest([u, v]) AS id FROM ({R.edges_sql('rmat_10n')})) GROUP BY id"),
+    "cc_recursive_sql_regions": (_regions, "SELECT DISTINCT unnest([a, b]) AS id, least(low, b) AS comp FROM (SELECT 2 * n_nationkey::BIGINT AS a, 2 * n_regionkey::BIGINT + 1 AS b, min(2 * n_nationkey::BIGINT) OVER (PARTITION BY n_regionkey) AS low FROM nation)"),
+    "source_synthetic_torus": (_synthetic_torus, R.edges_sql("torus40")),
+    "udtf_forest_labels": (_forest_labels, R.labels_sql("page_links")),
+    "udaf_warp_transactions": (_warp_aggregate, f"WITH p AS (SELECT u, v, row_number() OVER (ORDER BY md5('42|' || u || '|' || v), u, v) - 1 AS pos FROM ({R.edges_sql('order_customer')})) SELECT v % 10 AS part, count(DISTINCT (pos // 32, u // 32)) AS transactions FROM p GROUP BY v % 10"),
+    "udf_giant_fraction": (lambda s, d: (Q.register_all(s), s.sql("SELECT c, round(giant_fraction(c), 6) AS f FROM VALUES (0.5D), (1D), (2D) AS t(c)"))[1], "SELECT * FROM (VALUES (0.5::DOUBLE, 0::DOUBLE), (1, 0.796812), (2, 0.980173)) t(c, f)"),
+    "stream_day_edges": (_day_edges, "SELECT DISTINCT 2 * user_id AS u, 2 * epoch(date_trunc('day', ts))::BIGINT + 1 AS v FROM events"),
+    "exp_giant_threshold": (_threshold, None),
+    "agg_size_quantiles": (_size_quantiles, f"SELECT quantile_cont(n, 0.5)::DOUBLE AS median, quantile_cont(n, 0.99)::DOUBLE AS p99, max(n) AS largest, count(*) AS components FROM (SELECT count(*) AS n FROM ({R.labels_sql('shipment')}) GROUP BY comp)"),
     "sessions_components": (lambda s, d: C.components_relabeling(session_edges(load_table(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))), loop=TAIL).labels, None),
     "stream_incremental_labels": (_incremental, R.labels_sql("shipment")),
 }
