@@ -24,8 +24,11 @@ INNER = {
 }
 
 
-def solve_staged(edges: DataFrame, loop: LoopPolicy, report: RunReport, *, n: int | None = None, q: float = 1.0, inner: str = "graft_shortcut", permute: bool = True, seed: int = 42, group_mode: str = "exact", schedule: str = "uniform") -> DataFrame:
-    """Groups of q*n edges; ``n`` defaults to the number of endpoints. Each edge is read once, from its group's folder."""
+def solve_staged(edges: DataFrame, loop: LoopPolicy, report: RunReport, *, n: int | None = None, q: float = 1.0, inner: str = "graft_shortcut", permute: bool = True, seed: int = 42, group_mode: str = "exact", schedule: str = "uniform", giant_filter: bool = False) -> DataFrame:
+    """Groups of q*n edges; ``n`` defaults to the number of endpoints. Each edge is read once, from its group's folder.
+
+    giant_filter: the update joins only the labels outside of the largest component.
+    """
     if q <= 0.5:
         raise ValueError(f"q must be above 1/2, not {q}")
     if inner not in INNER:
@@ -37,12 +40,14 @@ def solve_staged(edges: DataFrame, loop: LoopPolicy, report: RunReport, *, n: in
         grouped = stash(P.assign_groups(edges, size, group_mode, seed, schedule, permute).select("u", "v", "grp"), "groups", ["grp"])
         groups = [r["grp"] for r in grouped.select("grp").distinct().orderBy("grp").collect()]
     report.notes["groups"] = len(groups)
+    ids = cut(P.endpoints(edges)) if giant_filter else None
     moves: DataFrame | None = None
     for g in groups:
         live = grouped.where(F.col("grp") == g).select("u", "v")
         if moves is not None:
             with report.phase("update"):
-                live = cut(P.relabel(live, moves, "distinct" if inner != "graft_shortcut" else "loops"))
+                compact = "distinct" if inner != "graft_shortcut" else "loops"
+                live = cut(P.relabel_beside_giant(live, ids, moves, compact) if giant_filter else P.relabel(live, moves, compact))
             if not live.limit(1).count():
                 continue
         part = RunReport(report.method)
@@ -53,9 +58,9 @@ def solve_staged(edges: DataFrame, loop: LoopPolicy, report: RunReport, *, n: in
     return moves if moves is not None else edges.select(F.col("v").alias("root"), F.col("u").alias("parent")).limit(0)
 
 
-def components_staged(edges, vertices=None, *, q=1.0, inner="graft_shortcut", permute=True, seed=42, group_mode="exact", schedule="uniform", loop=LoopPolicy()) -> Result:
+def components_staged(edges, vertices=None, *, q=1.0, inner="graft_shortcut", permute=True, seed=42, group_mode="exact", schedule="uniform", giant_filter=False, loop=LoopPolicy()) -> Result:
     n = None if vertices is None else vertices.count()
-    return C.run(f"staged_{inner}", lambda e, p, r: solve_staged(e, p, r, n=n, q=q, inner=inner, permute=permute, seed=seed, group_mode=group_mode, schedule=schedule), edges, vertices, loop)
+    return C.run(f"staged_{inner}", lambda e, p, r: solve_staged(e, p, r, n=n, q=q, inner=inner, permute=permute, seed=seed, group_mode=group_mode, schedule=schedule, giant_filter=giant_filter), edges, vertices, loop)
 
 
 def choose_plan(n: int, m: int) -> dict:

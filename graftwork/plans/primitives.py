@@ -110,12 +110,17 @@ def shortcut_full(forest: DataFrame, child: str = "root", parent: str = "parent"
 
 def relabel(edges: DataFrame, moves: DataFrame, compact: str = "distinct", key: str = "root", to: str = "parent") -> DataFrame:
     """Overwrite both endpoints by their new labels; ids without a row in ``moves`` keep theirs."""
-    if compact not in COMPACT:
-        raise ValueError(f"unknown compact {compact!r}; one of {COMPACT}")
     m = moves.select(F.col(key).alias("_k"), F.col(to).alias("_t"))
     for end in ("u", "v"):
         other = [c for c in edges.columns if c != end]
         edges = edges.join(m, F.col(end) == F.col("_k"), "left").select(F.coalesce("_t", end).alias(end), *other)
+    return compacted(edges, compact)
+
+
+def compacted(edges: DataFrame, compact: str) -> DataFrame:
+    """Edges as (lower, higher) rows; without loops, and without duplicates, as asked."""
+    if compact not in COMPACT:
+        raise ValueError(f"unknown compact {compact!r}; one of {COMPACT}")
     lo, hi = F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")
     out = edges.select(lo, hi, *[c for c in edges.columns if c not in ("u", "v")])
     if compact != "none":
@@ -123,6 +128,22 @@ def relabel(edges: DataFrame, moves: DataFrame, compact: str = "distinct", key:
     return out.dropDuplicates(["u", "v"]) if compact == "distinct" else out
 
 
+def relabel_beside_giant(edges: DataFrame, ids: DataFrame, moves: DataFrame, compact: str = "distinct") -> DataFrame:
+    """``relabel`` for edges whose ends all lie in ``ids``, joined with the labels outside of the largest component only.
+
+    An end without such a label is in the largest component, which is a literal. Once that component holds nearly all ids, the
+    join's small side is what is left of them.
+    """
+    labels = cut(label_vertices(ids, moves))
+    top = labels.groupBy("comp").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "comp").first()
+    if top is None:
+        return relabel(edges, moves, compact)
+    rest = labels.where(F.col("comp") != top["comp"]).select(F.col("id").alias("_k"), F.col("comp").alias("_t"))
+    for end in ("u", "v"):
+        edges = edges.join(rest, F.col(end) == F.col("_k"), "left").select(F.coalesce("_t", F.lit(top["comp"])).alias(end), *[c for c in edges.columns if c != end])
+    return compacted(edges, compact)
+
+
 def compose(maps: list[DataFrame]) -> DataFrame | None:
     """One map from all rounds' flat maps root -> parent. A root moves in one round only, so the maps' keys are disjoint."""
     total: DataFrame | None = None

@@ -42,6 +42,7 @@ METHODS = {
     "staged_geometric": lambda e, v=None: S.components_staged(e, v, q=0.6, inner="relabeling", schedule="geometric"),
     "staged_two_phase": lambda e, v=None: S.components_staged(e, v, q=0.6, inner="relabeling", schedule="two_phase"),
     "staged_unpermuted": lambda e, v=None: S.components_staged(e, v, q=0.6, inner="relabeling", permute=False),
+    "staged_giant_filter": lambda e, v=None: S.components_staged(e, v, q=0.6, inner="relabeling", giant_filter=True),
     "star": C.components_star_hooking,
     "star_relabel": lambda e, v=None: C.components_star_hooking(e, v, relabel=True),
     "routed": C.components_routed,
