@@ -1,6 +1,6 @@
 """Substring dedup over bytes with suffix arrays.
 
-A 200-byte window's anchor is the smallest hash among the 100-byte grams in it. Windows whose anchor stands at two places or more of
+A 200-byte window's anchor is the smallest hash among the 40-byte grams in it. Windows whose anchor stands at two places or more of
 the corpus are cut out as fragments: runs of neighbouring windows with one anchor. Equal windows have equal anchors, so the
 fragments of one anchor hold all places of their windows; each anchor's distinct fragments, with their numbers, form one text,
 whose suffix array brings equal windows together. An anchor with very many distinct fragments is dealt over several texts;
@@ -35,7 +35,7 @@ class ByteWindows:
     """Byte windows of a block of texts: gram hashes, valid windows and their anchors."""
 
     def __init__(self, window: int):
-        self.window, self.gram, self.roller = window, window // 2, Roller()
+        self.window, self.gram, self.roller = window, max(1, window // 5), Roller()
 
     def load(self, column: pa.Array) -> None:
         self.raw, self.offsets = text_bytes(column)
@@ -43,7 +43,11 @@ class ByteWindows:
         n = len(self.raw)
         sums = self.roller.sums(self.codes)
         k = max(0, n - self.gram + 1)
-        self.grams = mix((sums[self.gram : self.gram + k] - sums[:k]) * self.roller.down[:k])
+        self.grams = sums[self.gram : self.gram + k] - sums[:k]
+        self.grams *= self.roller.down[:k]
+        self.grams ^= self.grams >> np.uint64(32)
+        self.grams *= np.uint64(0xD6E8FEB86659FD93)
+        self.grams ^= self.grams >> np.uint64(29)
         i = max(0, n - self.window + 1)
         room = np.zeros(n + 1, np.int8)
         size = np.diff(self.offsets)
@@ -139,20 +143,17 @@ def equal_windows(bodies: np.ndarray, at: np.ndarray, number: np.ndarray, segmen
     return frag, inside, cls, np.bincount(cls, weights=number[frag]).astype(np.int64)
 
 
-def judged_fragments(distinct: DataFrame, window: int, batch_bytes: int = 3 << 20) -> DataFrame:
+def judged_fragments(distinct: DataFrame, window: int, batch_bytes: int = 1 << 20) -> DataFrame:
     """(h, f1, f2, a, z, w, weight): runs [a, z) of repeated windows of a fragment; dealt anchors give w, a window's hash, as well.
 
     Rows with w hold the weight of one window class in one text, at one window [a, a + 1) of one of its fragments.
     """
 
     def run(batches):
-        kept: dict[str, list] = {}
-
-        def flush():
-            t = pa.Table.from_batches(held).combine_chunks()
+        def judge(t: pa.Table) -> pa.RecordBatch:
             h, block, f1, f2, n, texts = (t.column(c).to_numpy() for c in ("h", "block", "f1", "f2", "n", "texts"))
-            body = t.column("body").combine_chunks()
-            body = (body if isinstance(body, pa.Array) else body.chunk(0)).cast(pa.large_binary())
+            body = t.column("body").cast(pa.large_binary()).combine_chunks()
+            body = body if isinstance(body, pa.Array) else body.chunk(0)
             at = np.frombuffer(body.buffers()[1], np.int64)[body.offset : body.offset + len(body) + 1]
             raw = np.frombuffer(body.buffers()[2], np.uint8)[at[0] : at[-1]]
             at = at - at[0]
@@ -176,30 +177,44 @@ def judged_fragments(distinct: DataFrame, window: int, batch_bytes: int = 3 << 2
             f, a, z, w, weight, is_w = (np.concatenate(x) for x in zip(*rows, strict=True))
             return pa.RecordBatch.from_pydict({"h": pa.array(h[f]), "f1": pa.array(f1[f]), "f2": pa.array(f2[f]), "a": pa.array(a.astype(np.int32)), "z": pa.array(z.astype(np.int32)), "w": pa.array(w.view(np.int64), mask=~is_w), "weight": pa.array(weight.astype(np.int64))})
 
-        held, size, last = [], 0, None
+        pools: list[pa.Table | None] = [None, None]  # texts of like length take steps together: short and long ones
+        carry: pa.Table | None = None
         for b in batches:
-            if not b.num_rows:
-                continue
-            h, block = b.column("h").to_numpy(), b.column("block").to_numpy()
-            length = pc.binary_length(b.column("body")).to_numpy().astype(np.int64)
-            new = np.ones(len(h), bool)
-            new[1:] = (h[1:] != h[:-1]) | (block[1:] != block[:-1])
-            new[0] = last != (h[0], block[0])
-            edge = [*np.flatnonzero(new).tolist(), len(h)]
-            if edge[0]:
-                edge.insert(0, 0)
-            pending = 0
-            for x, y in zip(edge, edge[1:], strict=False):
-                if new[x] and size >= batch_bytes:
-                    if x > pending:
-                        held.append(b.slice(pending, x - pending))
-                    yield flush()
-                    held, size, pending = [], 0, x
-                size += int(length[x:y].sum())
-            held.append(b.slice(pending))
-            last = (h[-1], block[-1])
-        if held:
-            yield flush()
+            if b.num_rows:
+                t = pa.Table.from_batches([b])
+                t = t if carry is None else pa.concat_tables([carry, t])
+                new, _ = texts_of(t)
+                last = int(np.flatnonzero(new)[-1])
+                carry, t = t.slice(last), t.slice(0, last)
+                if not last:
+                    continue
+                new, length = texts_of(t)
+                text = np.cumsum(new) - 1
+                long = (np.bincount(text, weights=length) >= 2048)[text]
+                for k in (0, 1):
+                    part = t.filter(pa.array(long == bool(k)))
+                    pools[k] = part if pools[k] is None else pa.concat_tables([pools[k], part])
+                    yield from map(judge, full_parts(pools, k))
+        for t in (*pools, carry):
+            if t is not None and t.num_rows:
+                yield judge(t)
+
+    def texts_of(t: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+        h, block = t.column("h").to_numpy(), t.column("block").to_numpy()
+        new = np.ones(len(h), bool)
+        new[1:] = (h[1:] != h[:-1]) | (block[1:] != block[:-1])
+        return new, pc.binary_length(t.column("body")).to_numpy().astype(np.int64)
+
+    def full_parts(pools: list, k: int):
+        """Whole texts of about ``batch_bytes`` from a pool; what is left stays in it."""
+        limit = batch_bytes * (1 + k)
+        if pools[k].num_rows and (total := pc.sum(pc.binary_length(pools[k].column("body"))).as_py()) >= limit:
+            new, length = texts_of(pools[k])
+            heads = np.append(np.flatnonzero(new), len(new))
+            before = np.append(0, np.cumsum(length))[heads]
+            cuts = np.unique(heads[np.searchsorted(before, np.arange(0, total, limit))])
+            whole, pools[k] = pools[k], pools[k].slice(int(cuts[-1]))
+            yield from (whole.slice(int(x), int(z - x)) for x, z in zip(cuts, cuts[1:], strict=False))
 
     return distinct.mapInArrow(tidied(run), "h long, f1 long, f2 long, a int, z int, w long, weight long")
 

@@ -25,39 +25,50 @@ def suffix_arrays(symbols: np.ndarray, bounds: np.ndarray) -> np.ndarray:
     first, last = np.asarray(bounds[:-1], np.int64), np.asarray(bounds[1:], np.int64)
     first, last = first[last > first], last[last > first]
     text = np.repeat(np.arange(len(first)), last - first)
-    order = np.lexsort((symbols, text)).astype(np.int64)
-    fresh = np.ones(n, bool)
-    fresh[1:] = (symbols[order][1:] != symbols[order][:-1]) | (text[order][1:] != text[order][:-1])
-    heads = np.flatnonzero(fresh)
-    group, size, slot, left = (np.zeros(n, np.int64) for _ in range(4))
-    group[order] = np.repeat(heads, np.diff(np.append(heads, n)))
-    size[heads] = np.diff(np.append(heads, n))
-    slot[order] = np.arange(n)
+    # One place in front of each text belongs to no group, so that pointers stop there.
+    first, last = first + np.arange(1, len(first) + 1), last + np.arange(1, len(last) + 1)
+    place = np.arange(n) + text + 1
+    key = text * (int(symbols.max()) + 1) + symbols
+    by = np.argsort(key)
+    key = key[by]
+    heads = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
+    count = np.diff(np.append(heads, n))
+    size, slot, left, order = (np.zeros(n + len(first), np.int64) for _ in range(4))
+    group = np.full(n + len(first), -1)
+    order[place] = place[by]
+    group[place[by]] = np.repeat(place[heads], count)
+    size[place[heads]] = count
+    slot[place[by]] = place
     _group_down(order, group, size, slot, left, first, last)
-    return _place_up(group, left, first, last)
+    out = _place_up(group, left, first, last)[place]
+    return out - text - 1
 
 
 def _group_down(order, group, size, slot, left, first, last) -> None:
-    chosen = np.zeros(len(order), bool)
+    chosen, rank = np.zeros(len(order), bool), np.zeros(len(order), np.int64)
     low, top = first.copy(), last.copy()
     while len(top):
         head = group[order[top - 1]]
         members = order[ragged(head, top - head)]
-        own_head, own_low = np.repeat(head, top - head), np.repeat(low, top - head)
-        left[members] = members - 1
-        open_, oh, ol = members, own_head, own_low
-        while len(open_):
-            at = left[open_]
-            jump = at >= ol
-            jump[jump] = group[at[jump]] >= oh[jump]
-            open_, oh, ol = open_[jump], oh[jump], ol[jump]
-            left[open_] = left[at[jump]]
+        open_, oh, at = members, np.repeat(head, top - head), members - 1
+        left[members] = at
+        while True:
+            jump = np.flatnonzero(group[at] >= oh)
+            if not len(jump):
+                break
+            open_, oh, at = open_[jump], oh[jump], left[at[jump]]
+            left[open_] = at
         found = left[members]
-        found = found[found >= own_low]
+        found = found[group[found] >= 0]
         if len(found):
-            where, times = np.unique(found, return_counts=True)
+            number = np.arange(len(found))
+            rank[found] = number  # the last of equal pointers stands for all
+            own = rank[found]
+            times = np.bincount(own, minlength=len(found))
+            pick = np.flatnonzero(own == number)
+            where, times = found[pick], times[pick]
             old = group[where]
-            by = np.lexsort((times, old))
+            by = np.argsort(old * (int(times.max()) + 1) + times)
             where, times, old = where[by], times[by], old[by]
             run = np.ones(len(old), bool)
             run[1:] = old[1:] != old[:-1]
@@ -86,16 +97,15 @@ def _group_down(order, group, size, slot, left, first, last) -> None:
 
 def _place_up(group, left, first, last) -> np.ndarray:
     out, done, free = np.zeros(len(group), np.int64), np.zeros(len(group), bool), np.arange(len(group))
-    low, stop, at = first, last, first
+    done[first - 1] = True
+    stop, at = last, first
     source = last  # the empty suffix behind each text comes before all others
     while True:
-        j, own = source - 1, low
+        j = source - 1
         while True:
-            ok = j >= own
-            ok[ok] = ~done[j[ok]]
-            if not ok.any():
+            j = j[~done[j]]
+            if not len(j):
                 break
-            j, own = j[ok], own[ok]
             g = group[j]
             out[free[g]] = j
             free[g] += 1
@@ -104,6 +114,6 @@ def _place_up(group, left, first, last) -> np.ndarray:
         live = at < stop
         if not live.any():
             return out
-        low, stop, at = low[live], stop[live], at[live]
+        stop, at = stop[live], at[live]
         source = out[at]
         at = at + 1
