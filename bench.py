@@ -12,7 +12,7 @@ sys.path.insert(0, str(Path(__file__).resolve().parent))
 from graftwork.experiments import EXPERIMENTS, run  # noqa: E402
 from graftwork.session import local_session  # noqa: E402
 
-HEADLINE = [(g, m) for g in ("random_4n", "rmat_10n") for m in ("base", "relabel", "staged_relabel", "staged_two_phase", "union_find", "routed", "auto")] + [("random_2n", "base"), ("random_2n", "relabel"), ("shared_lines", "auto"), ("page_links", "auto")]
+HEADLINE = [(g, m) for g in ("random_4n", "rmat_10n") for m in ("base", "relabel", "staged_two_phase", "union_find", "routed", "auto")] + [("random_2n", "base"), ("random_2n", "relabel"), ("shared_lines", "auto"), ("page_links", "auto")]
 
 
 def main(names: list[str]) -> None:

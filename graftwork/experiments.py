@@ -54,10 +54,16 @@ def run(spark: SparkSession, d: str, graph: str, method: str, repeats: int = 1)
     return {"graph": graph, "method": method, "seconds": statistics.median(took), "rounds": report.rounds, "random_accesses": report.random_accesses(), "verify_rounds": report.verify_rounds, "phase_seconds": {k: round(v, 3) for k, v in report.phase_seconds.items()}}
 
 
+_LOADED: dict[tuple, tuple[DataFrame, DataFrame | None]] = {}
+
+
 def load(spark: SparkSession, d: str, graph: str, torus_side: int = 300) -> tuple[DataFrame, DataFrame | None]:
-    if graph == "torus":
-        return G.torus(spark, torus_side), None
-    return R.graph(spark, d, graph)
+    """A graph's canonical edges, written once per session: making a graph is not part of any measured run."""
+    key = (spark.sparkContext.applicationId, d, graph, torus_side)
+    if key not in _LOADED:
+        edges, ids = (G.torus(spark, torus_side), None) if graph == "torus" else R.graph(spark, d, graph)
+        _LOADED[key] = (cut(P.canonical_edges(edges)), ids)
+    return _LOADED[key]
 
 
 def compare(spark: SparkSession, d: str, graphs, methods, base: str = "base", repeats: int = 1) -> list[dict]:
