@@ -90,7 +90,7 @@ class WordCache:
     folded, as the tokenizer does, unless a block may hold the text of a special token.
     """
 
-    def __init__(self, path: str, most: int = 500_000):
+    def __init__(self, path: str, most: int = 400_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # one task, one thread
         from tokenizers import Tokenizer
 
@@ -201,7 +201,7 @@ def pack_documents(docs: DataFrame, tokenizer_path: str, keep: list[str] | None
             return out
 
         b = None
-        for b in blocks(batches, "_text", 4 << 20):
+        for b in blocks(batches, "_text", 3 << 20):
             ids, at = cache.encode(b.column("_text"))
             done = 0
             for k in range(b.num_rows):
