@@ -56,6 +56,6 @@ def cut_counted(df: DataFrame, **aggregates: Column) -> tuple[DataFrame, dict]:
 def stash(df: DataFrame, name: str, partition_by: list[str] | None = None, compression: str | None = None) -> DataFrame:
     """Write ``df`` as Parquet under the shared folder and read it back (columnar, prunable, with size statistics)."""
     path = f"{shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
-    writer = df.write.option("compression", compression or ("lz4_raw" if partition_by is None else "zstd"))
+    writer = df.write.option("compression", compression or ("snappy" if partition_by is None else "zstd"))
     (writer.partitionBy(*partition_by) if partition_by else writer).parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
