@@ -69,13 +69,14 @@ def repeated_windows(docs: DataFrame, window: int = WINDOW) -> DataFrame:
             i = np.flatnonzero(w.valid & member_runs(w.least, known.view(np.uint64)))
             doc = w.doc[i]
             whole = w.words.spans(w.sums, i, i + window)
-            cols = {"k1": k1[start][doc], "k2": k2[start][doc], "place": (i - w.at[doc]).astype(np.int32), "h": whole.view(np.int64), "g": w.least[i].view(np.int64), "n": number[doc].astype(np.int32)}
+            cols = {"k1": k1[start][doc], "k2": k2[start][doc], "place": (i - w.at[doc]).astype(np.int32), "h": whole.view(np.int64), "g": (w.least[i] >> np.uint64(32)).astype(np.uint32).view(np.int32), "n": number[doc].astype(np.int32)}
             yield pa.RecordBatch.from_pydict({c: pa.array(v) for c, v in cols.items()})
 
     keyed = with_lists(docs.where(F.octet_length("text") >= 2 * window - 1).select("text"), lists, "inner").select("text", *KEYS, "hashes")
-    rows = stash(keyed.mapInArrow(tidied(extend), "k1 long, k2 long, place int, h long, g long, n int"), "word-windows")
+    rows = stash(keyed.mapInArrow(tidied(extend), "k1 long, k2 long, place int, h long, g int, n int"), "word-windows", compression="zstd")
     release(spark)
     twice = stash(rows.groupBy("h", "g").agg(F.sum("n").alias("n")).where("n > 1").select("h", "g"), "word-repeats")
+    release(spark)
     found = stash(rows.join(twice.hint("merge"), ["h", "g"]).groupBy(*KEYS).agg(F.collect_set("place").alias("places")), "word-places")
     release(spark)
     return found
