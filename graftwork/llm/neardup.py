@@ -4,10 +4,12 @@ A shingle of weight w sends arrivals at the times of a Poisson process of rate w
 first. A document's arrivals stop once the next one is later than all its registers, so that most shingles are drawn once.
 Two documents agree in a register with the probability that is their probability Jaccard similarity.
 
-Equal word sequences are one text from the first step on. Bands of registers make buckets; in each bucket every text is paired
-with the bucket's most central text and, where that leaves them in different classes, with its predecessor. No bucket is
-expanded into all pairs. A pair is a link if its exact similarity (of the shingle sets, or of the weighted shingles) is
-at least ``least``; classes are the connected components of the links.
+Equal word sequences are one text from the first step on. Bands of registers make buckets; two texts that share a bucket are
+compared unless verified links join them already. Each text is compared with its bucket's most central text; texts that are then
+in different classes are compared inside blocks of about ``split`` texts, and at last block against block, where the largest class
+of a bucket meets the texts outside of it only. A pair is a link if its exact similarity (of the shingle sets, or of the weighted
+shingles) is at least ``least``; classes are the connected components of the links. ``links`` counts the verified links that joined
+a document to its class, not all that exist.
 
 Defined cases: null, empty and wordless texts are alone in their class; a text of fewer words than a shingle is one shingle;
 rows with the same doc_id are one document; rows without doc_id are kept and have no class; other columns pass through.
@@ -18,9 +20,9 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute  # noqa: F401
-from pyspark.sql import DataFrame, Window, functions as F
+from pyspark.sql import DataFrame, functions as F
 
-from graftwork.llm.common import Roller, blocks, byte_codes, mix, powers, text_bytes, tidied, word_hashes, word_spans, word_table
+from graftwork.llm.common import Roller, blocks, byte_codes, mix, powers, ragged, text_bytes, tidied, trim, word_hashes, word_spans, word_table
 from graftwork.model import LoopPolicy, RunReport
 from graftwork.operators.components import solve_relabeling
 from graftwork.plans.primitives import canonical_edges, compose, relabel
@@ -132,6 +134,16 @@ def similarity(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray
     return float(plain), float((1 / (up_to[last[ok]] / p[ok] + beyond[last[ok]] / q[ok])).sum())
 
 
+def shingle_lists(column: pa.Array, roller: Roller) -> list[tuple[np.ndarray, np.ndarray]]:
+    """(sorted shingles, weights) of each text."""
+    inside, fold = word_table("plain")
+    raw, offsets = text_bytes(column)
+    starts, ends, at = word_spans(raw, offsets, inside)
+    d, s, w = weighted(*shingle_hashes(word_hashes(roller, byte_codes(), raw, fold, starts, ends), at))
+    edge = np.searchsorted(d, np.arange(len(column) + 1))
+    return [(s[x:y], w[x:y]) for x, y in zip(edge, edge[1:], strict=False)]
+
+
 def verify(pairs: DataFrame, texts: DataFrame, least: float) -> DataFrame:
     """The pairs (u, v) whose texts are similar enough."""
     t = texts.select(F.col("id").alias("_i"), F.col("text").alias("_t"))
@@ -141,22 +153,91 @@ def verify(pairs: DataFrame, texts: DataFrame, least: float) -> DataFrame:
 
     def run(batches):
         roller = Roller()
-        inside, fold = word_table("plain")
-
-        def lists(column):
-            raw, offsets = text_bytes(column)
-            starts, ends, at = word_spans(raw, offsets, inside)
-            d, s, w = weighted(*shingle_hashes(word_hashes(roller, byte_codes(), raw, fold, starts, ends), at))
-            edge = np.searchsorted(d, np.arange(len(column) + 1))
-            return [(s[x:y], w[x:y]) for x, y in zip(edge, edge[1:], strict=False)]
-
         for b in blocks(batches, "a", 2 << 20):
-            ok = [max(similarity(x, y)) >= least for x, y in zip(lists(b.column("a")), lists(b.column("b")), strict=True)]
+            ok = [max(similarity(x, y)) >= least for x, y in zip(shingle_lists(b.column("a"), roller), shingle_lists(b.column("b"), roller), strict=True)]
             yield b.select(["u", "v"]).filter(pa.array(ok, pa.bool_()))
 
     return both.mapInArrow(tidied(run), "u long, v long")
 
 
+def joining_links(lists: list[tuple[np.ndarray, np.ndarray]], top: np.ndarray, side: np.ndarray | None, dealt: np.ndarray, least: float) -> list[tuple[int, int]]:
+    """Links among texts that join all classes which the similar pairs join. Pairs of one ``side`` or of one ``dealt`` are left out.
+
+    Probability Jaccard never exceeds the shared probability mass, so it is computed only where that mass reaches ``least``.
+    """
+    n, size = len(lists), np.array([len(s) for s, _ in lists])
+    edge = np.concatenate([[0], np.cumsum(size)])
+    doc = np.repeat(np.arange(n), size)
+    share = np.concatenate([w / w.sum() for _, w in lists])
+    _, code = np.unique(np.concatenate([s for s, _ in lists]), return_inverse=True)
+    order = np.argsort(code, kind="stable")
+    at = np.concatenate([[0], np.cumsum(np.bincount(code))])
+    doc_at, share_at = doc[order], share[order]
+    _, root = np.unique(top, return_inverse=True)
+    later, out = np.arange(n), []
+    for i in range(n):
+        other = (later > i) & (root != root[i]) & (dealt != dealt[i])
+        if side is not None:
+            other &= side != side[i]
+        if not other.any():
+            continue
+        mine = code[edge[i] : edge[i + 1]]
+        count = at[mine + 1] - at[mine]
+        place = ragged(at[mine], count)
+        common = np.bincount(doc_at[place], minlength=n)
+        mass = np.bincount(doc_at[place], weights=np.minimum(np.repeat(share[edge[i] : edge[i + 1]], count), share_at[place]), minlength=n)
+        plain = common / (size + size[i] - common)
+        for j in np.flatnonzero(other & (np.maximum(plain, mass) >= least - 1e-9)):
+            if root[j] != root[i] and (plain[j] >= least or max(similarity(lists[i], lists[j])) >= least):
+                root[root == root[j]] = root[i]
+                out.append((i, int(j)))
+    return out
+
+
+def compare(members: DataFrame, bodies: DataFrame, least: float) -> DataFrame:
+    """Links (u, v) inside the groups (bucket, x, y) of members (id, top, side, dealt); where x is not y, only across the sides."""
+
+    def run(table: pa.Table) -> pa.Table:
+        roller, lists = Roller(), []
+        for b in blocks(table.combine_chunks().to_batches(), "text", 2 << 20):
+            lists += shingle_lists(b.column("text"), roller)
+        ids, top, side, dealt, x, y = (table.column(c).to_numpy() for c in ("id", "top", "side", "dealt", "x", "y"))
+        found = joining_links(lists, top, side if x[0] != y[0] else None, dealt, least)
+        if table.nbytes > 4 << 20:
+            trim()
+        u, v = (pa.array(ids[[p[k] for p in found]] if found else [], pa.int64()) for k in (0, 1))
+        return pa.table({"u": u, "v": v})
+
+    full = members.join(bodies.hint("merge"), "id").select("bucket", "x", "y", "id", "top", "side", "dealt", "text")
+    return full.groupBy("bucket", "x", "y").applyInArrow(run, "u long, v long")
+
+
+def once(members: DataFrame, by: list[str]) -> DataFrame:
+    """The groups that hold several classes; of groups with the same members, one."""
+    marks = [F.bit_xor(F.xxhash64("id", F.lit(k))).alias(f"m{k}") for k in (1, 2)]
+    groups = members.groupBy(*by).agg(F.min("top").alias("low"), F.max("top").alias("high"), F.count(F.lit(1)).alias("size"), *marks)
+    return groups.where("low <> high").groupBy("m1", "m2", "size").agg(F.min(F.struct(*by)).alias("g")).select(*[F.col(f"g.{c}").alias(c) for c in by])
+
+
+def own_blocks(members: DataFrame) -> DataFrame:
+    """Each member in the block of its part."""
+    chosen = members.join(once(members, ["bucket", "part"]).hint("merge"), ["bucket", "part"])
+    return chosen.select("bucket", F.col("part").alias("x"), F.col("part").alias("y"), "id", "top", F.lit(0).alias("side"), F.col("id").alias("dealt"))
+
+
+def across_blocks(members: DataFrame, split: int) -> DataFrame:
+    """Blocks of the members outside of their bucket's largest class, each with each and with all blocks of that class."""
+    shares = members.groupBy("bucket", "top").agg(F.count(F.lit(1)).alias("k"))
+    main = shares.groupBy("bucket").agg(F.max(F.struct("k", "top")).alias("main"), F.sum("k").alias("all"))
+    main = main.select("bucket", F.col("main.top").alias("main"), F.ceil(F.col("main.k") / split).cast("int").alias("inner"), F.ceil((F.col("all") - F.col("main.k")) / split).cast("int").alias("outer"))
+    chosen = members.join(once(members, ["bucket"]).hint("merge"), "bucket").join(main.hint("merge"), "bucket")
+    draw, is_main = F.xxhash64("id", F.lit(3)), F.col("top") == F.col("main")
+    block = F.when(is_main, F.col("outer") + F.pmod(draw, F.col("inner"))).otherwise(F.pmod(draw, F.col("outer"))).cast("int")
+    meets = F.explode(F.sequence(F.lit(0), F.when(is_main, F.col("outer")).otherwise(F.col("outer") + F.col("inner")) - 1))
+    met = chosen.withColumn("block", block).withColumn("other", meets)
+    return met.select("bucket", F.least("block", "other").alias("x"), F.greatest("block", "other").alias("y"), "id", "top", (F.col("block") > F.col("other")).cast("int").alias("side"), F.col("part").cast("long").alias("dealt"))
+
+
 def classes(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, least: float = LEAST, split: int = 200, loop: LoopPolicy = LoopPolicy(tail_rows=200_000)) -> DataFrame:
     """(doc_id, class_id, links): a row per row of ``docs``; a class is named by its smallest doc_id."""
     drawn = stash(sketches(docs, bands, rows), "sketches")
@@ -170,25 +251,33 @@ def classes(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, least: float
     placed = stash(placed.join(degree.hint("merge"), "id"), "bucket-degrees")
     centres = stash(placed.groupBy("bucket").agg(F.max(F.struct(F.col("degree"), (-F.col("id")).alias("low"))).alias("c")).select("bucket", (-F.col("c.low")).alias("centre")), "bucket-centres")
     paired = placed.join(centres.hint("merge"), "bucket").where("id <> centre").select(F.least("id", "centre").alias("u"), F.greatest("id", "centre").alias("v")).distinct()
-    part = F.pmod(F.xxhash64("id"), F.ceil(F.col("n") / split))
-    before = F.lag("id").over(Window.partitionBy("bucket", "part").orderBy("id"))
-    chained = stash(placed.withColumn("part", part).withColumn("u", before).where("u IS NOT NULL").select("u", F.col("id").alias("v")).distinct(), "bucket-chains")
+    part = F.pmod(F.xxhash64("id"), F.ceil(F.col("n") / split)).cast("int")
+    others = stash(placed.where("n > 2").join(centres.hint("merge"), "bucket").where("id <> centre").select("bucket", "id", "n", part.alias("part")), "bucket-others")
     paired = stash(paired, "bucket-pairs")
 
-    wanted = paired.unionByName(chained).select(F.explode(F.array("u", "v")).alias("id")).distinct()
+    wanted = paired.select(F.explode(F.array("u", "v")).alias("id")).distinct()
     own = docs.where("doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("id"), "text")
     bodies = stash(own.join(wanted.hint("merge"), "id", "left_semi").dropDuplicates(["id"]), "pair-texts")
 
     links = stash(verify(paired, bodies, least), "links")
     moves = solve_relabeling(canonical_edges(links), loop, RunReport("near_duplicates"))
-    open_ = relabel(chained.select("u", "v", F.col("u").alias("a"), F.col("v").alias("b")), moves, "loops").select(F.col("a").alias("u"), F.col("b").alias("v"))
-    more = stash(verify(stash(open_, "open-pairs"), bodies, least), "more-links")
-    later = solve_relabeling(relabel(canonical_edges(more), moves, "distinct"), loop, RunReport("near_duplicates"))
-    moved = compose([moves, later])
+
+    def joined(links: DataFrame, moves: DataFrame) -> DataFrame:
+        return compose([moves, solve_relabeling(relabel(canonical_edges(links), moves, "distinct"), loop, RunReport("near_duplicates"))])
+
+    def with_class(members: DataFrame, moves: DataFrame) -> DataFrame:
+        m = moves.select(F.col("root").alias("_r"), F.col("parent").alias("_p"))
+        return members.join(m, F.col("id") == F.col("_r"), "left").select(*members.columns, F.coalesce("_p", "id").alias("top"))
+
+    more = stash(compare(stash(own_blocks(stash(with_class(others, moves), "open-members")), "own-blocks"), bodies, least), "more-links")
+    moves = stash(joined(more, moves), "moves")
+    large = stash(with_class(others.where(F.col("n") > split), moves), "large-buckets")
+    rest = stash(compare(stash(across_blocks(large, split), "across-blocks"), bodies, least), "last-links")
+    moved = joined(rest, moves)
 
     named = known.select("doc_id", "k1", "k2").join(texts.select("k1", "k2", "id").hint("merge"), ["k1", "k2"]).groupBy("doc_id").agg(F.min("id").alias("id"))
     named = named.join(moved.select(F.col("root").alias("id"), F.col("parent").alias("top")), "id", "left").select(F.col("doc_id").alias("_d"), F.coalesce("top", "id").alias("class_id"))
-    degrees = links.unionByName(more).distinct().select(F.explode(F.array("u", "v")).alias("_l")).groupBy("_l").agg(F.count(F.lit(1)).alias("links"))
+    degrees = links.unionByName(more).unionByName(rest).select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct().select(F.explode(F.array("u", "v")).alias("_l")).groupBy("_l").agg(F.count(F.lit(1)).alias("links"))
     out = drawn.select("doc_id").join(named.hint("merge"), F.col("doc_id") == F.col("_d"), "left").join(degrees, F.col("doc_id") == F.col("_l"), "left")
     return out.select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("links", F.lit(0)).cast("long").alias("links"))
 

@@ -60,6 +60,22 @@ def test_near_duplicates(spark, docs, rows):
     assert sorted((tuple(r) for r in neardup.classes(gone).select("doc_id", "class_id").collect()), key=repr) == sorted([(None, None), (None, None), (3, 3), (3, 3), (4, 4)], key=repr)
 
 
+def borderline(n, seed=8, words=204, edits=3):
+    """Copies of one absent base, each with a few words changed: pairs lie on both sides of a similarity of 0.8."""
+    rng = random.Random(seed)
+    base = [f"b{rng.randrange(10**6)}" for _ in range(words)]
+    return [(k, " ".join(f"e{k}" if j in at else w for j, w in enumerate(base))) for k in range(n) for at in [set(rng.sample(range(words), edits))]]
+
+
+@pytest.mark.parametrize("split", [200, 60])
+def test_near_duplicates_at_the_border(spark, split):
+    some = borderline(400)
+    d = spark.createDataFrame(some, "doc_id long, text string")
+    got = {r["doc_id"]: r["class_id"] for r in neardup.classes(d, split=split).collect()}
+    want = neardup.brute_force(some)
+    assert got == want
+
+
 def test_registers_estimate_probability_jaccard():
     rng = np.random.default_rng(1)
     a = rng.integers(0, 1 << 62, 300).astype(np.uint64)
