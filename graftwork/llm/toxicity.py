@@ -2,8 +2,9 @@
 
 Words are embedded by two hashes each, so that a chance collision with a toxic word needs both. Filters of several widths run
 over a document's words, their largest responses feed a logistic layer. Training is on the driver, on at most ``most_docs``
-labelled documents in the order of a hash of doc_id; scoring is one pass over all whole texts, without a shuffle.
-Thresholds for rejection are calibrated by language on labelled documents that train nothing; they never enter a score.
+labelled documents and ``most_words`` words in the order of a hash of doc_id; scoring is one pass over all whole texts, without a
+shuffle. Thresholds for rejection are calibrated by language on all labelled documents of a fold that trains nothing, by counts of
+scores in narrow bins; the labels behind them enter no score but through one shift of all scores.
 
 Defined cases: a null or empty text scores as one without words; a null doc_id is never a training row; a document's label is the
 largest of its label rows; languages without enough calibration rows take the threshold over all; repeated rows are scored
@@ -12,7 +13,6 @@ one by one; other columns pass through.
 
 from __future__ import annotations
 
-import zlib
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -21,6 +21,7 @@ from pyspark.sql import DataFrame, functions as F
 
 from graftwork.llm.common import Roller, blocks, byte_codes, text_bytes, tidied, word_hashes, word_spans, word_table
 from graftwork.llm.repeats import release
+from graftwork.session import stash
 
 
 @dataclass(frozen=True)
@@ -90,8 +91,16 @@ def respond(model: Model, words: np.ndarray, at: np.ndarray) -> tuple[np.ndarray
     return top, where
 
 
+def logit(model: Model, top: np.ndarray) -> np.ndarray:
+    return top.astype(np.float64) @ model.weights.astype(np.float64) + model.bias
+
+
+def sigmoid(x):
+    return 1 / (1 + np.exp(-np.clip(x, -30, 30)))
+
+
 def probability(model: Model, top: np.ndarray) -> np.ndarray:
-    return 1 / (1 + np.exp(-np.clip(top @ model.weights + model.bias, -30, 30)))
+    return sigmoid(logit(model, top))
 
 
 def start_model(s: Settings, words: np.ndarray, at: np.ndarray, labels: np.ndarray) -> Model:
@@ -179,73 +188,96 @@ def fit(words: np.ndarray, at: np.ndarray, labels: np.ndarray, s: Settings = Set
     return model
 
 
-def best_cut(scores: np.ndarray, labels: np.ndarray) -> float:
-    """The threshold with the best F1; ties go to the higher one. Without a positive row nothing is rejected."""
-    if not len(scores) or not labels.sum():
-        return 1.1
-    order = np.argsort(-scores, kind="stable")
-    hit = np.cumsum(labels[order])
-    f1 = 2 * hit / (np.arange(1, len(order) + 1) + labels.sum())
-    last = np.append(scores[order][1:] != scores[order][:-1], True)
-    k = int(np.argmax(np.where(last, f1, -1)))
-    above = scores[order[k]]
-    below = scores[order[k + 1]] if k + 1 < len(order) else 0.0
-    return float((above + below) / 2)
+#: Scores are counted in bins of 1 / FINE of the logit, within +-WIDE.
+FINE, WIDE = 64, 40
+
 
+def best_cut(bins: np.ndarray, rows: np.ndarray, positive: np.ndarray) -> float:
+    """The logit with the best F1 as a threshold, from counts by bin; ties go to the higher one. Infinite without a positive row."""
+    if not len(bins) or not positive.sum():
+        return float("inf")
+    order = np.argsort(-bins)
+    b, hit, seen = bins[order], np.cumsum(positive[order]), np.cumsum(rows[order])
+    k = int(np.argmax(2 * hit / (seen + positive.sum())))
+    below = (b[k + 1] + 1) / FINE if k + 1 < len(b) else -WIDE
+    return float((b[k] / FINE + below) / 2)
 
-def fold(doc_id: int) -> int:
-    return zlib.crc32(str(doc_id).encode()) % 5
+
+def known_labels(labels: DataFrame, folds: tuple[int, ...]) -> DataFrame:
+    """(doc_id, toxic) of the labelled documents in the given folds."""
+    known = labels.where("doc_id IS NOT NULL AND toxic IS NOT NULL").where(in_folds(folds))
+    return known.groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic"))
+
+
+def in_folds(folds: tuple[int, ...]):
+    return F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(5)).isin(*folds)
 
 
 def training_rows(docs: DataFrame, labels: DataFrame, s: Settings, train_folds: tuple[int, ...]) -> list:
     """At most ``most_docs`` labelled rows of the given folds, as bucket numbers, in the order of a hash."""
-    known = labels.where("doc_id IS NOT NULL AND toxic IS NOT NULL").groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic"))
-    known = known.where(F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(5)).isin(*train_folds))
-    draw = F.xxhash64(F.col("doc_id"), F.lit(s.seed))
-    chosen = known.orderBy(draw, "doc_id").limit(s.most_docs)
-    rows = docs.select("doc_id", "text", "lang").join(F.broadcast(chosen), "doc_id")
+    known = known_labels(labels, train_folds).withColumn("draw", F.xxhash64(F.col("doc_id"), F.lit(s.seed)))
+    chosen = known.orderBy("draw", "doc_id").limit(s.most_docs)
+    rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
 
     def run(batches):
         roller = Roller()
         for b in blocks(batches, "text", 4 << 20):
             words, at = word_slots(*text_bytes(b.column("text")), s, roller)
             packed = [words[at[i] : at[i + 1]].tobytes() for i in range(b.num_rows)]
-            yield pa.RecordBatch.from_pydict({"doc_id": b.column("doc_id").cast(pa.int64()), "toxic": b.column("toxic"), "lang": b.column("lang").cast(pa.string()), "words": pa.array(packed, pa.binary())})
+            yield pa.RecordBatch.from_pydict({"doc_id": b.column("doc_id").cast(pa.int64()), "toxic": b.column("toxic"), "draw": b.column("draw"), "words": pa.array(packed, pa.binary())})
 
-    return rows.mapInArrow(tidied(run), "doc_id long, toxic int, lang string, words binary").collect()
+    return rows.mapInArrow(tidied(run), "doc_id long, toxic int, draw long, words binary").collect()
+
+
+def calibration(docs: DataFrame, labels: DataFrame, model: Model, folds: tuple[int, ...]) -> DataFrame:
+    """(lang, bin, rows, positive) of all labelled rows of the given folds; only ids and bins meet the labels."""
+    sent = docs.sparkSession.sparkContext.broadcast((model.tables, model.filters, model.biases, model.weights, model.bias))
+    settings = model.settings
+
+    def run(batches):
+        m, roller = Model(settings, *sent.value), Roller()
+        for b in blocks(batches, "text", 2 << 20):
+            words, at = word_slots(*text_bytes(b.column("text")), settings, roller)
+            x = np.clip(logit(m, respond(m, words, at)[0]), -WIDE, WIDE)
+            yield pa.RecordBatch.from_pydict({"doc_id": b.column("doc_id").cast(pa.int64()), "lang": b.column("lang").cast(pa.string()), "bin": pa.array(np.floor(x * FINE).astype(np.int32))})
+
+    own = docs.where("doc_id IS NOT NULL").where(in_folds(folds)).select("doc_id", "text", "lang")
+    scored = own.mapInArrow(tidied(run), "doc_id long, lang string, bin int").join(known_labels(labels, folds), "doc_id")
+    return scored.groupBy("lang", "bin").agg(F.count(F.lit(1)).alias("rows"), F.sum("toxic").alias("positive"))
 
 
 def train(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> tuple[Model, dict[str, float]]:
     """(model, thresholds by language; the key '' holds the one for all others). Fold 0 is never read, fold 1 only calibrates."""
-    rows = sorted(training_rows(docs, labels, s, (1, 2, 3, 4)), key=lambda r: (r["doc_id"], bytes(r["words"])))
-    own, budget = [], s.most_words
-    for r in rows:
-        n = len(r["words"]) // 8
-        if n <= budget:
-            own.append(r)
-            budget -= n
-    fitted, held = [r for r in own if fold(r["doc_id"]) != 1], [r for r in own if fold(r["doc_id"]) == 1]
-
-    def arrays(rows):
-        parts = [np.frombuffer(bytes(r["words"]), np.int32).reshape(-1, 2) for r in rows]
-        at = np.concatenate([[0], np.cumsum([len(p) for p in parts])]).astype(np.int64)
-        return (np.concatenate(parts) if parts else np.empty((0, 2), np.int32)), at, np.array([r["toxic"] for r in rows], np.float64)
-
+    rows = sorted(training_rows(docs, labels, s, (2, 3, 4)), key=lambda r: (r["draw"], r["doc_id"], bytes(r["words"])))
+    parts, truth, budget = [], [], s.most_words
+    for r in rows:  # the text that reaches the budget is cut there
+        if budget <= 0:
+            break
+        words = np.frombuffer(bytes(r["words"]), np.int32).reshape(-1, 2)[:budget]
+        parts.append(words)
+        truth.append(r["toxic"])
+        budget -= len(words)
     del rows
-    model = fit(*arrays(fitted), s)
-    words, at, truth = arrays(held)
-    scores = probability(model, respond(model, words, at)[0])
-    centre = best_cut(scores, truth)
-    if centre <= 1:  # moves the best overall threshold to 1/2
-        model.bias -= float(np.log(np.clip(centre, 1e-6, 1 - 1e-6) / (1 - np.clip(centre, 1e-6, 1 - 1e-6))))
-        scores = probability(model, respond(model, words, at)[0])
-    langs = np.array([r["lang"] or "" for r in held], dtype=object)
-    cuts = {"": best_cut(scores, truth)}
-    for lang in sorted(set(langs.tolist())):
-        mine = langs == lang
-        if lang and truth[mine].sum() >= 20:
-            cuts[lang] = best_cut(scores[mine], truth[mine])
-    del own, fitted, held, words
+    at = np.concatenate([[0], np.cumsum([len(p) for p in parts])]).astype(np.int64)
+    words = np.concatenate(parts) if parts else np.empty((0, 2), np.int32)
+    del parts
+    model = fit(words, at, np.array(truth, np.float64), s)
+    del words
+
+    counts = stash(calibration(docs, labels, model, (1,)), "calibration")
+    every = counts.groupBy("bin").agg(F.sum("rows").alias("rows"), F.sum("positive").alias("positive")).collect()
+    enough = counts.where("lang <> ''").groupBy("lang").agg(F.sum("positive").alias("p")).where("p >= 20").select("lang")
+    single = counts.join(enough, "lang").collect()
+
+    def cut(rows) -> float:
+        return best_cut(*(np.array([r[c] for r in rows], np.int64) for c in ("bin", "rows", "positive")))
+
+    centre = cut(every)
+    if np.isfinite(centre):  # moves the best overall threshold to 1/2
+        model.bias -= centre
+    cuts = {"": 0.5 if np.isfinite(centre) else 1.1}
+    for lang in sorted({r["lang"] for r in single}):
+        cuts[lang] = float(sigmoid(cut([r for r in single if r["lang"] == lang]) - centre))
     release(docs.sparkSession)
     return model, cuts
 

@@ -2,6 +2,7 @@ import random
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from graftwork.llm import bytededup, decontaminate, licenses, lines, neardup, packing, queries, substrings, suffixarrays, topk, toxicity, urlfilter
 
@@ -141,6 +142,41 @@ def test_toxicity_learns_and_keeps_labels_out(spark):
     assert toxicity.judge(none(spark), lab.limit(0)).count() == 0
 
 
+def labelled(n, words=20):
+    rng = random.Random(6)
+    return [(k, " ".join([*(f"w{rng.randrange(300)}" for _ in range(words))] + (["vile" if k < n // 2 else "rotten"] if k % 4 == 0 else ["mild"])), "en" if k % 3 else "de", int(k % 4 == 0)) for k in range(n)]
+
+
+def test_toxicity_thresholds_cover_all_labelled_rows(spark):
+    import zlib
+
+    data = labelled(3000)
+    d = spark.createDataFrame([r[:3] for r in data], "doc_id long, text string, lang string")
+    lab = spark.createDataFrame([(r[0], r[3]) for r in data], "doc_id long, toxic int")
+    s = toxicity.Settings(most_docs=300)
+    model, cuts = toxicity.train(d, lab, s)
+    assert set(cuts) == {"", "de", "en"}  # fold 1 has enough German ones, a draw of 300 does not
+    mine = [r for r in data if zlib.crc32(str(r[0]).encode()) % 5 == 1]
+    got = {r["lang"]: (r["n"], r["p"]) for r in toxicity.calibration(d, lab, model, (1,)).groupBy("lang").agg(F.sum("rows").alias("n"), F.sum("positive").alias("p")).collect()}
+    n, p = ({lang: sum(r[3] if k else 1 for r in mine if r[2] == lang) for lang in ("de", "en")} for k in (0, 1))
+    assert got == {lang: (n[lang], p[lang]) for lang in n}
+
+
+def test_toxicity_trains_on_a_hash_order(spark):
+    data = labelled(1200)
+    d = spark.createDataFrame([r[:3] for r in data], "doc_id long, text string, lang string")
+    lab = spark.createDataFrame([(r[0], r[3]) for r in data], "doc_id long, toxic int")
+    got = toxicity.judge(d, lab, toxicity.Settings(most_words=6000)).collect()
+    late = [r["predicted"] for r in got if r["held_out"] and r["doc_id"] >= 600 and r["doc_id"] % 4 == 0]
+    assert len(late) > 10 and np.mean(late) > 0.9
+
+
+def test_best_cut():
+    bins, rows, positive = np.array([-64, 0, 128, 64]), np.array([5, 2, 3, 2]), np.array([0, 0, 3, 2])
+    assert toxicity.best_cut(bins, rows, positive) == (1 + 1 / 64) / 2
+    assert toxicity.best_cut(bins, rows, positive * 0) == float("inf")
+
+
 def test_line_templates(spark):
     rows = [(k, f"own words of text number {'abc'[k % 3] * (k + 1)} here\nPrinted on page {k} of 99\n\ncommon footer line") for k in range(12)] + [(50, None), (51, ""), (52, "common footer line"), (None, "common footer line")]
     d = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("doc_id", "text", "1 as template", "2 as keeper")
