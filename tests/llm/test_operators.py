@@ -295,3 +295,36 @@ def test_pipeline_stages(spark, tiny):
     bench = spark.read.parquet(f"{tiny}/benchmark.parquet")
     kept = spark.read.parquet(f"{tiny}/documents.parquet").join(docs.select("doc_id").distinct(), "doc_id")
     assert decontaminate.find_matches(kept, bench).count() == counts[3]
+
+
+def test_pipeline_stages_equal_brute_force(spark, tiny, tmp_path):
+    import hashlib
+
+    import corpus_pipeline as pipe
+    import duckdb
+    from tokenizers import Tokenizer
+
+    docs = spark.read.parquet(f"{tiny}/documents.parquet")
+    out = [[tuple(r) for r in docs.select("doc_id", "text").collect()]]
+    judged = toxicity.judge(docs.select("doc_id", "text", "lang"), spark.read.parquet(f"{tiny}/labels.parquet")).where("NOT rejected").collect()
+    for k, (_, stage) in enumerate(pipe.STAGES[:4]):
+        docs = stage(spark, docs, tiny)
+        docs.write.parquet(f"{tmp_path}/{k}")
+        docs = spark.read.parquet(f"{tmp_path}/{k}")
+        out.append([tuple(r) for r in docs.select("doc_id", "text").collect()])
+    start, mild, cut, single, clean = out
+    kept = {r["doc_id"] for r in judged}
+    assert sorted(mild) == sorted(r for r in start if r[0] in kept)
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW documents AS FROM '{tmp_path}/0/*.parquet'")
+    want = {r[0]: r[3] for r in con.sql(lines.oracle_sql()).fetchall()}
+    assert {i: hashlib.sha256(t.encode()).hexdigest() for i, t in cut} == want
+    tops = set(neardup.brute_force(cut).values())
+    assert sorted(single) == sorted(r for r in cut if r[0] in tops)
+    bench = spark.read.parquet(f"{tiny}/benchmark.parquet")
+    hit = {w[0] for w in decontaminate.brute_force(single, [tuple(r) for r in bench.select("item_id", "text").collect()]) if w[-1]}
+    assert sorted(clean) == sorted(r for r in single if r[0] not in hit)
+    assert decontaminate.find_matches(docs, bench).where("n_hit > 0").count() == 0
+    t = Tokenizer.from_file(queries.tokenizer_path())
+    packed = pipe.pack(spark, docs, tiny).groupBy("doc_id").agg(F.sum("length").alias("n")).collect()
+    assert {r["doc_id"]: r["n"] for r in packed} == {i: len(t.encode(x or "", add_special_tokens=False).ids) + 1 for i, x in clean}
