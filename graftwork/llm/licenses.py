@@ -73,17 +73,23 @@ def document_frequencies(docs: DataFrame, vocabulary: list[str]) -> dict[str, in
     return {r["word"]: r["n"] for r in seen.groupBy("word").agg(F.count(F.lit(1)).alias("n")).collect()}
 
 
-def anchors(template: Template, df: dict[str, int], rare: int) -> list[tuple[str, int]]:
-    """(word, offset) of the template's rarest words. A whole-match template needs one, which each of its places holds."""
+def misses(template: Template, least: float) -> int:
+    """How many words of an accepted place may differ from the template's."""
+    n = len(template.words)
+    return 0 if template.base else max(k for k in range(n + 1) if (n - k) / n >= least)
+
+
+def anchors(template: Template, df: dict[str, int], rare: int, least: float = 0.8) -> list[tuple[str, int]]:
+    """(word, offset) of the template's rarest words, one more than may differ at least, so that each accepted place holds one of them."""
     ranked = sorted(enumerate(template.words), key=lambda x: (df.get(x[1], 0), x[0]))
-    return [(w, i) for i, w in ranked[: 1 if template.base else rare]]
+    return [(w, i) for i, w in ranked[: 1 if template.base else max(rare, misses(template, least) + 1)]]
 
 
-def postings(templates, df: dict[str, int], rare: int) -> dict[str, list[tuple[int, int]]]:
+def postings(templates, df: dict[str, int], rare: int, least: float = 0.8) -> dict[str, list[tuple[int, int]]]:
     """The index: rare word -> (template number, offset) pairs."""
     out: dict[str, list[tuple[int, int]]] = {}
     for t, template in enumerate(templates):
-        for word, offset in anchors(template, df, rare):
+        for word, offset in anchors(template, df, rare, least):
             out.setdefault(word, []).append((t, offset))
     return out
 
@@ -102,7 +108,7 @@ def scan(docs: DataFrame, templates=BASE + NOTICES, rare: int = 3, least: float
     """The kept columns, n_words and ``found``: accepted (template number, start, share of words matched) of every document."""
     keep = ["doc_id"] if keep is None else keep
     vocabulary = sorted({w for t in templates for w in t.words})
-    index = postings(templates, document_frequencies(docs, vocabulary), rare)
+    index = postings(templates, document_frequencies(docs, vocabulary), rare, least)
     words, spot = F.col("_words"), F.struct(F.lit(0).alias("t"), F.lit(0).alias("start"))
 
     base = docs.select(*keep, word_array(F.col("text")).alias("_words"))

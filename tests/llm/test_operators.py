@@ -207,6 +207,15 @@ def test_licences(spark, docs, rows):
     assert licenses.scan(none(spark)).count() == 0
 
 
+def test_licence_with_its_rarest_words_changed(spark):
+    full = "permission is hereby granted free of charge to any person obtaining a copy of this software"
+    other = " ".join({"permission": "leave", "obtaining": "getting", "software": "program"}.get(w, w) for w in full.split())
+    common = [(k, "is hereby granted free of charge to any person a copy of this") for k in range(2, 6)]
+    some = [(1, other), *common]
+    got = {r["doc_id"]: tuple(r)[1:] for r in licenses.summary(licenses.scan(spark.createDataFrame(some, "doc_id long, text string"))).collect()}
+    assert got == {i: licenses.brute_force(t) for i, t in some} and "mit" in str(got[1])
+
+
 def test_packing_round_trip(spark, docs, rows):
     import zlib
 
