@@ -12,7 +12,13 @@ sys.path.insert(0, str(Path(__file__).resolve().parent))
 from graftwork.experiments import EXPERIMENTS, run  # noqa: E402
 from graftwork.session import local_session  # noqa: E402
 
-HEADLINE = [(g, m) for g in ("random_4n", "rmat_10n") for m in ("base", "relabel", "staged_two_phase", "union_find", "routed", "auto")] + [("random_2n", "base"), ("random_2n", "relabel"), ("shared_lines", "auto"), ("page_links", "auto")]
+SMALL = ("base", "relabel", "relabel_tail", "staged_two_phase", "staged_tail", "union_find", "routed", "auto")
+LARGE = ("base", "relabel", "staged_two_phase", "staged_tail", "auto")
+HEADLINE = [(g, m, 3) for g in ("random_4n", "rmat_10n") for m in SMALL]
+HEADLINE += [("random_2n", m, 3) for m in ("base", "relabel", "auto")]
+HEADLINE += [("torus", m, 1) for m in ("relabel", "staged_two_phase", "union_find", "auto")]
+HEADLINE += [(g, "auto", 1) for g in ("shared_lines", "page_links")]
+HEADLINE += [("random_4n_x10", m, 1) for m in LARGE]
 
 
 def main(names: list[str]) -> None:
@@ -23,14 +29,18 @@ def main(names: list[str]) -> None:
     if names:
         for name in names:
             for row in EXPERIMENTS[name](spark, d):
-                print(json.dumps({"experiment": name} | row))
+                print(json.dumps({"experiment": name} | row), flush=True)
         return
-    run(spark, d, "random_4n", "relabel")  # warm-up
-    rows = [run(spark, d, g, m) for g, m in HEADLINE]
+    for m in ("relabel", "base", "union_find"):  # warm-up
+        run(spark, d, "random_4n", m)
+    rows = [run(spark, d, g, m, repeats) for g, m, repeats in HEADLINE]
     seconds = {f"{r['method']}_{r['graph']}": round(r["seconds"], 3) for r in rows}
     base = {r["graph"]: r["seconds"] for r in rows if r["method"] == "base"}
     gains = {f"{r['method']}_{r['graph']}": round(base[r["graph"]] / r["seconds"], 3) for r in rows if r["graph"] in base and r["method"] != "base"}
-    print(json.dumps({"metric": "component methods, total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "speedup_over_base": gains, "rounds": {f"{r['method']}_{r['graph']}": r["rounds"] for r in rows}, "sf": d.rstrip("/").rsplit("sf", 1)[-1], "cores": cores}))
+    out = {"metric": "component methods, total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "speedup_over_base": gains}
+    for field in ("rounds", "shuffle_rows", "shuffle_bytes", "spilled_bytes", "stages"):
+        out[field] = {f"{r['method']}_{r['graph']}": r[field] for r in rows}
+    print(json.dumps(out | {"sf": d.rstrip("/").rsplit("sf", 1)[-1], "cores": cores}))
 
 
 if __name__ == "__main__":

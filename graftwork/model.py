@@ -12,7 +12,6 @@ EDGES = T.StructType([T.StructField("u", T.LongType(), False), T.StructField("v"
 VERTICES = T.StructType([T.StructField("id", T.LongType(), False)])
 LABELS = T.StructType([T.StructField("id", T.LongType(), False), T.StructField("comp", T.LongType(), False)])
 HOOKS = T.StructType([T.StructField("root", T.LongType(), False), T.StructField("parent", T.LongType(), False)])
-ROUND_FIELDS = ("method", "grp", "round", "live_edges", "hooks")
 
 
 @dataclass(frozen=True)
@@ -20,10 +19,15 @@ class LoopPolicy:
     """How a driver loop over rounds behaves.
 
     ``tail_rows``: once so few live edges are left, one task finishes them with a local union-find (0 turns this off).
+    ``local_rows``: a forest of so few pointers is flattened in one task (16 bytes a row), larger ones by joins.
+    ``skew_rows``: tables beyond this have their hot join keys looked for and joined apart; in smaller ones a hot key is no burden.
+    None of the three changes a result.
     """
 
     max_rounds: int = 64
     tail_rows: int = 0
+    local_rows: int = 1_000_000
+    skew_rows: int = 5_000_000
 
 
 @dataclass(frozen=True)
@@ -55,13 +59,14 @@ class RunReport:
         finally:
             self.phase_seconds[name] = self.phase_seconds.get(name, 0.0) + time.perf_counter() - began
 
-    def add_round(self, live_edges: int, hooks: int, grp: int = 0) -> None:
+    def add_round(self, live_edges: int, hooks: int, grp: int = 0, roots: int | None = None, kind: str = "graft") -> None:
+        """``kind``: graft rounds read labels by edge; tail and merge rounds work inside tasks and read none."""
         self.rounds += 1
-        self.per_round.append({"method": self.method, "grp": grp, "round": self.rounds, "live_edges": live_edges, "hooks": hooks})
+        self.per_round.append({"method": self.method, "grp": grp, "round": self.rounds, "kind": kind, "live_edges": live_edges, "hooks": hooks, "roots": roots})
 
     def random_accesses(self) -> int:
-        """Two data-dependent label reads per inspected edge and round (measure C4)."""
-        return sum(2 * r["live_edges"] for r in self.per_round)
+        """Two data-dependent label reads per inspected edge and graft round."""
+        return sum(2 * r["live_edges"] for r in self.per_round if r["kind"] == "graft")
 
 
 @dataclass

@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, functions as F
 
 from graftwork.model import LoopPolicy, Result, RunReport
 from graftwork.plans import primitives as P
-from graftwork.session import cut, cut_counted
+from graftwork.session import cut, cut_counted, discard
 
 Solver = Callable[[DataFrame, LoopPolicy, RunReport], DataFrame]
 
@@ -22,25 +22,29 @@ def moves_of(labels: DataFrame) -> DataFrame:
     return labels.where(F.col("id") != F.col("comp")).select(F.col("id").alias("root"), F.col("comp").alias("parent"))
 
 
-def solve_base(edges: DataFrame, loop: LoopPolicy, report: RunReport, *, lookup: str = "hash", hook_rule: str = "min", symmetric: bool = False, seed: int = 42, block: int = 65536) -> DataFrame:
+def solve_base(edges: DataFrame, loop: LoopPolicy, report: RunReport, *, lookup: str = "hash", hook_rule: str = "min", symmetric: bool = False, seed: int = 42, block: int = 65536, w: int = 32) -> DataFrame:
     """Graft and shortcut on the original endpoints: both labels of each edge are fetched anew in every round."""
     if symmetric:
         edges = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-    edges, seen = cut_counted(edges, n=F.count(F.lit(1)))
-    m = seen["n"]
-    labels = cut(P.init_labels(P.endpoints(edges)))
+    edges, m = P.settled(edges)
+    labels, seen = cut_counted(P.init_labels(P.endpoints(edges)), n=F.count(F.lit(1)))
+    ids, roots = seen["n"], seen["n"]
     for k in range(loop.max_rounds):
         with report.phase("graft"):
-            pairs = P.lookup(edges, labels, lookup, block=block)
+            pairs = P.lookup(edges, labels, lookup, block=block, w=w, label_rows=ids)
+            if lookup in ("sorted", "sorted_block"):
+                pairs = P.ordered_writes(pairs, w=1 if lookup == "sorted" else w)
             hooks, seen = cut_counted(P.graft(pairs, hook_rule=hook_rule, seed=seed, round_no=k), n=F.count(F.lit(1)))
             n = seen["n"]
-        report.add_round(m, n)
+        report.add_round(m, n, roots=roots)
         if not n:
+            discard(hooks)
             return moves_of(labels)
         with report.phase("shortcut"):
-            flat = P.shortcut_full(hooks)
-            moved = flat.select(F.col("root").alias("_r"), F.col("parent").alias("_p"))
-            labels = cut(labels.join(moved, F.col("comp") == F.col("_r"), "left").select("id", F.coalesce("_p", "comp").alias("comp")))
+            flat = P.shortcut_full(hooks, rows=n, policy=loop)
+            old, labels = labels, cut(P.move_labels(labels, flat, P.hot_keys(labels, "comp", ids, loop) if k else []))
+            discard(old, hooks, flat)
+        roots -= n
     raise RuntimeError(f"no end within {loop.max_rounds} rounds")
 
 
@@ -52,52 +56,54 @@ def solve_relabeling(edges: DataFrame, loop: LoopPolicy, report: RunReport, *, c
     if label_mode not in ("chain", "full"):
         raise ValueError(f"unknown label_mode {label_mode!r}")
     maps: list[DataFrame] = []
-    live, seen = cut_counted(edges, n=F.count(F.lit(1)))
+    live, m = P.settled(edges)
     labels = cut(P.init_labels(P.endpoints(live))) if label_mode == "full" else None
     for k in range(loop.max_rounds):
-        m = seen["n"]
-        if m and m <= loop.tail_rows:
-            with report.phase("tail"):
-                hooks, seen = cut_counted(P.solve_tail(live.where("u <> v")), n=F.count(F.lit(1)))
-                n = seen["n"]
-            report.add_round(m, n)
-            maps += [hooks] if n else []
-            if labels is None:
-                break
-            moved = hooks.select(F.col("root").alias("_r"), F.col("parent").alias("_p"))
-            labels = labels.join(moved, F.col("comp") == F.col("_r"), "left").select("id", F.coalesce("_p", "comp").alias("comp"))
-            break
-        else:
-            with report.phase("graft"):
-                hooks, seen = cut_counted(P.graft(live, "u", "v", hook_rule, seed, k), n=F.count(F.lit(1))) if m else (None, {"n": 0})
-                n = seen["n"]
-        report.add_round(m, n)
+        tail = 0 < m <= loop.tail_rows
+        with report.phase("tail" if tail else "graft"):
+            step = P.solve_tail(live.where("u <> v")) if tail else P.graft(live, "u", "v", hook_rule, seed, k)
+            hooks, seen = cut_counted(step, n=F.count(F.lit(1))) if m else (None, {"n": 0})
+            n = seen["n"]
+        report.add_round(m, n, kind="tail" if tail else "graft")
         if not n:
             break
-        with report.phase("shortcut"):
-            hooks = P.shortcut_full(hooks)
+        if not tail:
+            with report.phase("shortcut"):
+                hooked, hooks = hooks, P.shortcut_full(hooks, rows=n, policy=loop)
+                discard(hooked)
         maps.append(hooks)
         if labels is not None:
-            moved = hooks.select(F.col("root").alias("_r"), F.col("parent").alias("_p"))
-            labels = cut(labels.join(moved, F.col("comp") == F.col("_r"), "left").select("id", F.coalesce("_p", "comp").alias("comp")))
+            old, labels = labels, cut(P.move_labels(labels, hooks))
+            discard(old)
+        if tail:
+            break
         with report.phase("relabel"):
-            live, seen = cut_counted(P.relabel(live, hooks, compact), n=F.count(F.lit(1)))
+            old = live
+            live, seen = cut_counted(P.relabel(live, hooks, compact, rows=m, policy=loop), n=F.count(F.lit(1)))
+            m = seen["n"]
+            discard(old if k else None)
     else:
         raise RuntimeError(f"no end within {loop.max_rounds} rounds")
     if labels is not None:
         return moves_of(labels)
-    total = P.compose(maps)
-    return cut(total) if total is not None else edges.select(F.col("v").alias("root"), F.col("u").alias("parent")).limit(0)
+    if not maps:
+        return edges.select(F.col("v").alias("root"), F.col("u").alias("parent")).limit(0)
+    return maps[0] if len(maps) == 1 else cut(P.compose(maps))
 
 
 def solve_star_hooking(edges: DataFrame, loop: LoopPolicy, report: RunReport, *, relabel: bool = False) -> DataFrame:
-    """Classic hooking: conditional hooks to smaller labels, then stagnant stars hook to any neighbour, one jump before and after."""
-    live, seen = cut_counted(edges, n=F.count(F.lit(1)))
-    forest = cut(P.endpoints(live).select("id", F.col("id").alias("parent")))
-    ids = forest.select("id")
+    """Classic hooking: conditional hooks to smaller labels, then stagnant stars hook to any neighbour, one jump before and after.
+
+    A star is stagnant if no hook of the round left or met it. A hook that met a star and left it one met its root, so the targets
+    of the hooks tell which stars have changed; nothing has to climb.
+    """
+    live, m = P.settled(edges)
+    forest, seen = cut_counted(P.endpoints(live).select("id", F.col("id").alias("parent")), n=F.count(F.lit(1)))
+    n_ids, ids = seen["n"], forest.select("id")
+    kept = forest
     for _ in range(loop.max_rounds):
-        m = seen["n"]
-        snap = P.shortcut_once(forest, "id", "parent").select("id", "parent")
+        hot = P.hot_keys(forest, "parent", n_ids, loop)
+        snap = P.shortcut_once(forest, "id", "parent", hot).select("id", "parent")
         with report.phase("graft"):
             both = _both_ways(P.lookup(live, snap.select("id", F.col("parent").alias("comp"))))
             tops = snap.where("id = parent").select(F.col("id").alias("cu"))
@@ -106,27 +112,31 @@ def solve_star_hooking(edges: DataFrame, loop: LoopPolicy, report: RunReport, *,
             mid = cut(_apply(snap, hook1))
             stars = P.mark_stars(mid).where("is_star").select(F.col("root").alias("cu"))
             if n:
-                changed = hook1.select("cu").unionByName(_climb(hook1.select(F.col("cv").alias("id")).distinct(), mid).withColumnRenamed("id", "cu"))
-                stars = stars.join(changed, "cu", "left_anti")
+                stars = stars.join(hook1.select(F.explode(F.array("cu", "cv")).alias("cu")).distinct(), "cu", "left_anti")
             both = _both_ways(P.lookup(live, mid.select("id", F.col("parent").alias("comp"))))
             hook2, seen = cut_counted(both.join(stars, "cu", "left_semi").groupBy("cu").agg(F.min("cv").alias("cv")), n=F.count(F.lit(1)))
             n += seen["n"]
         with report.phase("jump"):
             old = forest.select("id", F.col("parent").alias("_old"))
-            nxt = P.shortcut_once(_apply(mid, hook2), "id", "parent").select("id", "parent").join(old, "id")
-            forest, seen = cut_counted(nxt, moved=F.count_if(F.col("parent") != F.col("_old")))
-            moved, forest = seen["moved"], forest.select("id", "parent")
-        report.add_round(m, n)
-        seen = {"n": m}
+            nxt = P.shortcut_once(_apply(mid, hook2), "id", "parent", hot).select("id", "parent").join(old, "id")
+            last = forest
+            forest, seen = cut_counted(nxt, moved=F.count_if(F.col("parent") != F.col("_old")), roots=F.count_if(F.col("parent") == F.col("id")))
+            moved = seen["moved"]
+            discard(hook1, hook2, mid, last if last is not kept else None)
+        report.add_round(m, n, roots=seen["roots"])
+        path, forest = forest._graftwork_path, forest.select("id", "parent")
+        forest._graftwork_path = path
         if not moved:
             break
         if relabel:
             with report.phase("relabel"):
-                live, seen = cut_counted(P.relabel(live, forest, "distinct", "id", "parent"), n=F.count(F.lit(1)))
+                live, seen = cut_counted(P.relabel(live, forest, "distinct", "id", "parent", rows=m, policy=loop), n=F.count(F.lit(1)))
+                m = seen["n"]
     else:
         raise RuntimeError(f"no end within {loop.max_rounds} rounds")
-    flat = P.shortcut_full(forest, "id", "parent")
-    return moves_of(cut(P.canonical(ids.join(flat, "id").select("id", F.col("parent").alias("comp")))))
+    flat = P.shortcut_full(forest, "id", "parent", rows=n_ids, policy=loop)
+    named = P.canonical(ids.join(flat, "id").select("id", F.col("parent").alias("comp")))
+    return moves_of(cut(named))
 
 
 def _both_ways(pairs: DataFrame) -> DataFrame:
@@ -140,32 +150,22 @@ def _apply(forest: DataFrame, hooks: DataFrame) -> DataFrame:
     return forest.join(h, F.col("id") == F.col("_r"), "left").select("id", F.coalesce("_p", "parent").alias("parent"))
 
 
-def _climb(ids: DataFrame, forest: DataFrame) -> DataFrame:
-    """The roots of the given ids: pointers are followed until none moves."""
-    up = forest.select(F.col("id").alias("_i"), F.col("parent").alias("_p"))
-    at = ids
-    for _ in range(64):
-        nxt, seen = cut_counted(at.join(up, F.col("id") == F.col("_i")).select(F.col("_p").alias("id"), (F.col("_p") != F.col("id")).alias("moved")), moved=F.count_if(F.col("moved")))
-        at = nxt.select("id").distinct()
-        if not seen["moved"]:
-            return at
-    raise RuntimeError("no root within 64 steps")
-
-
 def solve_label_propagation(edges: DataFrame, loop: LoopPolicy, report: RunReport) -> DataFrame:
     """Each id takes the smallest label among its neighbours until none changes: as many rounds as the diameter."""
     both = cut(edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v"))))
     m = both.count()
     labels = cut(P.init_labels(P.endpoints(edges)))
-    for _ in range(max(loop.max_rounds, 2000)):
+    for _ in range(loop.max_rounds):
         best = both.join(labels.withColumnRenamed("id", "u"), "u").groupBy("v").agg(F.min("comp").alias("best"))
         nxt, seen = cut_counted(labels.join(best, F.col("id") == F.col("v"), "left").select("id", F.least("comp", "best").alias("comp"), F.coalesce(F.col("best") < F.col("comp"), F.lit(False)).alias("moved")), n=F.count_if(F.col("moved")))
         n = seen["n"]
         report.add_round(m // 2, n)
-        labels = nxt.select("id", "comp")
+        discard(labels)
+        path, labels = nxt._graftwork_path, nxt.select("id", "comp")
+        labels._graftwork_path = path
         if not n:
             return moves_of(labels)
-    raise RuntimeError("label propagation did not settle")
+    raise RuntimeError(f"labels still move after {loop.max_rounds} rounds")
 
 
 def solve_routed(edges: DataFrame, loop: LoopPolicy, report: RunReport, *, block: int = 65536) -> DataFrame:
@@ -173,9 +173,12 @@ def solve_routed(edges: DataFrame, loop: LoopPolicy, report: RunReport, *, block
     return solve_base(edges, loop, report, lookup="routed", block=block)
 
 
-def solve_sorted(edges: DataFrame, loop: LoopPolicy, report: RunReport, *, key: str = "vertex") -> DataFrame:
-    """Base method whose label reads are ordered: the edges are sorted by one endpoint and then by the other."""
-    return solve_base(edges, loop, report, lookup="sorted" if key == "vertex" else "sorted_block")
+def solve_sorted(edges: DataFrame, loop: LoopPolicy, report: RunReport, *, key: str = "vertex", w: int = 32) -> DataFrame:
+    """Base method whose accesses are ordered: the edges are sorted by one endpoint and then by the other, and the hooks by root.
+
+    With the key ``block`` the order is that of blocks of ``w`` ids, which is all that coalescing needs.
+    """
+    return solve_base(edges, loop, report, lookup="sorted" if key == "vertex" else "sorted_block", w=w)
 
 
 def run(name: str, solver: Solver, edges: DataFrame, vertices: DataFrame | None, loop: LoopPolicy, count_nulls: bool = False) -> Result:
@@ -184,7 +187,8 @@ def run(name: str, solver: Solver, edges: DataFrame, vertices: DataFrame | None,
     if count_nulls:
         P.note_nulls(report, edges)
     ids = P.vertex_set(edges, vertices)
-    moves = solver(cut(P.canonical_edges(edges)), loop, report)
+    known = getattr(edges, "_graftwork_canonical", False)
+    moves = solver(edges if known else P.settled(P.canonical_edges(edges))[0], loop, report)
     report.seconds = time.perf_counter() - began
     return Result(P.label_vertices(ids, moves), report)
 
@@ -205,11 +209,11 @@ def components_routed(edges, vertices=None, *, block=65536, loop=LoopPolicy()) -
     return run("routed", lambda e, p, r: solve_routed(e, p, r, block=block), edges, vertices, loop)
 
 
-def components_sorted_access(edges, vertices=None, *, key="vertex", loop=LoopPolicy()) -> Result:
+def components_sorted_access(edges, vertices=None, *, key="vertex", w=32, loop=LoopPolicy()) -> Result:
     if key not in ("vertex", "block"):
         raise ValueError(f"unknown key {key!r}")
-    return run("sorted_access", lambda e, p, r: solve_sorted(e, p, r, key=key), edges, vertices, loop)
+    return run("sorted_access", lambda e, p, r: solve_sorted(e, p, r, key=key, w=w), edges, vertices, loop)
 
 
-def components_label_propagation(edges, vertices=None, *, loop=LoopPolicy()) -> Result:
+def components_label_propagation(edges, vertices=None, *, loop=LoopPolicy(max_rounds=1_000_000)) -> Result:
     return run("label_propagation", solve_label_propagation, edges, vertices, loop)

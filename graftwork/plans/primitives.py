@@ -8,10 +8,14 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window, functions as F
 
-from graftwork.model import RunReport, require_edges, require_vertices
-from graftwork.session import cut, cut_counted
+from graftwork.model import LoopPolicy, RunReport, require_edges, require_vertices
+from graftwork.session import cut, cut_counted, discard
 
 LOOKUPS = ("hash", "broadcast", "sorted", "sorted_block", "routed", "auto")
+#: Labels beyond this many rows (16 bytes each) are never broadcast.
+BROADCAST_ROWS = 2_000_000
+#: At most so many join keys count as hot at a time.
+HOT = 64
 COMPACT = ("none", "loops", "distinct")
 
 
@@ -46,34 +50,72 @@ def block_of(col: str | Column, w: int) -> Column:
     return F.floor(c / F.lit(w)).cast("long")
 
 
-def lookup(edges: DataFrame, labels: DataFrame, strategy: str = "hash", *, block: int = 65536, partitions: int | None = None) -> DataFrame:
+def settled(edges: DataFrame) -> tuple[DataFrame, int]:
+    """Edges as a written table, and their number; a table that was counted when it was written is not written again."""
+    known = getattr(edges, "_graftwork_rows", None)
+    if known is not None:
+        return edges, known
+    out, seen = cut_counted(edges, n=F.count(F.lit(1)))
+    out._graftwork_rows = seen["n"]
+    return out, seen["n"]
+
+
+def hot_keys(df: DataFrame, key: str, rows: int, policy: LoopPolicy = LoopPolicy()) -> list:
+    """Keys that hold so many rows that one task would do far more than its share; at most ``HOT``, none in a small table."""
+    if rows <= policy.skew_rows:
+        return []
+    top = df.where(F.col(key).isNotNull()).groupBy(key).agg(F.count(F.lit(1)).alias("_n")).orderBy(F.desc("_n"), key).limit(HOT)
+    return [r[key] for r in top.collect() if r["_n"] * 2 * HOT > rows]
+
+
+def join_map(left: DataFrame, key: str, table: DataFrame, table_key: str, hot: list = ()) -> DataFrame:
+    """Left join with a table of one row per key. Rows with a hot key meet its few rows by broadcast, all others by a shuffle."""
+    on = F.col(key) == F.col(table_key)
+    if not hot:
+        return left.join(table, on, "left")
+    is_hot = F.coalesce(F.col(key).isin(hot), F.lit(False))
+    few = F.broadcast(table.where(F.col(table_key).isin(hot)))
+    return left.where(~is_hot).join(table, on, "left").unionByName(left.where(is_hot).join(few, on, "left"))
+
+
+def lookup(edges: DataFrame, labels: DataFrame, strategy: str = "hash", *, block: int = 65536, partitions: int | None = None, w: int = 32, label_rows: int | None = None) -> DataFrame:
     """Both endpoint labels of every edge, as ``cu`` and ``cv``.
 
-    hash: equi-joins, left to the planner. broadcast: labels are sent to all executors, if they are few (checked by
-    ``broadcast_rows``). sorted, sorted_block: range partition and sort by endpoint (or by its block) before each merge join.
-    routed: each distinct endpoint is asked for once, at the owner of its block, and the answers go back.
+    hash: equi-joins, left to the planner. broadcast: labels are sent to all executors if they are at most ``BROADCAST_ROWS``, else
+    as hash. auto: broadcast where that check allows it. sorted, sorted_block: range partition and sort by endpoint (or by its
+    block of ``w`` ids) before each merge join. routed: each endpoint's label is asked for at the owner of its block, where
+    the edges wait for it, so that a round moves each edge twice and each label once.
     """
     n = partitions or int(edges.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     if strategy not in LOOKUPS:
         raise ValueError(f"unknown lookup {strategy!r}; one of {LOOKUPS}")
-    if strategy == "broadcast":
+    if strategy in ("broadcast", "auto") and (labels.count() if label_rows is None else label_rows) <= BROADCAST_ROWS:
         labels = F.broadcast(labels)
     if strategy == "routed":
-        asked = edges.select(F.explode(F.array("u", "v")).alias("id")).distinct()
-        asked = asked.withColumn("home", block_of("id", block)).repartition(n, "home")
         owned = labels.withColumn("home", block_of("id", block)).repartition(n, "home")
-        labels = asked.join(owned, ["home", "id"]).select("id", "comp")
     out = edges
     for end, answer in (("u", "cu"), ("v", "cv")):
+        if strategy == "routed":
+            side = owned.select("home", F.col("id").alias(end), F.col("comp").alias(answer))
+            out = out.withColumn("home", block_of(end, block)).repartition(n, "home").join(side, ["home", end]).drop("home")
+            continue
         side = labels.select(F.col("id").alias(end), F.col("comp").alias(answer))
         if strategy in ("sorted", "sorted_block"):
-            key = F.col(end) if strategy == "sorted" else block_of(end, 32)
+            key = F.col(end) if strategy == "sorted" else block_of(end, w)
             out = out.repartitionByRange(n, key).sortWithinPartitions(key)
             side = side.hint("merge")
         out = out.join(side, end)
     return out
 
 
+def ordered_writes(pairs: DataFrame, partitions: int | None = None, w: int = 1) -> DataFrame:
+    """The hooks that grafting will write, brought into the order of the roots (or of their blocks of ``w`` ids)."""
+    n = partitions or int(pairs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    key = block_of("cu", w)
+    live = pairs.where("cu <> cv").select(F.greatest("cu", "cv").alias("cu"), F.least("cu", "cv").alias("cv"))
+    return live.repartitionByRange(n, key).sortWithinPartitions(key)
+
+
 def graft(pairs: DataFrame, a: str = "cu", b: str = "cv", hook_rule: str = "min", seed: int = 42, round_no: int = 0) -> DataFrame:
     """For each root that is the larger end of a pair, one smaller root to go under.
 
@@ -89,31 +131,82 @@ def graft(pairs: DataFrame, a: str = "cu", b: str = "cv", hook_rule: str = "min"
     return live.groupBy("root").agg(F.min(F.struct(draw.alias("h"), F.col("parent"))).alias("m")).select("root", F.col("m.parent").alias("parent"))
 
 
-def shortcut_once(forest: DataFrame, child: str = "root", parent: str = "parent") -> DataFrame:
+def shortcut_once(forest: DataFrame, child: str = "root", parent: str = "parent", hot: list = ()) -> DataFrame:
     """Every pointer jumps to its target's own pointer; a target without a row is a root."""
     up = forest.select(F.col(child).alias("_c"), F.col(parent).alias("_p"))
-    return forest.join(up, F.col(parent) == F.col("_c"), "left").select(child, F.coalesce("_p", parent).alias(parent), (F.col("_p").isNotNull() & (F.col("_p") != F.col(parent))).alias("_moved"))
+    return join_map(forest, parent, up, "_c", hot).select(child, F.coalesce("_p", parent).alias(parent), (F.col("_p").isNotNull() & (F.col("_p") != F.col(parent))).alias("_moved"))
 
 
-def shortcut_full(forest: DataFrame, child: str = "root", parent: str = "parent", passes: list | None = None) -> DataFrame:
-    """Pointer doubling until no pointer moves: ceil(log2(depth)) self-joins of the rows that moved."""
+def shortcut_full(forest: DataFrame, child: str = "root", parent: str = "parent", passes: list | None = None, rows: int | None = None, policy: LoopPolicy = LoopPolicy()) -> DataFrame:
+    """Pointer doubling until no pointer moves: ceil(log2(depth)) self-joins, or one task where ``rows`` are known to be few."""
+    if rows is not None and rows <= policy.local_rows:
+        return cut(_shortcut_local(forest, child, parent))
+    given = forest
     for _ in range(64):
-        nxt, seen = cut_counted(shortcut_once(forest, child, parent), moved=F.count_if(F.col("_moved")))
-        moved = seen["moved"]
+        hot = hot_keys(forest, parent, rows, policy) if rows is not None else []
+        nxt, seen = cut_counted(shortcut_once(forest, child, parent, hot), moved=F.count_if(F.col("_moved")))
+        discard(forest if forest is not given else None)
         forest = nxt.select(child, parent)
-        if not moved:
+        forest._graftwork_path = nxt._graftwork_path
+        if not seen["moved"]:
             return forest
         if passes is not None:
             passes.append(1)
     raise RuntimeError("pointers did not settle within 64 doublings: the forest has a cycle")
 
 
-def relabel(edges: DataFrame, moves: DataFrame, compact: str = "distinct", key: str = "root", to: str = "parent") -> DataFrame:
-    """Overwrite both endpoints by their new labels; ids without a row in ``moves`` keep theirs."""
+def _shortcut_local(forest: DataFrame, child: str, parent: str) -> DataFrame:
+    def run(batches):
+        c, p = _gather(batches, child, parent)
+        order = np.argsort(c)
+        c, p = c[order], p[order]
+        if len(c):
+            slot = np.minimum(np.searchsorted(c, p), len(c) - 1)
+            up = np.where(c[slot] == p, slot, -1)
+            for _ in range(64):
+                inner = up >= 0
+                p = np.where(inner, p[up], p)
+                nxt = np.where(inner, up[up], -1)
+                if np.array_equal(nxt, up):
+                    break
+                up = nxt
+        yield pa.RecordBatch.from_pydict({child: pa.array(c), parent: pa.array(p)})
+
+    return forest.select(F.col(child).cast("long").alias(child), F.col(parent).cast("long").alias(parent)).coalesce(1).mapInArrow(run, f"`{child}` long, `{parent}` long")
+
+
+def relabel(edges: DataFrame, moves: DataFrame, compact: str = "distinct", key: str = "root", to: str = "parent", rows: int | None = None, policy: LoopPolicy = LoopPolicy()) -> DataFrame:
+    """Overwrite both endpoints by their new labels; ids without a row in ``moves`` keep theirs.
+
+    With ``rows``, the number of edges, ends that hold a large share of them (hubs, the giant component) are joined apart.
+    """
     m = moves.select(F.col(key).alias("_k"), F.col(to).alias("_t"))
+    hot = {end: hot_keys(edges, end, rows, policy) if rows is not None else [] for end in ("u", "v")}
     for end in ("u", "v"):
         other = [c for c in edges.columns if c != end]
-        edges = edges.join(m, F.col(end) == F.col("_k"), "left").select(F.coalesce("_t", end).alias(end), *other)
+        edges = join_map(edges, end, m, "_k", hot[end]).select(F.coalesce("_t", end).alias(end), *other)
+    return compacted(edges, compact)
+
+
+def move_labels(labels: DataFrame, moves: DataFrame, hot: list = ()) -> DataFrame:
+    """Labels (id, comp) after the roots moved; ``hot`` names components that hold a large share of the ids."""
+    m = moves.select(F.col("root").alias("_r"), F.col("parent").alias("_p"))
+    return join_map(labels, "comp", m, "_r", hot).select("id", F.coalesce("_p", "comp").alias("comp"))
+
+
+def relabel_beside_giant(edges: DataFrame, ids: DataFrame, moves: DataFrame, compact: str = "distinct") -> DataFrame:
+    """``relabel`` for edges whose ends all lie in ``ids``, joined with the labels outside of the largest component only.
+
+    An end without such a label is in the largest component, which is a literal. Once that component holds nearly all ids, the
+    join's small side is what is left of them.
+    """
+    labels = cut(label_vertices(ids, moves))
+    top = labels.groupBy("comp").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "comp").first()
+    if top is None:
+        return relabel(edges, moves, compact)
+    rest = labels.where(F.col("comp") != top["comp"]).select(F.col("id").alias("_k"), F.col("comp").alias("_t"))
+    for end in ("u", "v"):
+        edges = edges.join(rest, F.col(end) == F.col("_k"), "left").select(F.coalesce("_t", F.lit(top["comp"])).alias(end), *[c for c in edges.columns if c != end])
     return compacted(edges, compact)
 
 
@@ -164,16 +257,16 @@ def label_vertices(vertices: DataFrame, moves: DataFrame | None) -> DataFrame:
     return vertices.join(m, F.col("id") == F.col("_r"), "left").select("id", F.coalesce("_p", "id").alias("comp"))
 
 
-def canonical(labels: DataFrame) -> DataFrame:
+def canonical(labels: DataFrame, hot: list = ()) -> DataFrame:
     """Name every component by its smallest id."""
-    least = labels.groupBy("comp").agg(F.min("id").alias("low"))
-    return labels.join(least, "comp").select("id", F.col("low").alias("comp"))
+    least = labels.groupBy("comp").agg(F.min("id").alias("low")).withColumnRenamed("comp", "_c")
+    return join_map(labels, "comp", least, "_c", hot).select("id", F.col("low").alias("comp"))
 
 
 def mark_stars(forest: DataFrame) -> DataFrame:
-    """(root, is_star) of every tree's top: a star has no pointer deeper than one."""
+    """(root, is_star) of every tree's top: a star has no pointer deeper than one. Only distinct parents are joined, so no key is hot."""
     up = forest.select(F.col("id").alias("_i"), F.col("parent").alias("grand"))
-    deep = forest.join(up, F.col("parent") == F.col("_i")).select("parent", "grand")
+    deep = forest.select("parent").distinct().join(up, F.col("parent") == F.col("_i")).select("parent", "grand")
     tops = deep.select(F.col("grand").alias("root"), (F.col("parent") == F.col("grand")).alias("flat"))
     return tops.groupBy("root").agg(F.bool_and("flat").alias("is_star"))
 
@@ -192,19 +285,20 @@ def positions(df: DataFrame, key: Column, ties: list[str], partitions: int | Non
     order = [F.col("_key"), *map(F.col, ties)]
     laid = df.withColumn("_key", key).repartitionByRange(n, *order).sortWithinPartitions(*order)
     laid = cut(laid.withColumn("_at", F.monotonically_increasing_id()))
-    counts = {r["p"]: r["n"] for r in laid.groupBy(F.shiftright("_at", 33).cast("int").alias("p")).agg(F.count(F.lit(1)).alias("n")).collect()}
-    starts = dict(zip(sorted(counts), itertools.accumulate([0, *(counts[p] for p in sorted(counts))]), strict=False))
-    table = F.create_map(*[F.lit(x) for p in starts for x in (p, starts[p])]) if starts else F.create_map(F.lit(0), F.lit(0))
-    at = F.col("_at")
-    pos = table[F.shiftright(at, 33).cast("int")] + at.bitwiseAND(F.lit((1 << 33) - 1))
-    return laid.withColumn("pos", pos.cast("long")).drop("_key", "_at")
+    part = F.shiftright("_at", 33).cast("int")
+    counts = sorted((r["p"], r["n"]) for r in laid.groupBy(part.alias("p")).agg(F.count(F.lit(1)).alias("n")).collect())
+    starts = itertools.accumulate([0, *(c for _, c in counts)])
+    table = df.sparkSession.createDataFrame([(p, s) for (p, _), s in zip(counts, starts, strict=False)], "_part int, _start long")
+    placed = laid.withColumn("_part", part).join(F.broadcast(table), "_part")
+    pos = F.col("_start") + F.col("_at").bitwiseAND(F.lit((1 << 33) - 1))
+    return placed.withColumn("pos", pos.cast("long")).select(*df.columns, "pos")
 
 
 def assign_groups(edges: DataFrame, size: int, mode: str = "exact", seed: int = 42, schedule: str = "uniform", permute: bool = True, total: int | None = None) -> DataFrame:
     """Add ``grp``. uniform: groups of ``size`` edges, the last one smaller; geometric: size, 2 size, 4 size...; two_phase: size, then the rest."""
     key = permute_key(seed) if permute else F.col("u")
     if mode == "hash":
-        total = edges.count() if total is None else total
+        total = settled(edges)[1] if total is None else total
         g = max(1, -(-total // size))
         pos = F.pmod(key, F.lit(g)) * size
         out = edges.withColumn("pos", pos)
@@ -225,41 +319,64 @@ def assign_groups(edges: DataFrame, size: int, mode: str = "exact", seed: int =
 def local_forest(edges: list[tuple[int, int]] | tuple[np.ndarray, np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Interleaved union-find over one task's edges: (ids, root ids, forest u, forest v).
 
-    Two cursors climb in turn, the one with the larger parent first; a cursor at a root is linked below the other's
-    parent, any other is redirected to the smaller parent before it climbs. Parents never exceed their children, so a
-    tree's root is its smallest id. Edges that linked two trees span the components.
+    All edges climb in lock step, each with two cursors. The cursor with the larger parent moves: at a root it links that root
+    below the other's parent; elsewhere it redirects its pointer there and climbs on from the old parent. Where several edges
+    write one pointer the smallest value stays, and the others look again: their roots are still to be joined. An edge is done
+    once its cursors have one parent. Parents never exceed their children, so a tree's root is its smallest id.
     """
     u, v = (np.asarray(x, dtype=np.int64) for x in (edges if isinstance(edges, tuple) else zip(*edges, strict=True) if edges else ([], [])))
     ids, at = np.unique(np.concatenate([u, v]), return_inverse=True)
-    up, kept = list(range(len(ids))), []
-    for k, (x, y) in enumerate(zip(at[: len(u)].tolist(), at[len(u) :].tolist(), strict=True)):
-        while up[x] != up[y]:
-            if up[x] < up[y]:
-                x, y = y, x
-            if up[x] == x:
-                up[x] = up[y]
-                kept.append(k)
-                break
-            up[x], x = up[y], up[x]
-    for i in range(len(up)):
-        up[i] = up[up[i]]
-    kept_at = np.asarray(kept, dtype=np.int64)
-    return ids, ids[np.asarray(up, dtype=np.int64)] if len(ids) else ids, u[kept_at], v[kept_at]
-
-
-def _gather(batches) -> tuple[np.ndarray, np.ndarray]:
+    up = np.arange(len(ids))
+    x, y = at[: len(u)], at[len(u) :]
+    while len(x):
+        px, py = up[x], up[y]
+        open_ = px != py
+        x, y, px, py = x[open_], y[open_], px[open_], py[open_]
+        swap = px < py
+        x, y, px, py = np.where(swap, y, x), np.where(swap, x, y), np.where(swap, py, px), np.where(swap, px, py)
+        np.minimum.at(up, x, py)
+        root = px == x
+        left = ~(root & (up[x] == py))
+        x, y = np.where(root, x, px)[left], y[left]
+    while len(up) and not np.array_equal(nxt := up[up], up):
+        up = nxt
+    roots = ids[up] if len(ids) else ids
+    moved = roots != ids
+    return ids, roots, roots[moved], ids[moved]
+
+
+def _gather(batches, a: str = "u", b: str = "v") -> tuple[np.ndarray, np.ndarray]:
     us, vs = [np.empty(0, np.int64)], [np.empty(0, np.int64)]
-    for b in batches:
-        us.append(b.column("u").to_numpy(zero_copy_only=False))
-        vs.append(b.column("v").to_numpy(zero_copy_only=False))
+    for batch in batches:
+        us.append(batch.column(a).to_numpy(zero_copy_only=False))
+        vs.append(batch.column(b).to_numpy(zero_copy_only=False))
     return np.concatenate(us), np.concatenate(vs)
 
 
-def forest_partitions(edges: DataFrame) -> DataFrame:
-    """Each partition's edges reduced to a spanning forest."""
+def forest_partitions(edges: DataFrame, most: int = 4_000_000) -> DataFrame:
+    """Each partition's edges reduced to spanning forests, ``most`` rows of memory at a time.
+
+    The forest so far joins the next rows; once it fills half of the room it is handed on and another one begins.
+    """
 
     def run(batches):
-        _, _, fu, fv = local_forest(_gather(batches))
+        held, n, fu, fv = [], 0, np.empty(0, np.int64), np.empty(0, np.int64)
+
+        def reduce():
+            us, vs = _gather(held)
+            return local_forest((np.concatenate([fu, us]), np.concatenate([fv, vs])))[2:]
+
+        for batch in batches:
+            held.append(batch)
+            n += batch.num_rows
+            if n + len(fu) >= most:
+                fu, fv = reduce()
+                held, n = [], 0
+                if 2 * len(fu) >= most:
+                    yield pa.RecordBatch.from_pydict({"u": pa.array(fu), "v": pa.array(fv)})
+                    fu, fv = fu[:0], fv[:0]
+        if n:
+            fu, fv = reduce()
         yield pa.RecordBatch.from_pydict({"u": pa.array(fu), "v": pa.array(fv)})
 
     return edges.select("u", "v").mapInArrow(run, "u long, v long")

@@ -10,11 +10,12 @@ from graftwork.functions import sqlfuncs as Q, theory as T
 from graftwork.model import LoopPolicy
 from graftwork.operators import analytics as A, components as C, metrics as M, staged as S, union_find as U
 from graftwork.plans import primitives as P
+from graftwork.registry_surroundings import QUERIES as SURROUNDINGS
 from graftwork.session import cut, shared_dir
 from graftwork.sources import generators as G, graphs as R
 from graftwork.sources.datasource import SyntheticGraph
 from graftwork.sources.tables import load_table
-from graftwork.streaming.incremental import IncrementalLabels, session_edges, window_edges
+from graftwork.streaming.incremental import IncrementalLabels, window_edges
 
 Query = Callable[[SparkSession, str], DataFrame]
 TAIL = LoopPolicy(tail_rows=200_000)
@@ -54,7 +55,10 @@ METHODS = {
 }
 WIDE = ("base", "relabel", "staged_base", "staged_relabel", "unionfind")
 WIDE_GRAPHS = ("random_4n", "random_2n", "rmat_10n", "torus40", "order_customer", "shared_lines", "page_links", "vector_near")
-APPLICATIONS = ("purchase", "order_part", "supply", "geo", "exact_dups", "benchmark_overlap", "user_minutes", "user_hours", "user_k", "dialogue", "random_1n", "rmat_4n")
+#: Graphs with long diameters, where methods that climb or jump once a round need many rounds.
+DEEP = ("star", "star_relabel", "staged_star", "staged_star_relabel", "routed", "sorted")
+DEEP_GRAPHS = ("path1000", "zigzag1000", "torus40", "torus40_shuffled")
+APPLICATIONS = ("dialogue_texts", "page_hosts", "user_sessions", "purchase", "order_part", "supply", "geo", "exact_dups", "benchmark_overlap", "user_minutes", "user_hours", "user_k", "dialogue", "random_1n", "rmat_4n")
 
 
 def _cc(method: str, name: str) -> Query:
@@ -174,6 +178,69 @@ def _size_quantiles(spark, d):
     return sizes.agg(F.percentile("n", 0.5).alias("median"), F.percentile("n", 0.99).alias("p99"), F.max("n").alias("largest"), F.count(F.lit(1)).alias("components"))
 
 
+#: The giant fraction f(c) by a fixed number of steps of its fixed point, as a table f(c, x).
+_FIXED = "f AS (SELECT c, x FROM (WITH RECURSIVE g AS (SELECT c, 1.0::DOUBLE AS x, 0 AS i FROM (VALUES {}) t(c) UNION ALL SELECT c, 1 - exp(-2 * c * x), i + 1 FROM g WHERE i < 400) SELECT c, x FROM g WHERE i = 400))"
+SERIES_SQL = f"""WITH {_FIXED.format('(0.75::DOUBLE), (1), (2), (4)')}
+SELECT c, round(x, 6) AS expected, round(1 - sum(exp((k - 1) * ln(k) - lgamma(k + 1) + k * (ln(2 * c) - 2 * c))) / (2 * c), 6) AS series
+FROM f, range(1, 401) t(k) GROUP BY c, x"""
+LEMMA_SQL = f"""WITH {_FIXED.format('(1.0::DOUBLE)')}, p AS (SELECT 50e6::DOUBLE AS n, 200e6::DOUBLE AS m, x FROM f)
+SELECT round(2 * m * log2(n))::BIGINT AS base, round(2 * m - 2 * n)::BIGINT AS update_cost,
+round((2 * m * log2(n) - 2 * n * (log2(n) + (m / n - 1) * (1 - x * x) * log2((1 - x) * n + 1))) / 1e6)::BIGINT AS derived_m,
+round((2 * m - 2 * n - m / n * (1 - x * x)) * log2(n) / 1e6)::BIGINT AS printed_m FROM p"""
+STAGED_BOUND_SQL = f"""WITH {_FIXED.format('(1.0::DOUBLE), (2), (3)')}, g AS (SELECT 0 AS k, 0.0::DOUBLE AS x UNION ALL SELECT c::INTEGER, x FROM f)
+SELECT k::INTEGER AS grp, round((1 - x * x) * 2 * 50e6 * log2((1 - x) * 50e6 + 1) / 1e6)::BIGINT AS bound_m FROM g"""
+#: Components of the edges before each group, all groups in one recursion over (group, id).
+GROUP_INTERNAL_SQL = f"""WITH RECURSIVE e AS MATERIALIZED (SELECT u, v, ((row_number() OVER (ORDER BY md5('42|' || u || '|' || v), u, v) - 1) // (SELECT count(*) // 4 FROM lineitem))::INTEGER AS grp FROM ({R.edges_sql('random_4n')})),
+b AS MATERIALIZED (SELECT g.grp, u, v FROM (SELECT DISTINCT grp FROM e) g JOIN e ON e.grp < g.grp UNION ALL SELECT g.grp, v, u FROM (SELECT DISTINCT grp FROM e) g JOIN e ON e.grp < g.grp),
+cc(grp, id, comp) USING KEY (grp, id) AS (SELECT DISTINCT grp, u, u FROM b UNION SELECT b.grp, b.v, min(cc.comp) FROM cc JOIN b ON b.grp = cc.grp AND b.u = cc.id JOIN recurring.cc AS now ON now.grp = b.grp AND now.id = b.v WHERE cc.comp < now.comp GROUP BY b.grp, b.v)
+SELECT e.grp, count(*) AS edges, count(*) FILTER (x.comp = y.comp) AS internal FROM e LEFT JOIN cc x ON x.grp = e.grp AND x.id = e.u LEFT JOIN cc y ON y.grp = e.grp AND y.id = e.v GROUP BY e.grp"""
+ROOTS_SQL = f"SELECT r::INTEGER AS round, CASE r WHEN 1 THEN n ELSE n - hooked END AS roots FROM (SELECT count(*) // 4 AS n FROM lineitem), (SELECT count(DISTINCT v) AS hooked FROM ({R.edges_sql('random_4n')})), (VALUES (1), (2)) t(r)"
+GIANT_C_SQL = " UNION ALL ".join(f"SELECT '{g}' AS graph, round(max(k)::DOUBLE / sum(k), 9) AS measured FROM (SELECT count(*) AS k FROM ({R.labels_sql(g)}) GROUP BY comp)" for g in ("random_half", "random_1n", "random_2n", "random_4n"))
+
+
+def _lemma_bounds(spark, d):
+    n, m = 50e6, 200e6
+    return _one(spark, base=round(T.base_access_bound(n, m)), update_cost=round(T.relabel_cost_bound(n, m, 1)), derived_m=round(T.lemma1_derived(n, m, 1) / 1e6), printed_m=round(T.lemma1_as_printed(n, m, 1) / 1e6))
+
+
+def _staged_bounds(spark, d):
+    """The bound of each group's accesses, in millions, for 50M vertices in groups of as many edges."""
+    parts = [T.staged_access_bound(50e6, 50e6 * (k + 1), 1.0) for k in range(4)]
+    return spark.createDataFrame([(k, round((p - (parts[k - 1] if k else 0)) / 1e6)) for k, p in enumerate(parts)], "grp int, bound_m long")
+
+
+def _staged_rounds(spark, d) -> list[dict]:
+    return M.staged_access_rounds(_edges(spark, d, "random_4n"), R.vertex_count(spark, d, 4))
+
+
+def _group_internal(spark, d):
+    rows = M.group_internal_report(_staged_rounds(spark, d), R.vertex_count(spark, d, 4))
+    return spark.createDataFrame([(r["grp"], r["edges"], r["internal"]) for r in rows], "grp int, edges long, internal long")
+
+
+def _lemma_measured(spark, d):
+    """Counted accesses of the base and the staged method beside their bounds."""
+    e, m = P.settled(_edges(spark, d, "random_4n"))
+    n = R.vertex_count(spark, d, 4)
+    return spark.createDataFrame([M.lemma_report(M.access_rounds(e, "base"), M.staged_access_rounds(e, n), n, m)])
+
+
+def _saved(spark, d):
+    e, _ = P.settled(_edges(spark, d, "random_4n"))
+    return spark.createDataFrame(M.accesses_saved(M.access_rounds(e, "base", internal_cost=2), M.access_rounds(e, "relabel")))
+
+
+def _first_roots(spark, d):
+    """Live roots before the first and the second round of the base method."""
+    edges, ids = R.graph(spark, d, "random_4n")
+    rows = M.roots_per_round(C.components_graft_shortcut(edges, ids).report, R.vertex_count(spark, d, 4))
+    return spark.createDataFrame([(r["round"], r["roots"]) for r in rows[:2]], "round int, roots long")
+
+
+def _giant_by_density(spark, d):
+    return _threshold(spark, d).select("graph", F.round("measured", 9).alias("measured"))
+
+
 OTHERS: dict[str, tuple[Query, str | None]] = {
     "gen_star": (lambda s, d: P.canonical_edges(G.star(s, 1000, "max")), "SELECT i AS u, 999::BIGINT AS v FROM range(999) t(i)"),
     "gen_path": (lambda s, d: P.canonical_edges(G.path(s, 1000)), "SELECT i AS u, i + 1 AS v FROM range(999) t(i)"),
@@ -202,11 +269,18 @@ OTHERS: dict[str, tuple[Query, str | None]] = {
     "win_ranked_components": (lambda s, d: A.ranked_components(_labels(s, d, "page_links"), 10), f"SELECT comp, n, rank() OVER (ORDER BY n DESC)::INTEGER AS rank, (sum(n) OVER (ORDER BY n DESC, comp ROWS UNBOUNDED PRECEDING))::BIGINT AS running, lag(n) OVER (ORDER BY n DESC, comp) AS previous FROM (SELECT comp, count(*) AS n FROM ({R.labels_sql('page_links')}) GROUP BY comp ORDER BY n DESC, comp LIMIT 10)"),
     "accesses_base_random_4n": (lambda s, d: s.createDataFrame(M.access_rounds(_edges(s, d, "random_4n"), "base")), None),
     "accesses_relabel_random_4n": (lambda s, d: s.createDataFrame(M.access_rounds(_edges(s, d, "random_4n"), "relabel")), None),
-    "accesses_saved_random_4n": (lambda s, d: s.createDataFrame(M.accesses_saved(M.access_rounds(_edges(s, d, "random_4n"), "base"), M.access_rounds(_edges(s, d, "random_4n"), "relabel"))), None),
+    "accesses_saved_random_4n": (_saved, None),
     "theory_breakeven": (lambda s, d: _one(s, closed=round(T.coalescing_breakeven_closed(200e6), 6), printed=T.BREAKEVEN_AS_PRINTED), "SELECT round(pow(2.0, 8.0 / 41 * log2(200000000.0)), 6)::DOUBLE AS closed, 73.01::DOUBLE AS printed"),
     "theory_sort_cost": (lambda s, d: _one(s, cost=round(T.sort_access_cost(200e6, 32), 6)), "SELECT round(8 * (log2(200000000.0) - 5) / 5, 6)::DOUBLE AS cost"),
-    "theory_giant_series": (lambda s, d: _theory_series(s), "SELECT * FROM (VALUES (0.75::DOUBLE, 0.582812::DOUBLE, 0.582812::DOUBLE), (1, 0.796812, 0.796812), (2, 0.980173, 0.980173), (4, 0.999664, 0.999664)) t(c, expected, series)"),
-    "theory_lemma_bounds": (lambda s, d: _one(s, base=round(T.base_access_bound(50e6, 200e6)), update=round(T.relabel_cost_bound(50e6, 200e6, 1)), derived_m=round(T.lemma1_derived(50e6, 200e6, 1) / 1e6), printed_m=round(T.lemma1_as_printed(50e6, 200e6, 1) / 1e6)), None),
+    "theory_giant_series": (lambda s, d: _theory_series(s), SERIES_SQL),
+    "theory_lemma_bounds": (_lemma_bounds, LEMMA_SQL),
+    "theory_staged_bound": (_staged_bounds, STAGED_BOUND_SQL),
+    "group_internal_random_4n": (_group_internal, GROUP_INTERNAL_SQL),
+    "lemma_measured_random_4n": (_lemma_measured, None),
+    "accesses_staged_random_4n": (lambda s, d: s.createDataFrame(_staged_rounds(s, d)), None),
+    "roots_per_round_random_4n": (_first_roots, ROOTS_SQL),
+    "monotone_random_2n": (lambda s, d: s.createDataFrame(M.monotone_rounds(_edges(s, d, "random_2n"))).agg(F.sum("grew").alias("grew")), "SELECT 0::BIGINT AS grew"),
+    "giant_fraction_c": (_giant_by_density, GIANT_C_SQL),
     "theory_relabel_bound": (lambda s, d: s.createDataFrame([(i, x) for i, x in enumerate(T.relabel_saving_lower_bound(1024, 6))], "round long, saved double"), "SELECT i AS round, (1024 * (1 - pow(0.5, i)))::DOUBLE AS saved FROM range(6) t(i)"),
     "label_spread": (_label_spread, f"SELECT comp, count(*) AS n, sum(quality)::BIGINT AS quality, sum(toxic)::BIGINT AS toxic FROM ({R.labels_sql('shared_lines')}) c JOIN labels l ON l.doc_id = c.id GROUP BY comp"),
     "join_semi_seed_members": (lambda s, d: A.members_of(_labels(s, d, "shipment"), s.range(1, 11).select((F.col("id") * 2).alias("id"))), f"WITH c AS ({R.labels_sql('shipment')}) SELECT id, comp FROM c WHERE comp IN (SELECT comp FROM c WHERE id IN (2, 4, 6, 8, 10, 12, 14, 16, 18, 20))"),
@@ -226,7 +300,6 @@ OTHERS: dict[str, tuple[Query, str | None]] = {
     "stream_day_edges": (_day_edges, "SELECT DISTINCT 2 * user_id AS u, 2 * epoch(date_trunc('day', ts))::BIGINT + 1 AS v FROM events"),
     "exp_giant_threshold": (_threshold, None),
     "agg_size_quantiles": (_size_quantiles, f"SELECT quantile_cont(n, 0.5)::DOUBLE AS median, quantile_cont(n, 0.99)::DOUBLE AS p99, max(n) AS largest, count(*) AS components FROM (SELECT count(*) AS n FROM ({R.labels_sql('shipment')}) GROUP BY comp)"),
-    "sessions_components": (lambda s, d: C.components_relabeling(session_edges(load_table(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))), loop=TAIL).labels, None),
     "stream_incremental_labels": (_incremental, R.labels_sql("shipment")),
 }
 
@@ -234,19 +307,28 @@ OTHERS: dict[str, tuple[Query, str | None]] = {
 def queries() -> dict[str, Query]:
     out = {f"cc_{m}_shipment": _cc(m, "shipment") for m in METHODS}
     out |= {f"cc_{m}_{g}": _cc(m, g) for g in WIDE_GRAPHS for m in WIDE}
+    out |= {f"cc_{m}_{g}": _cc(m, g) for g in DEEP_GRAPHS for m in DEEP}
+    out |= {f"cc_labelprop_{g}": _cc("labelprop", g) for g in ("torus40", "shared_lines")}
     out |= {f"app_{g}": _cc("relabel_tail", g) for g in APPLICATIONS}
     out |= {f"gen_{g}": (lambda s, d, g=g: _edges(s, d, g)) for g in ("random_4n", "random_2n", "random_1n", "random_half", "rmat_10n", "rmat_4n", "torus40")}
-    return out | {k: q for k, (q, _) in OTHERS.items()}
+    return out | {k: q for k, (q, _) in (OTHERS | SURROUNDINGS).items()}
+
+
+def _deep_sql(name: str) -> str:
+    """Labels of a graph; one whose diameter is long has a single component from 0 on."""
+    sizes = {"path1000": 1000, "zigzag1000": 1000, "torus40": R.TORUS_SIDE**2, "torus40_shuffled": R.TORUS_SIDE**2}
+    return f"SELECT i AS id, 0::BIGINT AS comp FROM range({sizes[name]}) t(i)" if name in sizes else R.labels_sql(name)
 
 
 def oracle_sql() -> dict[str, str]:
     out = {f"cc_{m}_shipment": R.labels_sql("shipment") for m in METHODS}
     for g in WIDE_GRAPHS:
-        sql = f"SELECT i AS id, 0::BIGINT AS comp FROM range({R.TORUS_SIDE**2}) t(i)" if g == "torus40" else R.labels_sql(g)
-        out |= {f"cc_{m}_{g}": sql for m in WIDE}
+        out |= {f"cc_{m}_{g}": _deep_sql(g) for m in WIDE}
+    out |= {f"cc_{m}_{g}": _deep_sql(g) for g in DEEP_GRAPHS for m in DEEP}
+    out |= {f"cc_labelprop_{g}": _deep_sql(g) for g in ("torus40", "shared_lines")}
     out |= {f"app_{g}": R.labels_sql(g) for g in APPLICATIONS}
     out |= {f"gen_{g}": R.edges_sql(g) for g in ("random_4n", "random_2n", "random_1n", "random_half", "rmat_10n", "rmat_4n", "torus40")}
-    return out | {k: sql for k, (_, sql) in OTHERS.items() if sql}
+    return out | {k: sql for k, (_, sql) in (OTHERS | SURROUNDINGS).items() if sql}
 
 
 def flagship(spark: SparkSession, d: str) -> DataFrame:

@@ -32,6 +32,14 @@ def random_cn(spark: SparkSession, d: str, rows_per_vertex: float) -> DataFrame:
     return G.random_graph(li, G.lineitem_key(), vertex_count(spark, d, rows_per_vertex))
 
 
+def scaled_random(spark: SparkSession, d: str, name: str, copies: str) -> tuple[DataFrame, DataFrame]:
+    """A random graph of the same density with ``copies`` times the edges: each row gives one edge per copy number."""
+    k, per = int(copies), VERTEX_ROWS[name]
+    rows = load_table(spark, d, "lineitem").withColumn("copy", F.explode(F.sequence(F.lit(1), F.lit(k))))
+    n = vertex_count(spark, d, per) * k
+    return G.random_graph(rows, F.concat_ws("|", G.lineitem_key(), "copy"), n), spark.range(n)
+
+
 def vertex_count(spark: SparkSession, d: str, rows_per_vertex: float) -> int:
     return int(load_table(spark, d, "lineitem").count() // rows_per_vertex)
 
@@ -64,9 +72,21 @@ def _shared_lines(spark, d):
     return edges_from_shared_key(docs.select("doc_id", F.trim("line").alias("line")).where("length(line) >= 20").distinct(), "doc_id", "line")
 
 
-def _overlap(spark, d):
-    docs, items = load_table(spark, d, "documents").select("doc_id", "text"), load_table(spark, d, "benchmark")
-    return edges_from_pairs(docs.join(F.broadcast(items.withColumnRenamed("text", "passage")), F.col("text").contains(F.col("passage"))), "doc_id", "item_id")
+def _overlap(spark, d, most_short: int = 1000):
+    """Documents that contain a passage. A passage's longest inner word (which no cut can have changed) leads to candidates."""
+    docs, items = load_table(spark, d, "documents").select("doc_id", "text"), load_table(spark, d, "benchmark").withColumnRenamed("text", "passage")
+    words = F.split("passage", " ", -1)
+    inner = F.transform(F.slice(words, F.lit(2), F.greatest(F.size(words) - 2, F.lit(0))), lambda w: F.struct(F.length(w).alias("n"), w.alias("w")))
+    keyed = items.withColumn("anchor", F.get(F.sort_array(inner, asc=False), F.lit(0))["w"])
+    own = docs.select("doc_id", F.explode(F.array_distinct(F.split("text", " ", -1))).alias("anchor"))
+    pairs = own.join(keyed.where("anchor IS NOT NULL").select("anchor", "item_id"), "anchor").select("doc_id", "item_id").distinct()
+    found = pairs.join(docs, "doc_id").join(items, "item_id").where(F.col("text").contains(F.col("passage"))).select("doc_id", "item_id")
+    short = keyed.where("anchor IS NULL AND passage IS NOT NULL").select("item_id", "passage")
+    if (n := short.count()) > most_short:
+        raise ValueError(f"{n} passages of fewer than three words; at most {most_short} are compared with every document")
+    if n:
+        found = found.unionByName(docs.join(F.broadcast(short), F.col("text").contains(F.col("passage"))).select("doc_id", "item_id"))
+    return edges_from_pairs(found, "doc_id", "item_id")
 
 
 def _page_links(spark, d):
@@ -75,8 +95,21 @@ def _page_links(spark, d):
     return p.join(first, "href").select(F.col("page_id").alias("u"), F.col("low").alias("v"))
 
 
-def vector_near(spark: SparkSession, d: str, least: float = COSINE, blocks: int = 4) -> DataFrame:
-    """Pairs of vectors with cosine >= ``least``: every pair of blocks meets once, as one matrix product."""
+def _page_hosts(spark, d):
+    host = F.lower(F.regexp_extract("url", "://([^/?#]*)", 1))
+    return edges_from_shared_key(load_table(spark, d, "pages").select("page_id", F.nullif(host, F.lit("")).alias("host")), "page_id", "host")
+
+
+def _turns(spark, d, key: str):
+    return edges_from_shared_key(load_table(spark, d, "conversations").select((F.col("conv_id") * 1000 + F.col("turn")).alias("id"), key), "id", key)
+
+
+def vector_near(spark: SparkSession, d: str, least: float = COSINE, block_rows: int = 2048) -> DataFrame:
+    """Pairs of vectors with cosine >= ``least``: every pair of blocks meets once, as one matrix product.
+
+    There are as many blocks as ``block_rows`` asks for, so a task holds two blocks' vectors and one product of theirs.
+    """
+    blocks = max(2, -(-load_table(spark, d, "embeddings").count() // block_rows))
     e = load_table(spark, d, "embeddings").select("vec_id", "embedding").withColumn("b", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int"))
     others = F.transform(F.sequence(F.lit(0), F.lit(blocks - 1)), lambda j: F.struct(F.least("b", j).alias("i"), F.greatest("b", j).alias("j")))
     grid = e.withColumn("cell", F.explode(others)).select("vec_id", "embedding", "b", "cell.i", "cell.j")
@@ -100,6 +133,12 @@ def _user(spark, d, key):
     return edges_from_pairs(load_table(spark, d, "events"), F.col("user_id"), key)
 
 
+def _sessions(spark, d):
+    from graftwork.streaming.incremental import session_edges
+
+    return session_edges(load_table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp")))
+
+
 GRAPHS = {
     "shipment": _shipment,
     "random_4n": lambda s, d: random_cn(s, d, 4),
@@ -122,7 +161,13 @@ GRAPHS = {
     "user_minutes": lambda s, d: _user(s, d, F.floor(_epoch("ts") / 60)),
     "user_hours": lambda s, d: _user(s, d, F.floor(_epoch("ts") / 3600)),
     "user_k": lambda s, d: _user(s, d, F.get_json_object("props", "$.k").cast("long")),
-    "dialogue": lambda s, d: edges_from_shared_key(load_table(s, d, "conversations").select((F.col("conv_id") * 1000 + F.col("turn")).alias("id"), "conv_id"), "id", "conv_id"),
+    "dialogue": lambda s, d: _turns(s, d, "conv_id"),
+    "dialogue_texts": lambda s, d: _turns(s, d, "conv_id").unionByName(_turns(s, d, "text")),
+    "page_hosts": _page_hosts,
+    "user_sessions": _sessions,
+    "path1000": lambda s, d: G.path(s, 1000),
+    "zigzag1000": lambda s, d: G.zigzag(s, 1000),
+    "torus40_shuffled": lambda s, d: G.torus(s, TORUS_SIDE, "shuffled"),
 }
 
 
@@ -164,6 +209,12 @@ GRAPH_SQL = {
     "user_hours": "SELECT 2 * user_id AS u, 2 * (epoch_ms(ts) // 3600000) + 1 AS v FROM events",
     "user_k": "SELECT 2 * user_id AS u, 2 * (props->>'$.k')::BIGINT + 1 AS v FROM events",
     "dialogue": _star_sql("SELECT conv_id * 1000 + turn AS v, conv_id AS k FROM conversations"),
+    "dialogue_texts": _star_sql("SELECT conv_id * 1000 + turn AS v, conv_id::VARCHAR AS k FROM conversations UNION ALL SELECT conv_id * 1000 + turn, 't' || text FROM conversations"),
+    "page_hosts": _star_sql("SELECT page_id AS v, lower(regexp_extract(url, '://([^/?#]*)', 1)) AS k FROM pages WHERE regexp_extract(url, '://([^/?#]*)', 1) <> ''"),
+    "user_sessions": """SELECT 2 * user_id AS u, 2 * floor(epoch(min(ts)))::BIGINT + 1 AS v FROM (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s
+    FROM (SELECT user_id, ts, CASE WHEN ts > lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 30 MINUTE THEN 1 ELSE 0 END AS fresh FROM events)) GROUP BY user_id, s""",
+    "path1000": "SELECT i AS u, i + 1 AS v FROM range(999) t(i)",
+    "zigzag1000": "SELECT i // 2 + i % 2 * 500 AS u, (i + 1) // 2 + (i + 1) % 2 * 500 AS v FROM range(999) t(i)",
 }
 
 #: Graphs whose vertex set is 0..n-1: SQL for n.

@@ -116,3 +116,107 @@ def test_schema_errors(spark):
 def test_relabelled_graft_has_no_join(spark):
     plan = P.graft(P.canonical_edges(G.path(spark, 9)), "u", "v")._jdf.queryExecution().toString()
     assert "Join" not in plan
+
+
+@pytest.mark.parametrize("method", ["star", "star_relabel"])
+def test_star_hooking_on_deep_graphs(spark, method):
+    for edges in (G.path(spark, 1000), G.zigzag(spark, 200)):
+        r = METHODS[method](edges)
+        assert r.report.rounds <= 10 and {x["comp"] for x in r.labels.select("comp").distinct().collect()} == {0}
+
+
+def test_label_propagation_obeys_its_round_limit(spark):
+    with pytest.raises(RuntimeError, match="after 5 rounds"):
+        C.components_label_propagation(G.path(spark, 40), loop=LoopPolicy(max_rounds=5))
+
+
+def hub(spark, n=4000):
+    """One hub that holds two thirds of all edges, and pairs hanging from its leaves."""
+    a = spark.range(1, n).selectExpr("0L as u", "id as v")
+    return a.unionByName(spark.range(n // 2).selectExpr("id + 1 as u", f"id + {n} as v"))
+
+
+@pytest.mark.parametrize("method", [C.components_graft_shortcut, C.components_relabeling, C.components_star_hooking, S.components_staged, U.components_union_find])
+def test_hot_keys_are_joined_apart(spark, method):
+    r = method(hub(spark), loop=LoopPolicy(skew_rows=0, local_rows=0))
+    assert {x["comp"] for x in r.labels.select("comp").distinct().collect()} == {0} and r.labels.count() == 6000
+
+
+def test_hot_keys_go_by_broadcast_and_the_rest_by_shuffle(spark):
+    e, m = P.settled(P.canonical_edges(hub(spark)))
+    hot = P.hot_keys(e, "u", m, LoopPolicy(skew_rows=0))
+    assert hot == [0] and P.hot_keys(e, "v", m, LoopPolicy(skew_rows=0)) == [] and P.hot_keys(e, "u", m) == []
+    moves = spark.createDataFrame([(0, -1), (5, 0)], "root long, parent long").hint("merge")
+    out = P.relabel(e, moves, "none", rows=m, policy=LoopPolicy(skew_rows=0))
+    plan = out._jdf.queryExecution().toString()
+    assert "BroadcastHashJoin" in plan and "SortMergeJoin" in plan
+    assert sorted(map(tuple, out.collect())) == sorted(map(tuple, P.relabel(e, moves, "none").collect()))
+
+
+def test_union_find_tasks_stay_within_their_bound(spark, monkeypatch):
+    seen = spark.sparkContext.accumulator(0)
+    real = P.local_forest
+
+    def watched(edges):
+        if len(edges[0]) > 400 + 10_000 // 4:  # a full room and one Arrow batch
+            seen.add(1)
+        return real(edges)
+
+    monkeypatch.setattr(P, "local_forest", watched)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "200")
+    try:
+        e = G.random_range(spark, 3000, 9000)
+        r = U.components_union_find(e, partitions=4, max_rows_per_task=400)
+        assert r.report.notes["handed_over"] > 400
+        assert {x["id"]: x["comp"] for x in r.labels.collect()} == {x["id"]: x["comp"] for x in C.components_relabeling(e).labels.collect()}
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    assert seen.value == 0
+
+
+def test_forest_of_a_hub_and_a_path():
+    rng = random.Random(3)
+    for _ in range(50):
+        edges = [(rng.randrange(40), rng.randrange(40)) for _ in range(rng.randrange(60))] + [(0, k) for k in range(40, 60)] + [(k, k + 1) for k in range(60, 90)]
+        rng.shuffle(edges)
+        ids, roots, fu, fv = P.local_forest(edges)
+        near = {}
+        for a, b in edges:
+            near.setdefault(a, set()).add(b)
+            near.setdefault(b, set()).add(a)
+        want = {}
+        for s in sorted(near):
+            todo = [s] if s not in want else []
+            while todo:
+                x = todo.pop()
+                if x not in want:
+                    want[x] = s
+                    todo += near[x]
+        assert dict(zip(ids.tolist(), roots.tolist(), strict=True)) == want
+        assert len(fu) == len(ids) - len(set(want.values())) and all(want[a] == want[b] for a, b in zip(fu.tolist(), fv.tolist(), strict=True))
+
+
+def test_broadcast_lookup_is_checked(spark, monkeypatch):
+    e, labels = P.canonical_edges(G.path(spark, 50)), P.init_labels(spark.range(50))
+    plan = lambda: P.lookup(e, labels.hint("merge"), "broadcast")._jdf.queryExecution().toString()
+    assert "BroadcastHashJoin" in plan()
+    monkeypatch.setattr(P, "BROADCAST_ROWS", 10)
+    assert "BroadcastHashJoin" not in plan()
+
+
+def test_written_tables_go(spark):
+    import os
+
+    from graftwork.session import discard, scratch, stash
+
+    t = stash(spark.range(5), "gone")
+    assert t.count() == 5
+    discard(t, None, spark.range(3))
+    with scratch(spark) as paths:
+        C.components_relabeling(G.path(spark, 20)).labels.collect()
+    assert paths and not any(os.path.exists(p.removeprefix("file:")) for p in [t._graftwork_path, *paths])
+
+
+def test_auto_picks_the_smaller_estimate():
+    assert S.choose_plan(150_000, 600_000)["method"] == "relabeling"
+    assert S.choose_plan(10**9, 10**10)["method"] == "staged"

@@ -84,3 +84,29 @@ def test_stream_end_to_end(spark, tmp_path, tiny):
 def test_isolated_ids_stay(spark, tiny):
     edges, ids = R.graph(spark, tiny, "random_2n")
     assert C.components_relabeling(edges, ids).labels.count() == R.vertex_count(spark, tiny, 2)
+
+
+def test_maps_are_compacted_and_old_ones_go(spark, tmp_path):
+    e = spark.range(400).select((F.col("id") * 7 % 300).alias("u"), (F.col("id") * 13 % 300).alias("v"), (F.col("id") % 9).alias("b"))
+    state = I.IncrementalLabels(spark, str(tmp_path / "labels"), compact_every=2)
+    for b in range(9):
+        state.add_batch(e.where(F.col("b") == b), b)
+    state.add_batch(e.where("b = 8"), 8)  # a replay
+    want = {r["id"]: r["comp"] for r in C.components_relabeling(e).labels.collect()}
+    assert {r["id"]: r["comp"] for r in state.read().collect()} == want
+    assert len(state.versions("whole")) <= 2 and len(state.versions("map")) < 9
+
+
+def test_stateful_and_late_rows(spark, tmp_path, tiny):
+    events = spark.read.parquet(f"{tiny}/events.parquet")
+    src = str(tmp_path / "in")
+    events.repartition(2).write.parquet(src)
+    stream = I.read_events(spark, src, events.schema)
+    for name, df in (("totals", I.user_totals(stream)), ("static", I.with_customers(stream, spark.read.parquet(f"{tiny}/customer.parquet")))):
+        writer = df.writeStream.format("memory").queryName(name).option("checkpointLocation", str(tmp_path / name)).outputMode("update" if name == "totals" else "append")
+        q = writer.trigger(availableNow=True).start()
+        q.awaitTermination(120)
+        assert I.late_rows(q) == 0
+    got = {r["user_id"]: r["n"] for r in spark.table("totals").groupBy("user_id").agg(F.max("n").alias("n")).collect()}
+    assert got == {r["user_id"]: r["n"] for r in events.groupBy("user_id").agg(F.count(F.lit(1)).alias("n")).collect()}
+    assert spark.table("static").count() == events.join(spark.read.parquet(f"{tiny}/customer.parquet"), F.col("user_id") == F.col("c_custkey")).count()

@@ -66,3 +66,34 @@ def test_partitions_compare(spark):
     assert M.rand_index(a, b).first()[0] == 1.0
     assert M.monotone(c, a) == 0 and M.monotone(a, c) == 1
     assert A.label_diff(a, c).count() == 1 and A.is_connected(a, 1, 2)
+
+
+def test_staged_groups_follow_the_giant_component(spark):
+    e = P.canonical_edges(G.random_range(spark, 4000, 16000))
+    rows = M.staged_access_rounds(e, 4000)
+    groups = M.group_internal_report(rows, 4000)
+    assert [g["grp"] for g in groups] == [0, 1, 2, 3] and all(abs(g["fraction"] - g["expected"]) < 0.03 for g in groups)
+    lemma = M.lemma_report(M.access_rounds(e, "base"), rows, 4000, e.count())
+    assert lemma["staged"] < lemma["staged_bound"] and lemma["base"] < lemma["base_bound"] and lemma["saved"] > lemma["update"]
+
+
+def test_labels_never_grow(spark):
+    rows = M.monotone_rounds(G.random_range(spark, 300, 400))
+    assert rows and all(r["grew"] == 0 and r["fell"] > 0 for r in rows)
+
+
+def test_traffic_counts_shuffled_rows(spark):
+    with M.Traffic(spark) as t:
+        spark.range(1000).repartition(7, "id").write.format("noop").mode("overwrite").save()
+    assert t.counts["shuffle_rows"] == 1000 and t.counts["shuffle_bytes"] > 0 and t.counts["stages"] >= 2
+    assert M.exchanges(spark.range(9).groupBy("id").count()) == 1
+
+
+def test_speedup_ranks(spark):
+    runs = spark.createDataFrame([("g", "base", 4.0), ("g", "x", 2.0)], "graph string, method string, seconds double")
+    assert {r["method"]: (r["speedup"], r["rank"]) for r in M.speedup(runs, "base").collect()} == {"base": (1.0, 2), "x": (2.0, 1)}
+
+
+def test_costs_and_choice_of_q():
+    assert T.pram_cost("staged", 1e6, 1e6, 8) == pytest.approx(T.pram_cost("base", 1e6, 1e6, 8))
+    assert T.choose_q(10**6, 4 * 10**6, barrier=1e12) == 4.0
