@@ -91,13 +91,14 @@ def in_md5_order(edges: DataFrame) -> DataFrame:
 def access_rounds(edges: DataFrame, method: str = "base", model: AccessModel = AccessModel(), internal_cost: int = 1, loop: LoopPolicy = LoopPolicy()) -> list[dict]:
     """Counted accesses of each round of the base or the relabelling method on edges with positions (no edge is dropped).
 
-    base reads the labels of the original endpoints in every round, two for each edge; relabel reads labels only to overwrite
-    the endpoints. ``accesses`` counts reads, ``model_accesses`` those of an edge inside one label as ``internal_cost``.
+    base reads the labels of the original endpoints in every round, which are two cells for each edge; relabel reads labels only
+    to overwrite the endpoints. ``accesses`` counts reads, ``model_accesses`` cells: an edge whose ends are one label by
+    now costs relabel ``internal_cost``.
     """
     now = in_md5_order(edges)
     now = cut(now.select("u", "v", "pos", F.col("u").alias("u0"), F.col("v").alias("v0")))
     keys = ["u0", "v0"] if method == "base" else ["u", "v"]
-    return [r | {"method": method} for r in _counted_rounds(now, keys, model, internal_cost, loop)[0]]
+    return [r | {"method": method} for r in _counted_rounds(now, keys, model, 2 if method == "base" else internal_cost, loop)[0]]
 
 
 def _counted_rounds(now: DataFrame, keys: list[str], model: AccessModel, internal_cost: int, loop: LoopPolicy) -> tuple[list[dict], list[DataFrame]]:

@@ -227,7 +227,7 @@ def _lemma_measured(spark, d):
 
 def _saved(spark, d):
     e, _ = P.settled(_edges(spark, d, "random_4n"))
-    return spark.createDataFrame(M.accesses_saved(M.access_rounds(e, "base", internal_cost=2), M.access_rounds(e, "relabel")))
+    return spark.createDataFrame(M.accesses_saved(M.access_rounds(e, "base"), M.access_rounds(e, "relabel")))
 
 
 def _first_roots(spark, d):

@@ -1,4 +1,5 @@
 import pytest
+from pyspark.sql import functions as F
 
 from graftwork.functions import theory as T
 from graftwork.operators import analytics as A, components as C, metrics as M
@@ -86,7 +87,7 @@ def test_traffic_counts_shuffled_rows(spark):
     with M.Traffic(spark) as t:
         spark.range(1000).repartition(7, "id").write.format("noop").mode("overwrite").save()
     assert t.counts["shuffle_rows"] == 1000 and t.counts["shuffle_bytes"] > 0 and t.counts["stages"] >= 2
-    assert M.exchanges(spark.range(9).groupBy("id").count()) == 1
+    assert M.exchanges(spark.range(9).groupBy((F.col("id") % 3).alias("k")).count()) == 1
 
 
 def test_speedup_ranks(spark):
