@@ -8,8 +8,8 @@ each gives one row per window that it holds, and equal rows of all its texts mee
 Bytes under any window that starts at two places or more are removed; windows are judged on the input.
 
 Defined cases: a null text is empty; windows never cross texts; repeated rows are copies of each other; a window may overlap its
-own other place; the kept bytes may end inside a character, so the text form replaces broken characters; other columns are not
-looked at.
+own other place; the kept bytes may end inside a character, so the text form replaces broken characters; kept columns may have any
+names. Windows of one text are equal where 64 bits of hash beside their suffix order agree, fragments where 128 bits do.
 """
 
 from __future__ import annotations
@@ -22,9 +22,10 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, functions as F
 
 from graftwork.llm.common import Roller, blocks, byte_codes, covered, mix, ragged, text_bytes, tidied
-from graftwork.llm.repeats import KEYS, anchor_lists, copies, flat_lists, member_runs, release, window_anchors, with_lists
+from graftwork.llm.repeats import KEYS, anchor_lists, beside_lists, copies, flat_lists, keyed, member_runs, window_anchors, with_lists
 from graftwork.llm.suffixarrays import suffix_arrays
-from graftwork.session import stash
+from graftwork.plans.primitives import HOT, join_map
+from graftwork.session import cut_counted, discard, stash
 
 WINDOW = 200
 RUN = 1024  # windows in one fragment at most, so that no fragment is long
@@ -87,13 +88,14 @@ def fragment_rows(w: ByteWindows, known: np.ndarray) -> tuple[np.ndarray, np.nda
 def fragments(docs: DataFrame, window: int) -> DataFrame | None:
     """(h, f1, f2, body, k1, k2, place, n): every fragment of every distinct text; n copies of the text stood together."""
 
-    def emit(column):
+    def emit(column, known):
         w = ByteWindows(window)
         w.load(column)
         return w.doc_of(w.anchors), w.grams[w.anchors]
 
-    lists = anchor_lists(docs, emit, "bytes", window)
-    if not lists.limit(1).count():
+    texts = keyed(docs, window)
+    lists = anchor_lists(texts, emit, "bytes")
+    if lists is None:
         return None
 
     def cut(batches):
@@ -111,9 +113,8 @@ def fragments(docs: DataFrame, window: int) -> DataFrame | None:
             cols = {"h": w.least[begin].view(np.int64), "f1": f1.view(np.int64), "f2": f2.view(np.int64), "body": body.cast(pa.binary()), "k1": k1[start][doc], "k2": k2[start][doc], "place": (begin - w.offsets[doc]).astype(np.int32), "n": number[doc].astype(np.int32)}
             yield pa.RecordBatch.from_pydict({c: v if isinstance(v, pa.Array) else pa.array(v) for c, v in cols.items()})
 
-    keyed = with_lists(docs.where(F.octet_length("text") >= window).select("text"), lists, "inner").select("text", *KEYS, "hashes")
-    out = stash(keyed.mapInArrow(tidied(cut), "h long, f1 long, f2 long, body binary, k1 long, k2 long, place int, n int"), "byte-fragments")
-    release(docs.sparkSession)
+    out = stash(with_lists(texts, lists).mapInArrow(tidied(cut), "h long, f1 long, f2 long, body binary, k1 long, k2 long, place int, n int"), "byte-fragments")
+    discard(lists)
     return out
 
 
@@ -226,14 +227,15 @@ def repeated_spans(docs: DataFrame, window: int = WINDOW, dealt: int = DEALT) ->
     if rows is None:
         return spark.createDataFrame([], "k1 long, k2 long, spans array<struct<a:int,z:int>>")
     names = ["h", "f1", "f2"]
-    distinct = stash(rows.groupBy(*names).agg(F.sum("n").alias("n"), F.first("body").alias("body")), "byte-distinct")
+    distinct, seen = cut_counted(rows.groupBy(*names).agg(F.sum("n").alias("n"), F.first("body").alias("body")), total=F.count(F.lit(1)))
     many = stash(distinct.groupBy("h").agg(F.count(F.lit(1)).alias("c")).where(F.col("c") > dealt), "byte-dealt")
-    spread = distinct.join(many, "h", "left").withColumn("texts", F.coalesce(F.ceil(F.col("c") / dealt), F.lit(1)).cast("int"))
+    hot = [r["h"] for r in many.where(F.col("c") * (2 * HOT) > seen["total"]).orderBy(F.desc("c"), "h").limit(HOT).collect()]
+    spread = join_map(distinct, "h", many.withColumnRenamed("h", "_h"), "_h", hot).withColumn("texts", F.coalesce(F.ceil(F.col("c") / dealt), F.lit(1)).cast("int"))
     spread = spread.withColumn("block", F.pmod(F.col("f1"), F.col("texts").cast("long")).cast("int")).select(*names, "n", "body", "texts", "block")
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     laid = spread.repartition(parts, "h", "block").sortWithinPartitions("h", "block")
     judged = stash(judged_fragments(laid, window), "byte-judged")
-    release(spark)
+    discard(distinct, many)
     own = judged.where("w IS NULL").select(*names, "a", "z")
     across = judged.where("w IS NOT NULL")
     twice = stash(across.groupBy("h", "w").agg(F.sum("weight").alias("t"), F.count(F.lit(1)).alias("c")).where("t > 1 AND c > 1").select("h", "w"), "byte-across")
@@ -242,7 +244,7 @@ def repeated_spans(docs: DataFrame, window: int = WINDOW, dealt: int = DEALT) ->
     placed = rows.select(*names, *KEYS, "place").join(found.hint("merge"), names)
     span = F.explode(F.transform("runs", lambda r: F.struct((F.col("place") + r["a"]).alias("a"), (F.col("place") + r["z"] + window - 1).alias("z"))))
     out = stash(placed.select(*KEYS, span.alias("s")).groupBy(*KEYS).agg(F.collect_set("s").alias("spans")), "byte-spans")
-    release(spark)
+    discard(rows, judged, twice, found)
     return out
 
 
@@ -254,9 +256,11 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, keep: list[str] | None
     keep = ["doc_id"] if keep is None else keep
     found = repeated_spans(docs.select("text"), window, dealt)
     flat = found.select(*KEYS, F.transform("spans", lambda s: s["a"]).alias("_a"), F.transform("spans", lambda s: s["z"]).alias("_z"))
-    source = with_lists(docs.select(*keep, "text"), flat, "left").select(*keep, F.col("text").alias("_text"), "_a", "_z")
-    names = [*keep, "n_bytes", "n_removed", "n_spans", "kept_sha256", *(["kept"] if with_text else [])]
-    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in source.schema.fields[: len(keep)]), DIGEST, *(["kept string"] if with_text else [])])
+    own = [f"_c{i}" for i in range(len(keep))]
+    source = beside_lists(docs.select(*[F.col(f"`{c}`").alias(a) for c, a in zip(keep, own, strict=True)], F.col("text").alias("_text")), "_text", flat, window)
+    results = ["n_bytes", "n_removed", "n_spans", "kept_sha256", *(["kept"] if with_text else [])]
+    names = [*own, *results]
+    schema = ", ".join([*(f"{f.name} {f.dataType.simpleString()}" for f in source.schema.fields[: len(keep)]), DIGEST, *(["kept string"] if with_text else [])])
 
     def run(batches):
         for b in blocks(batches, "_text", 2 << 20):
@@ -279,7 +283,7 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, keep: list[str] | None
                 cols.append(pa.array([t.decode("utf-8", "replace") for t in texts], pa.string()))
             yield pa.RecordBatch.from_arrays(cols, names=names)
 
-    return source.mapInArrow(tidied(run), schema)
+    return source.mapInArrow(tidied(run), schema).toDF(*keep, *results)
 
 
 def brute_force(rows: list[tuple[int, str | None]], window: int = WINDOW) -> list[tuple]:

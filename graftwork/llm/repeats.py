@@ -7,15 +7,14 @@ once cannot repeat. Texts are told apart by two hashes of the whole text, so cop
 
 from __future__ import annotations
 
-import gc
-
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute  # noqa: F401
-from pyspark.sql import Column, DataFrame, SparkSession, functions as F
+from pyspark.sql import Column, DataFrame, functions as F
 
-from graftwork.llm.common import blocks, tidied, trim
-from graftwork.session import stash
+from graftwork.llm.common import blocks, tidied
+from graftwork.plans.primitives import HOT
+from graftwork.session import cut_counted, discard, stash
 
 KEYS = ["k1", "k2"]
 
@@ -58,38 +57,64 @@ def member_runs(least: np.ndarray, known: np.ndarray) -> np.ndarray:
     return (known[slot] == head)[np.cumsum(change) - 1]
 
 
-def release(spark: SparkSession) -> None:
-    """Let Spark drop the shuffle files of steps that are done; what is needed later has been written."""
-    gc.collect()
-    trim()
-    spark.sparkContext._jvm.System.gc()
-
+def meet(rows: DataFrame, table: DataFrame, keys: list[str], total: int, n: str = "n") -> DataFrame:
+    """Inner join with a table of one row per key that counts the key's rows in ``n``; of all rows there are ``total``.
 
-def anchor_lists(docs: DataFrame, emit, name: str, least_bytes: int) -> DataFrame:
-    """(k1, k2, hashes): for each text, those of its anchors that stand at two places or more of the corpus.
-
-    ``emit`` maps (bytes, offsets) to (text number, anchor hash) arrays.
+    Rows of the few keys that hold a large share meet them by broadcast (at most ``HOT`` rows of the table), all others by a merge.
+    """
+    top = table.where(F.col(n) * (2 * HOT) > total).orderBy(F.desc(n), *keys).limit(HOT).select(keys[0])
+    hot = sorted({r[0] for r in top.collect()})
+    if not hot:
+        return rows.join(table.hint("merge"), keys)
+    is_hot = F.col(keys[0]).isin(hot)
+    few = F.broadcast(table.where(is_hot & (F.col(n) * (2 * HOT) > total)))
+    other = table.where(~(is_hot & (F.col(n) * (2 * HOT) > total)))
+    cool = rows.where(~is_hot) if len(keys) == 1 else rows  # a further key may tell a hot one's rows apart
+    return cool.join(other.hint("merge"), keys).unionByName(rows.where(is_hot).join(few, keys))
+
+
+def anchor_lists(source: DataFrame, emit, name: str) -> DataFrame | None:
+    """(k1, k2, hashes): for each text, those of its anchors that stand at two places or more of the corpus; None without any.
+
+    ``source`` has KEYS, text and, from the second level on, the hashes of the level before, which ``emit`` gets flat:
+    it maps (texts, known hashes) to (text number, anchor hash) arrays. Copies of a text that stand together are read once.
     """
-    source = docs.where(F.octet_length("text") >= least_bytes).select(*text_keys(F.col("text")), "text")
+    known = "hashes" in source.columns
 
     def run(batches):
         for b in blocks(batches, "text", 2 << 20):
-            doc, h = emit(b.column("text"))
             k1, k2 = (b.column(c).to_numpy() for c in KEYS)
-            yield pa.RecordBatch.from_pydict({"k1": pa.array(k1[doc]), "k2": pa.array(k2[doc]), "h": pa.array(h.view(np.int64))})
+            start, number = copies(k1, k2)
+            if len(start) < b.num_rows:
+                b = b.take(pa.array(start))
+            doc, h = emit(b.column("text"), flat_lists(b.column("hashes"))[0].view(np.uint64) if known else None)
+            yield pa.RecordBatch.from_pydict({"k1": pa.array(k1[start][doc]), "k2": pa.array(k2[start][doc]), "h": pa.array(h.view(np.int64)), "c": pa.array(number[doc].astype(np.int32))})
+
+    rows, seen = cut_counted(source.mapInArrow(tidied(run), "k1 long, k2 long, h long, c int"), total=F.count(F.lit(1)))
+    often = stash(rows.groupBy("h").agg(F.sum("c").alias("times"), F.count(F.lit(1)).alias("n")).where("times > 1").select("h", "n"), f"{name}-often")
+    lists, left = cut_counted(meet(rows, often, ["h"], seen["total"]).groupBy(*KEYS).agg(F.collect_set("h").alias("hashes")), n=F.count(F.lit(1)))
+    discard(rows, often)
+    return lists if left["n"] else None
+
+
+def keyed(docs: DataFrame, least_bytes: int) -> DataFrame:
+    """KEYS and text of the texts that are long enough for a repeated window."""
+    return docs.where(F.octet_length("text") >= least_bytes).select(*text_keys(F.col("text")), "text")
+
 
-    rows = stash(source.mapInArrow(tidied(run), "k1 long, k2 long, h long"), f"{name}-anchors")
-    often = stash(rows.groupBy("h").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("h"), f"{name}-often")
-    release(docs.sparkSession)
-    lists = stash(rows.join(often.hint("merge"), "h").groupBy(*KEYS).agg(F.collect_set("h").alias("hashes")), f"{name}-lists")
-    release(docs.sparkSession)
-    return lists
+def with_lists(texts: DataFrame, lists: DataFrame) -> DataFrame:
+    """Texts that have a list, beside it; a text's copies come one after another, unless a large group is split."""
+    return texts.join(lists.hint("merge"), KEYS).select("text", *KEYS, "hashes")
 
 
-def with_lists(docs: DataFrame, lists: DataFrame, how: str) -> DataFrame:
-    """Rows of ``docs`` (with text) beside their text's list; a text's copies come one after another, unless a large group is split."""
-    keyed = docs.select("*", *text_keys(F.col("text")))
-    return keyed.join(lists.hint("merge"), KEYS, how)
+def beside_lists(docs: DataFrame, text: str, lists: DataFrame, least_bytes: int) -> DataFrame:
+    """All rows, with their text's list where it has one. Texts that are too short, empty or null have none and are not moved."""
+    long = F.coalesce(F.octet_length(text) >= least_bytes, F.lit(False))
+    own = [c for c in lists.columns if c not in KEYS]
+    moved = docs.where(long).withColumns(dict(zip(KEYS, text_keys(F.col(text)), strict=True))).join(lists.hint("merge"), KEYS, "left")
+    kinds = {f.name: f.dataType for f in lists.schema.fields}
+    still = docs.where(~long).select("*", *[F.lit(None).cast(kinds[c]).alias(c) for c in own])
+    return moved.select(*docs.columns, *own).unionByName(still)
 
 
 def copies(k1: np.ndarray, k2: np.ndarray) -> tuple[np.ndarray, np.ndarray]:

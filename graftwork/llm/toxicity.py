@@ -19,9 +19,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-from graftwork.llm.common import Roller, blocks, byte_codes, text_bytes, tidied, word_hashes, word_spans, word_table
-from graftwork.llm.repeats import release
-from graftwork.session import stash
+from graftwork.llm.common import Roller, blocks, byte_codes, text_bytes, tidied, trim, word_hashes, word_spans, word_table
+from graftwork.session import discard, stash
 
 
 @dataclass(frozen=True)
@@ -278,7 +277,8 @@ def train(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> tuple
     cuts = {"": 0.5 if np.isfinite(centre) else 1.1}
     for lang in sorted({r["lang"] for r in single}):
         cuts[lang] = float(sigmoid(cut([r for r in single if r["lang"] == lang]) - centre))
-    release(docs.sparkSession)
+    discard(counts)
+    trim()
     return model, cuts
 
 
