@@ -1,11 +1,19 @@
 """Benchmark decontamination by suffix arrays over the training words.
 
-Each task builds suffix arrays over shards of its documents and searches every suffix of the test items in them by bisection.
-Only training suffixes whose leading words start some test suffix enter an array, since no other can match one.
-The test side goes to the executors in blocks of at most ``block_bytes``.
+Each task builds suffix arrays over shards of its documents and searches every suffix of the test items in them by bisection:
+the places that share a suffix's first ``window`` words (all words of a shorter item) are an interval of the array. Each such
+place is then followed word by word along the item to the end of the verbatim match. Only training suffixes whose leading
+words start some test suffix enter an array, since no other can match one.
+
+The test side goes to the executors in blocks of at most ``block_bytes`` or one longer item. One block is alive at a time: where
+there are several, the documents carry what has been found to the next, through a written table.
+
+Results: covered words and items by windows; ``matches``, each a longest verbatim match (item, the word where it starts in the
+item and in the document, words) that cannot be longer at either end; and ``longest``, the words of the longest of them.
 
 Defined cases: a null or empty text has no words and stays clean; an item without words is ignored; an item with fewer than
-``window`` words is one window; repeated rows are judged one by one; other columns are not looked at.
+``window`` words is one window; an item without an id hits words like others, but is not listed among items; repeated rows are
+judged one by one; kept columns may have any names; a worker holds about ``shard_bytes`` of text, or one longer text, at a time.
 """
 
 from __future__ import annotations
@@ -17,51 +25,57 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
 from graftwork.llm.common import Roller, blocks, byte_codes, covered, ragged, text_bytes, tidied, word_hashes, word_spans, word_table
+from graftwork.session import discard, stash
 
-MATCHES = "n_words long, n_hit long, items array<string>, longest long, spans array<struct<start:long,stop:long>>"
+FOUND = "n_words long, spans array<struct<start:long,stop:long>>, items array<string>, matches array<struct<item:string,at:long,start:long,length:long>>"
+SPAN = pa.struct([("start", pa.int64()), ("stop", pa.int64())])
+MATCH = pa.struct([("item", pa.string()), ("at", pa.int64()), ("start", pa.int64()), ("length", pa.int64())])
+KINDS = {"n_words": pa.int64(), "spans": pa.list_(SPAN), "items": pa.list_(pa.string()), "matches": pa.list_(MATCH)}
 
 
-def item_blocks(benchmark: DataFrame, block_bytes: int) -> list[list[tuple[str, str]]]:
-    """Items in lists of bounded size, read row by row (the driver holds the test set, never the corpus)."""
-    out, size = [[]], 0
+def item_blocks(benchmark: DataFrame, block_bytes: int):
+    """(items, is the last) in lists of bounded size, read row by row as they are used; the driver holds two at most."""
+    now, size, ready = [], 0, None
     for r in benchmark.select(F.col("item_id").cast("string").alias("i"), "text").where("text IS NOT NULL").toLocalIterator():
-        if size + len(r["text"]) > block_bytes and out[-1]:
-            out.append([])
-            size = 0
-        out[-1].append((r["i"], r["text"]))
-        size += len(r["text"])
-    return [b for b in out if b]
+        n = len(r["text"].encode())
+        if now and size + n > block_bytes:
+            if ready is not None:
+                yield ready, False
+            ready, now, size = now, [], 0
+        now.append((r["i"], r["text"]))
+        size += n
+    if ready is not None:
+        yield ready, not now
+    if now:
+        yield now, True
 
 
 class TestSuffixes:
-    """The windows of some items as sorted keys: a word is a rank in the items' vocabulary, 0 is any other word."""
+    """The suffixes of some items, sorted by their first words: a word is a rank in the items' vocabulary, 0 is any other word."""
 
     __test__ = False
 
-    def __init__(self, items: list[tuple[str, str]], window: int):
+    def __init__(self, items: list[tuple[str | None, str]], window: int):
         inside, fold = word_table("plain")
         raw, offsets = text_bytes(pa.array([t for _, t in items], pa.string()))
-        starts, ends, at = word_spans(raw, offsets, inside)
+        starts, ends, self.at = word_spans(raw, offsets, inside)
         hashes = word_hashes(Roller(), byte_codes(), raw, fold, starts, ends)
         self.vocabulary, ranks = np.unique(hashes, return_inverse=True)
-        ranks = ranks.astype(np.int64) + 1
-        found: dict[int, dict[bytes, set[str]]] = {}
-        for k, (name, _) in enumerate(items):
-            words = ranks[at[k] : at[k + 1]]
-            depth = min(window, len(words))
-            for i in range(len(words) - depth + 1) if depth else ():
-                found.setdefault(depth, {}).setdefault(self.key(words[None, i : i + depth])[0].tobytes(), set()).add(name)
+        self.names = [name for name, _ in items]
+        self.ranks = ranks.astype(np.int64) + 1
+        size = np.diff(self.at)
+        item = np.repeat(np.arange(len(items)), size)
+        room = np.repeat(self.at[1:], size) - np.arange(len(ranks))  # words from here to the item's end
         self.levels = []
-        for depth, keys in found.items():
-            order = sorted(keys)
+        for depth in np.unique(np.minimum(size[size > 0], window)).tolist():
+            places = np.flatnonzero((np.minimum(size[item], window) == depth) & (room >= depth))
+            words = self.ranks[places[:, None] + np.arange(depth)]
+            keys, slot = np.unique(words, axis=0, return_inverse=True)
+            order = np.argsort(slot.ravel(), kind="stable")
+            bounds = np.searchsorted(slot.ravel()[order], np.arange(len(keys) + 1))
             width = min(depth, 3)
-            heads = np.unique(np.array([self.head(np.frombuffer(k, ">u4").astype(np.int64)[None, :width])[0] for k in order], dtype=np.uint64))
-            self.levels.append((depth, width, np.array(order, dtype=f"V{4 * depth}"), [sorted(keys[k]) for k in order], heads))
-
-    @staticmethod
-    def key(words: np.ndarray) -> np.ndarray:
-        """Rows of ranks as byte strings whose order is that of the words."""
-        return np.ascontiguousarray(words.astype(">u4")).view(f"V{4 * words.shape[1]}").ravel()
+            heads = np.unique(self.head(keys[:, :width]))
+            self.levels.append((depth, width, keys, places[order], item[places[order]], bounds, heads))
 
     @staticmethod
     def head(words: np.ndarray) -> np.ndarray:
@@ -97,79 +111,144 @@ def bisect_rows(rows: np.ndarray, wanted: np.ndarray) -> tuple[np.ndarray, np.nd
     return side(False), side(True)
 
 
-def match_shard(raw: np.ndarray, offsets: np.ndarray, tests: list[TestSuffixes], roller: Roller) -> dict[str, list]:
+def common_words(a: np.ndarray, x: np.ndarray, x_stop: np.ndarray, b: np.ndarray, y: np.ndarray, y_stop: np.ndarray, known: int) -> np.ndarray:
+    """How many words a[x:x_stop] and b[y:y_stop] share from their starts on, of which ``known`` are known to be shared.
+
+    All pairs grow together, word by word; those that end drop out.
+    """
+    n = np.full(len(x), known, np.int64)
+    live = np.arange(len(x))
+    while len(live):
+        more = (x[live] + n[live] < x_stop[live]) & (y[live] + n[live] < y_stop[live])
+        live = live[more]
+        live = live[a[x[live] + n[live]] == b[y[live] + n[live]]]
+        n[live] += 1
+    return n
+
+
+def match_shard(raw: np.ndarray, offsets: np.ndarray, t: TestSuffixes, roller: Roller) -> tuple[np.ndarray, list[dict]]:
+    """(words of each document, hits): a hit has a document, its window [start, stop), and its items' matches through there."""
     inside, fold = word_table("plain")
     starts, ends, at = word_spans(raw, offsets, inside)
     hashes = word_hashes(roller, byte_codes(), raw, fold, starts, ends)
-    n_docs, n_words = len(offsets) - 1, np.diff(at)
+    n_words = np.diff(at)
     stop = np.repeat(at[1:], n_words)
-    hit_start, hit_stop = [np.empty(0, np.int64)], [np.empty(0, np.int64)]
-    items: list[set[str]] = [set() for _ in range(n_docs)]
-    for t in tests:
-        if not len(hashes) or not len(t.vocabulary):
-            continue
+    empty = np.empty(0, np.int64)
+    hits = [(empty, empty)]  # covered words
+    found = [(empty, empty, empty, empty)]  # item, place in the items, place in the shard, words
+    if len(hashes) and len(t.vocabulary):
         slot = np.minimum(np.searchsorted(t.vocabulary, hashes), len(t.vocabulary) - 1)
         ranks = np.where(t.vocabulary[slot] == hashes, slot + 1, 0).astype(np.int64)
-        known = np.append(ranks, np.zeros(3, np.int64))
-        for depth, width, keys, names, heads in t.levels:
-            live = known[: len(ranks)] > 0
+        padded = np.append(ranks, np.zeros(3, np.int64))
+        for depth, width, keys, places, item, bounds, heads in t.levels:
+            live = padded[: len(ranks)] > 0
             for j in range(1, width):
-                live &= known[j : len(ranks) + j] > 0
+                live &= padded[j : len(ranks) + j] > 0
             live = np.flatnonzero(live)
             live = live[live + depth <= stop[live]]
             if not len(live):
                 continue
-            head = t.head(known[live[:, None] + np.arange(width)])
+            head = t.head(padded[live[:, None] + np.arange(width)])
             k = np.minimum(np.searchsorted(heads, head), len(heads) - 1)
             live = live[heads[k] == head]
             if not len(live):
                 continue
             order, rows = suffix_array(ranks, live, stop[live], depth)
-            wanted = keys.view(">u4").reshape(len(keys), depth).astype(np.int64)
-            lo, hi = bisect_rows(rows, wanted)
-            for k in np.flatnonzero(hi > lo).tolist():
-                places = order[lo[k] : hi[k]]
-                hit_start.append(places)
-                hit_stop.append(places + depth)
-                for d in np.unique(np.searchsorted(at, places, side="right") - 1).tolist():
-                    items[d].update(names[k])
-    hit = covered(np.concatenate(hit_start), np.concatenate(hit_stop), len(hashes))
+            lo, hi = bisect_rows(rows, keys)
+            hit = np.flatnonzero(hi > lo)
+            if not len(hit):
+                continue
+            train = order[ragged(lo[hit], hi[hit] - lo[hit])]
+            hits.append((train, train + depth))
+            owners = np.repeat(bounds[hit + 1] - bounds[hit], hi[hit] - lo[hit])  # suffixes of items with that key
+            x = np.repeat(train, owners)
+            which = ragged(np.repeat(bounds[hit], hi[hit] - lo[hit]), owners)
+            y, owner = places[which], item[which]
+            inner = (x > at[np.searchsorted(at, x, side="right") - 1]) & (y > t.at[owner])
+            inner[inner] = ranks[x[inner] - 1] == t.ranks[y[inner] - 1]  # the match begins before, at another suffix
+            x, y, owner = x[~inner], y[~inner], owner[~inner]
+            found.append((owner, y, x, common_words(ranks, x, stop[x], t.ranks, y, t.at[owner + 1], depth)))
+    a, z = (np.concatenate(v) for v in zip(*hits, strict=True))
+    owner, y, x, n = (np.concatenate(v) for v in zip(*found, strict=True))
+    doc = np.searchsorted(at, x, side="right") - 1
+    matches: list[list[dict]] = [[] for _ in n_words]
+    for d, i, p, q, k in zip(doc.tolist(), owner.tolist(), (y - t.at[owner]).tolist(), (x - at[doc]).tolist(), n.tolist(), strict=True):
+        matches[d].append({"item": t.names[i], "at": p, "start": q, "length": k})
+    return n_words, [{"spans": s, "matches": m} for s, m in zip(_runs(a, z, at, len(hashes)), matches, strict=True)]
+
+
+def _runs(a: np.ndarray, z: np.ndarray, at: np.ndarray, n: int) -> list[list[tuple[int, int]]]:
+    """Each document's covered words as runs, counted from its start."""
+    hit = covered(a, z, n)
     edge = np.diff(np.concatenate([[0], hit.astype(np.int8), [0]]))
     a, z = np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
-    cut = at[1:-1][(at[1:-1] > 0) & (at[1:-1] < len(hit))] if n_docs > 1 else np.empty(0, np.int64)
-    cut = np.unique(cut[hit[cut] & hit[cut - 1]]) if len(cut) else cut
+    cut = np.unique(at[1:-1][(at[1:-1] > 0) & (at[1:-1] < n)])
+    cut = cut[hit[cut] & hit[cut - 1]] if len(cut) else cut
     a, z = np.sort(np.concatenate([a, cut])), np.sort(np.concatenate([z, cut]))
     doc = np.searchsorted(at, a, side="right") - 1
-    spans: list[list[dict]] = [[] for _ in range(n_docs)]
+    out: list[list[tuple[int, int]]] = [[] for _ in range(len(at) - 1)]
     for d, x, y in zip(doc.tolist(), a.tolist(), z.tolist(), strict=True):
-        spans[d].append({"start": x - int(at[d]), "stop": y - int(at[d])})
-    total = np.concatenate([[0], np.cumsum(hit)])
-    return {
-        "n_words": n_words.tolist(),
-        "n_hit": (total[at[1:]] - total[at[:-1]]).tolist(),
-        "items": [sorted(s) for s in items],
-        "longest": [max((s["stop"] - s["start"] for s in d), default=0) for d in spans],
-        "spans": spans,
-    }
+        out[d].append((x - int(at[d]), y - int(at[d])))
+    return out
+
+
+def joined_spans(spans: list[tuple[int, int]]) -> list[dict]:
+    """Runs that overlap or touch become one."""
+    out: list[list[int]] = []
+    for a, z in sorted(spans):
+        if out and a <= out[-1][1]:
+            out[-1][1] = max(out[-1][1], z)
+        else:
+            out.append([a, z])
+    return [{"start": a, "stop": z} for a, z in out]
 
 
 def find_matches(docs: DataFrame, benchmark: DataFrame, window: int = 10, keep: list[str] | None = None, shard_bytes: int = 2 << 20, block_bytes: int = 16 << 20) -> DataFrame:
-    """The kept columns of every document and its verbatim matches: words, hit words, items, longest run and word spans."""
+    """The kept columns of every document and its verbatim matches: n_words, n_hit, items, longest, spans and matches."""
     keep = ["doc_id"] if keep is None else keep
-    sc = docs.sparkSession.sparkContext
-    sent = [sc.broadcast(b) for b in item_blocks(benchmark, block_bytes)]
-    source = docs.select(*keep, F.col("text").alias("_text"))
-    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in source.schema.fields[:-1]), MATCHES])
-    kinds = {"n_words": pa.int64(), "n_hit": pa.int64(), "items": pa.list_(pa.string()), "longest": pa.int64(), "spans": pa.list_(pa.struct([("start", pa.int64()), ("stop", pa.int64())]))}
+    spark = docs.sparkSession
+    own = [f"_c{i}" for i in range(len(keep))]
+    source = docs.select(*[F.col(f"`{c}`").alias(a) for c, a in zip(keep, own, strict=True)], F.col("text").alias("_text"))
+    kept = source.schema.fields[:-1]
+    seen = False
+    blocks_ = item_blocks(benchmark, block_bytes)
+    for items, last in blocks_:
+        sent = spark.sparkContext.broadcast(items)
+        out = source.mapInArrow(tidied(_searcher(sent, window, shard_bytes, own, seen, last)), ", ".join([*(f"{f.name} {f.dataType.simpleString()}" for f in kept), FOUND, *([] if last else ["_text string"])]))
+        if not last:
+            old, out = source, stash(out, "test-block")
+            sent.destroy()
+            discard(old)
+        source, seen = out, True
+    if not seen:
+        out = source.mapInArrow(tidied(_searcher(None, window, shard_bytes, own, False, True)), ", ".join([*(f"{f.name} {f.dataType.simpleString()}" for f in kept), FOUND]))
+    hit = F.aggregate("spans", F.lit(0).cast("long"), lambda s, x: s + x["stop"] - x["start"])
+    longest = F.coalesce(F.array_max(F.transform("matches", lambda m: m["length"])), F.lit(0).cast("long"))
+    return out.select(*[F.col(a).alias(c) for c, a in zip(keep, own, strict=True)], "n_words", hit.alias("n_hit"), "items", longest.alias("longest"), "spans", "matches")
+
+
+def _searcher(sent, window: int, shard_bytes: int, own: list[str], seen: bool, last: bool):
+    """A pass over documents with one block of items; ``seen``: the documents carry what was found before."""
 
     def run(batches):
-        tests, roller = [TestSuffixes(b.value, window) for b in sent], Roller()
+        tests, roller = TestSuffixes(sent.value if sent is not None else [], window), Roller()
         for b in blocks(batches, "_text", shard_bytes):
-            found = match_shard(*text_bytes(b.column("_text")), tests, roller)
-            cols = [b.column(i) for i in range(len(keep))]
-            yield pa.RecordBatch.from_arrays([*cols, *(pa.array(found[k], kind) for k, kind in kinds.items())], names=[*keep, *kinds])
-
-    return source.mapInArrow(tidied(run), schema)
+            n_words, docs = match_shard(*text_bytes(b.column("_text")), tests, roller)
+            if seen:
+                before = {c: b.column(c).to_pylist() for c in ("spans", "items", "matches")}
+                for i, d in enumerate(docs):
+                    d["spans"] += [(x["start"], x["stop"]) for x in before["spans"][i]]
+                    d["matches"] = before["matches"][i] + d["matches"]
+            cols = {
+                "n_words": n_words.tolist(),
+                "spans": [joined_spans(d["spans"]) for d in docs],
+                "items": [sorted({m["item"] for m in d["matches"]} - {None}) for d in docs],
+                "matches": [sorted(d["matches"], key=lambda m: (m["start"], -m["length"], m["item"] or "", m["at"])) for d in docs],
+            }
+            arrays = [*(b.column(c) for c in own), *(pa.array(cols[k], kind) for k, kind in KINDS.items()), *([] if last else [b.column("_text")])]
+            yield pa.RecordBatch.from_arrays(arrays, names=[*own, *KINDS, *([] if last else ["_text"])])
+
+    return run
 
 
 def digest(matches: DataFrame) -> DataFrame:
@@ -182,9 +261,9 @@ def digest(matches: DataFrame) -> DataFrame:
 def remove_contaminated(docs: DataFrame, benchmark: DataFrame, window: int = 10) -> DataFrame:
     """The documents, all columns, that hold no window of any item."""
     names = docs.columns
-    alias = {c: f"_c{i}" for i, c in enumerate(names)}
-    m = find_matches(docs.select(*[F.col(f"`{c}`").alias(a) for c, a in alias.items()], F.col("text").alias("text")), benchmark, window, keep=list(alias.values()))
-    return m.where("n_hit = 0").select(*[F.col(a).alias(c) for c, a in alias.items()])
+    place = {c: f"_k{i}" for i, c in enumerate(names)}
+    m = find_matches(docs.select(*[F.col(f"`{c}`").alias(a) for c, a in place.items()], F.col("text").alias("text")), benchmark, window, keep=list(place.values()))
+    return m.where("n_hit = 0").select(*[F.col(a).alias(c) for c, a in place.items()])
 
 
 def brute_force(docs: list[tuple[int, str | None]], items: list[tuple[str, str | None]], window: int = 10) -> list[tuple]:
@@ -202,6 +281,6 @@ def brute_force(docs: list[tuple[int, str | None]], items: list[tuple[str, str |
                 for i in range(len(w) - d + 1):
                     if w[i : i + d] == v[j : j + d]:
                         hit.update(range(i, i + d))
-                        found.add(str(name))
+                        found |= {str(name)} if name is not None else set()
         out.append((doc_id, len(w), len(hit), len(found), hashlib.sha256(",".join(sorted(found)).encode()).hexdigest(), bool(hit)))
     return out

@@ -73,7 +73,7 @@ g AS (SELECT item_id, len(w) AS n, unnest(CASE WHEN len(w) < 10 THEN [w] ELSE li
 p AS (SELECT doc_id, len(w) AS n, unnest(range(1, len(w) + 1)) AS k, w FROM d),
 m AS (SELECT p.doc_id, p.k, 10 AS l, g.item_id FROM p JOIN g ON len(g.v) = 10 AND p.w[p.k:p.k + 9] = g.v UNION ALL SELECT p.doc_id, p.k, len(g.v), g.item_id FROM p JOIN g ON len(g.v) < 10 AND p.w[p.k:p.k + len(g.v) - 1] = g.v),
 h AS (SELECT doc_id, count(DISTINCT c) AS n_hit FROM (SELECT doc_id, unnest(range(k, k + l)) AS c FROM m) GROUP BY doc_id),
-t AS (SELECT doc_id, count(*) AS n_items, string_agg(item_id, ',' ORDER BY item_id) AS s FROM (SELECT DISTINCT doc_id, item_id FROM m) GROUP BY doc_id)
+t AS (SELECT doc_id, count(*) AS n_items, string_agg(item_id, ',' ORDER BY item_id) AS s FROM (SELECT DISTINCT doc_id, item_id FROM m WHERE item_id IS NOT NULL) GROUP BY doc_id)
 SELECT d.doc_id, len(d.w)::BIGINT AS n_words, coalesce(n_hit, 0)::BIGINT AS n_hit, coalesce(n_items, 0)::BIGINT AS n_items, sha256(coalesce(s, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated FROM d LEFT JOIN h USING (doc_id) LEFT JOIN t USING (doc_id)"""
 
 
