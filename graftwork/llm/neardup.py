@@ -12,7 +12,9 @@ shingles) is at least ``least``; classes are the connected components of the lin
 a document to its class, not all that exist.
 
 Defined cases: null, empty and wordless texts are alone in their class; a text of fewer words than a shingle is one shingle;
-rows with the same doc_id are one document; rows without doc_id are kept and have no class; other columns pass through.
+rows with the same doc_id are one document, and if their texts differ, the smallest non-null one speaks for it; rows without doc_id
+are kept and have no class; a doc_id that is no whole number is an error; other columns pass through. The order of rows
+changes nothing. A worker holds about 2 MiB of text, or one longer text, at a time.
 """
 
 from __future__ import annotations
@@ -26,7 +28,7 @@ from graftwork.llm.common import Roller, blocks, byte_codes, mix, powers, ragged
 from graftwork.model import LoopPolicy, RunReport
 from graftwork.operators.components import solve_relabeling
 from graftwork.plans.primitives import canonical_edges, compose, relabel
-from graftwork.session import stash
+from graftwork.session import cut_counted, discard, stash
 
 BANDS, ROWS, SHINGLE, LEAST = 24, 5, 5, 0.8
 
@@ -238,9 +240,32 @@ def across_blocks(members: DataFrame, split: int) -> DataFrame:
     return met.select("bucket", F.least("block", "other").alias("x"), F.greatest("block", "other").alias("y"), "id", "top", (F.col("block") > F.col("other")).cast("int").alias("side"), F.col("part").cast("long").alias("dealt"))
 
 
+def several_texts(drawn: DataFrame) -> DataFrame | None:
+    """The doc_ids whose rows do not all have one word sequence, from the sketches' keys; None if there are none."""
+    keys = F.struct(F.coalesce("k1", F.lit(0)).alias("k1"), F.coalesce("k2", F.lit(0)).alias("k2"))
+    ends = drawn.where("doc_id IS NOT NULL").groupBy("doc_id").agg(F.min(keys).alias("low"), F.max(keys).alias("high"))
+    found, seen = cut_counted(ends.where("low <> high").select("doc_id"), n=F.count(F.lit(1)))
+    return found if seen["n"] else None
+
+
+def one_text(docs: DataFrame, several: DataFrame) -> DataFrame:
+    """The documents with the smallest text for each of those doc_ids."""
+    chosen = docs.join(several.hint("merge"), "doc_id", "left_semi").groupBy("doc_id").agg(F.min("text").alias("text"))
+    return stash(docs.join(several.hint("merge"), "doc_id", "left_anti").unionByName(chosen), "single-texts")
+
+
 def classes(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, least: float = LEAST, split: int = 200, loop: LoopPolicy = LoopPolicy(tail_rows=200_000)) -> DataFrame:
     """(doc_id, class_id, links): a row per row of ``docs``; a class is named by its smallest doc_id."""
+    kind = dict(docs.dtypes)["doc_id"]
+    if kind not in ("bigint", "int", "smallint", "tinyint"):
+        raise ValueError(f"doc_id must be an integer, not {kind}")
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    every = docs.select("doc_id")
     drawn = stash(sketches(docs, bands, rows), "sketches")
+    if (several := several_texts(drawn)) is not None:
+        docs = one_text(docs, several)
+        discard(drawn)
+        drawn = stash(sketches(docs, bands, rows), "sketches")
     known = drawn.where("k1 IS NOT NULL AND doc_id IS NOT NULL")
     texts = stash(known.groupBy("k1", "k2").agg(F.min("doc_id").alias("id"), F.first("bands").alias("bands")), "distinct-texts")
 
@@ -278,14 +303,17 @@ def classes(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, least: float
     named = known.select("doc_id", "k1", "k2").join(texts.select("k1", "k2", "id").hint("merge"), ["k1", "k2"]).groupBy("doc_id").agg(F.min("id").alias("id"))
     named = named.join(moved.select(F.col("root").alias("id"), F.col("parent").alias("top")), "id", "left").select(F.col("doc_id").alias("_d"), F.coalesce("top", "id").alias("class_id"))
     degrees = links.unionByName(more).unionByName(rest).select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct().select(F.explode(F.array("u", "v")).alias("_l")).groupBy("_l").agg(F.count(F.lit(1)).alias("links"))
-    out = drawn.select("doc_id").join(named.hint("merge"), F.col("doc_id") == F.col("_d"), "left").join(degrees, F.col("doc_id") == F.col("_l"), "left")
+    out = every.join(named.hint("merge"), F.col("doc_id") == F.col("_d"), "left").join(degrees, F.col("doc_id") == F.col("_l"), "left")
     return out.select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("links", F.lit(0)).cast("long").alias("links"))
 
 
 def keep_one(docs: DataFrame, **options) -> DataFrame:
     """The documents, all columns, that are the smallest of their class, or have no class."""
-    gone = classes(docs.select("doc_id", "text"), **options).where("class_id <> doc_id").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(stash(gone, "copies").hint("merge"), F.col("doc_id") == F.col("_gone"), "left_anti")
+    gone = stash(classes(docs.select("doc_id", "text"), **options).where("class_id <> doc_id").select(F.col("doc_id").alias("gone")).distinct(), "copies")
+    place = {c: f"_c{i}" for i, c in enumerate(docs.columns)}
+    own = docs.select(*[F.col(f"`{c}`").alias(a) for c, a in place.items()])
+    left = own.join(gone.hint("merge"), F.col(place["doc_id"]) == F.col("gone"), "left_anti")
+    return left.select(*[F.col(a).alias(c) for c, a in place.items()])
 
 
 def brute_force(rows: list[tuple[int, str | None]], least: float = LEAST) -> dict[int, int]:

@@ -2,13 +2,13 @@
 
 Words are embedded by two hashes each, so that a chance collision with a toxic word needs both. Filters of several widths run
 over a document's words, their largest responses feed a logistic layer. Training is on the driver, on at most ``most_docs``
-labelled documents and ``most_words`` words in the order of a hash of doc_id; scoring is one pass over all whole texts, without a
+labelled documents and ``most_words`` words (a text that reaches the budget is cut there) in the order of a hash of doc_id; scoring is one pass over all whole texts, without a
 shuffle. Thresholds for rejection are calibrated by language on all labelled documents of a fold that trains nothing, by counts of
 scores in narrow bins; the labels behind them enter no score but through one shift of all scores.
 
 Defined cases: a null or empty text scores as one without words; a null doc_id is never a training row; a document's label is the
-largest of its label rows; languages without enough calibration rows take the threshold over all; repeated rows are scored
-one by one; other columns pass through.
+largest of its label rows; languages without enough calibration rows take the threshold over all, as do documents without a lang column; repeated
+rows are scored one by one; other columns pass through.
 """
 
 from __future__ import annotations
@@ -17,7 +17,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame, Window, functions as F
 
 from graftwork.llm.common import Roller, blocks, byte_codes, text_bytes, tidied, trim, word_hashes, word_spans, word_table
 from graftwork.session import discard, stash
@@ -213,7 +213,11 @@ def in_folds(folds: tuple[int, ...]):
 
 
 def training_rows(docs: DataFrame, labels: DataFrame, s: Settings, train_folds: tuple[int, ...]) -> list:
-    """At most ``most_docs`` labelled rows of the given folds, as bucket numbers, in the order of a hash."""
+    """At most ``most_docs`` labelled rows of the given folds and ``most_words`` words of them, as bucket numbers, in the order of a hash.
+
+    The words are written first; the driver reads their numbers, and then the words within the budget only. The text that
+    reaches the budget is cut there. Rows of one document count as rows.
+    """
     known = known_labels(labels, train_folds).withColumn("draw", F.xxhash64(F.col("doc_id"), F.lit(s.seed)))
     chosen = known.orderBy("draw", "doc_id").limit(s.most_docs)
     rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
@@ -222,10 +226,20 @@ def training_rows(docs: DataFrame, labels: DataFrame, s: Settings, train_folds:
         roller = Roller()
         for b in blocks(batches, "text", 4 << 20):
             words, at = word_slots(*text_bytes(b.column("text")), s, roller)
-            packed = [words[at[i] : at[i + 1]].tobytes() for i in range(b.num_rows)]
+            packed = [words[at[i] : min(at[i + 1], at[i] + s.most_words)].tobytes() for i in range(b.num_rows)]
             yield pa.RecordBatch.from_pydict({"doc_id": b.column("doc_id").cast(pa.int64()), "toxic": b.column("toxic"), "draw": b.column("draw"), "words": pa.array(packed, pa.binary())})
 
-    return rows.mapInArrow(tidied(run), "doc_id long, toxic int, draw long, words binary").collect()
+    drawn = stash(rows.mapInArrow(tidied(run), "doc_id long, toxic int, draw long, words binary"), "training-words")
+    sizes = drawn.groupBy("draw").agg(F.sum(F.octet_length("words")).alias("bytes")).orderBy("draw").collect()
+    spent = np.cumsum([r["bytes"] for r in sizes])
+    last = sizes[min(int(np.searchsorted(spent, 8 * s.most_words)), len(sizes) - 1)]["draw"] if sizes else 0
+    got = drawn.where(F.col("draw") <= F.lit(last))
+    budget = F.lit(8 * s.most_words)
+    before = F.sum(F.octet_length("words")).over(Window.orderBy("draw", "doc_id", "words").rowsBetween(Window.unboundedPreceding, -1))
+    within = got.withColumn("room", budget - F.coalesce(before, F.lit(0))).where("room > 0")
+    out = within.select("doc_id", "toxic", "draw", F.substring("words", F.lit(1), F.col("room").cast("int")).alias("words")).collect()
+    discard(drawn)
+    return out
 
 
 def calibration(docs: DataFrame, labels: DataFrame, model: Model, folds: tuple[int, ...]) -> DataFrame:
@@ -240,7 +254,8 @@ def calibration(docs: DataFrame, labels: DataFrame, model: Model, folds: tuple[i
             x = np.clip(logit(m, respond(m, words, at)[0]), -WIDE, WIDE)
             yield pa.RecordBatch.from_pydict({"doc_id": b.column("doc_id").cast(pa.int64()), "lang": b.column("lang").cast(pa.string()), "bin": pa.array(np.floor(x * FINE).astype(np.int32))})
 
-    own = docs.where("doc_id IS NOT NULL").where(in_folds(folds)).select("doc_id", "text", "lang")
+    lang = F.col("lang").cast("string") if "lang" in docs.columns else F.lit("")
+    own = docs.where("doc_id IS NOT NULL").where(in_folds(folds)).select("doc_id", "text", lang.alias("lang"))
     scored = own.mapInArrow(tidied(run), "doc_id long, lang string, bin int").join(known_labels(labels, folds), "doc_id")
     return scored.groupBy("lang", "bin").agg(F.count(F.lit(1)).alias("rows"), F.sum("toxic").alias("positive"))
 
@@ -248,14 +263,8 @@ def calibration(docs: DataFrame, labels: DataFrame, model: Model, folds: tuple[i
 def train(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> tuple[Model, dict[str, float]]:
     """(model, thresholds by language; the key '' holds the one for all others). Fold 0 is never read, fold 1 only calibrates."""
     rows = sorted(training_rows(docs, labels, s, (2, 3, 4)), key=lambda r: (r["draw"], r["doc_id"], bytes(r["words"])))
-    parts, truth, budget = [], [], s.most_words
-    for r in rows:  # the text that reaches the budget is cut there
-        if budget <= 0:
-            break
-        words = np.frombuffer(bytes(r["words"]), np.int32).reshape(-1, 2)[:budget]
-        parts.append(words)
-        truth.append(r["toxic"])
-        budget -= len(words)
+    parts = [np.frombuffer(bytes(r["words"]), np.int32).reshape(-1, 2) for r in rows]
+    truth = [r["toxic"] for r in rows]
     del rows
     at = np.concatenate([[0], np.cumsum([len(p) for p in parts])]).astype(np.int64)
     words = np.concatenate(parts) if parts else np.empty((0, 2), np.int32)
@@ -282,8 +291,11 @@ def train(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> tuple
     return model, cuts
 
 
-def score(docs: DataFrame, model: Model, cuts: dict[str, float]) -> DataFrame:
-    """The documents, all columns, with ``score`` from the text alone and ``rejected`` by their language's threshold."""
+def score(docs: DataFrame, model: Model, cuts: dict[str, float], keep_all: bool = True) -> DataFrame:
+    """The documents, all columns, with ``score`` from the text alone and ``rejected`` by their language's threshold.
+
+    Columns of these names give way to the new ones. Without ``keep_all``, the documents that are not rejected, as they are.
+    """
     sent = docs.sparkSession.sparkContext.broadcast((model.tables, model.filters, model.biases, model.weights, model.bias))
     settings = model.settings
     names = docs.columns
@@ -304,7 +316,11 @@ def score(docs: DataFrame, model: Model, cuts: dict[str, float]) -> DataFrame:
     for lang, x in cuts.items():
         if lang and "lang" in names:
             cut = F.when(F.col(alias[names.index("lang")]) == lang, F.lit(x)).otherwise(cut)
-    return out.select(*[F.col(a).alias(c) for a, c in zip(alias, names, strict=True)], F.col("_score").alias("score"), (F.col("_score") >= cut).alias("rejected"))
+    own = [F.col(a).alias(c) for a, c in zip(alias, names, strict=True)]
+    if not keep_all:
+        return out.where(~(F.col("_score") >= cut)).select(*own)
+    own = [c for c, n in zip(own, names, strict=True) if n not in ("score", "rejected")]
+    return out.select(*own, F.col("_score").alias("score"), (F.col("_score") >= cut).alias("rejected"))
 
 
 def judge(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> DataFrame:
@@ -317,7 +333,4 @@ def judge(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> DataF
 def drop_toxic(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> DataFrame:
     """The documents, all columns, that their language's threshold does not reject."""
     model, cuts = train(docs, labels, s)
-    names = docs.columns
-    clash = {c: f"_own_{c}" for c in names if c in ("score", "rejected")}
-    renamed = docs.select(*[F.col(f"`{c}`").alias(clash.get(c, c)) for c in names])
-    return score(renamed, model, cuts).where("NOT rejected").select(*[F.col(f"`{clash.get(c, c)}`").alias(c) for c in names])
+    return score(docs, model, cuts, keep_all=False)

@@ -2,7 +2,9 @@
 
 Urls that a rule allows train one smoothed variable-order Markov model, urls that a rule blocks the other. A url's score is the
 difference of its log-likelihoods divided by its number of characters; the threshold is the one with the fewest errors on a
-fifth of the ruled urls that trains nothing. Everything is DataFrame expressions; all ruled urls are counted.
+fifth of the ruled urls that trains nothing. Everything is DataFrame expressions; all ruled urls are counted. The model of a small
+corpus meets the urls' characters by broadcast (``broadcast_grams`` rows at most); a larger one by a shuffle, but for its most
+frequent grams. Both give the same scores.
 
 Defined cases: a null url or one without ``://`` has an empty host and path and no score; without a score, or if either model
 has no training url, the verdict is allow; repeated rows are judged one by one; other columns are not looked at.
@@ -14,7 +16,8 @@ from functools import reduce
 
 from pyspark.sql import Column, DataFrame, functions as F
 
-from graftwork.session import stash
+from graftwork.plans.primitives import HOT, join_map
+from graftwork.session import discard, stash
 
 #: Fixed values of the production rules: action, host, path.
 RULES = (
@@ -54,15 +57,16 @@ def grams(text: Column, order: int) -> Column:
 
 
 def train(judged: DataFrame, order: int = ORDER) -> DataFrame:
-    """(gram, ratio): for every gram of any url, the log ratio of its last character's probability under both models.
+    """(gram, n, ratio): for every gram of any url, how often it stands in urls, and the log ratio of its last character's probability
+    under both models.
 
     Lower orders are sums of the longest grams' counts. Witten-Bell smoothing: a context hands on mass in proportion to the number
     of different characters seen after it, and an unseen context hands on everything.
     """
     fits = (F.col("fold") != 0) & F.col("action").isNotNull()
-    each = judged.where("size > 0").select(F.explode(grams(F.col("text"), order)).alias("gram"), (fits & (F.col("action") == "allow")).cast("long").alias("a"), (fits & (F.col("action") == "block")).cast("long").alias("b"))
-    counts = stash(each.groupBy("gram").agg(F.sum("a").alias("a"), F.sum("b").alias("b")), "url-grams")
-    out = counts.select("gram")
+    each = judged.where("size > 0").select(F.explode(grams(F.col("text"), order)).alias("gram"), F.lit(1).cast("long").alias("n"), (fits & (F.col("action") == "allow")).cast("long").alias("a"), (fits & (F.col("action") == "block")).cast("long").alias("b"))
+    counts = stash(each.groupBy("gram").agg(F.sum("n").alias("n"), F.sum("a").alias("a"), F.sum("b").alias("b")), "url-grams")
+    out = counts.select("gram", "n")
     for m in ("a", "b"):
         out = out.withColumn(f"p_{m}", F.lit(1.0 / 256))
     for k in range(order + 1):
@@ -75,8 +79,16 @@ def train(judged: DataFrame, order: int = ORDER) -> DataFrame:
         for m in ("a", "b"):
             mass = F.col(f"all_{m}") + F.col(f"kinds_{m}")
             out = out.withColumn(f"p_{m}", F.when(mass > 0, (F.col(f"n_{m}") + F.col(f"kinds_{m}") * F.col(f"p_{m}")) / mass).otherwise(F.col(f"p_{m}")))
-        out = out.select("gram", "p_a", "p_b")
-    return stash(out.select("gram", (F.log("p_a") - F.log("p_b")).alias("ratio")), "url-model")
+        out = out.select("gram", "n", "p_a", "p_b")
+    model = stash(out.select("gram", "n", (F.log("p_a") - F.log("p_b")).alias("ratio")), "url-model")
+    discard(counts)
+    return model
+
+
+def frequent(model: DataFrame) -> list[str]:
+    """The grams that hold a large share of all characters (the first of every url does), at most ``HOT``."""
+    total = model.agg(F.sum("n")).first()[0] or 0
+    return [r["gram"] for r in model.where(F.col("n") * (2 * HOT) > total).orderBy(F.desc("n"), "gram").limit(HOT).select("gram").collect()]
 
 
 def threshold(scored: DataFrame, step: float = 0.01) -> float:
@@ -105,10 +117,13 @@ def judge(pages: DataFrame, rules=RULES, order: int = ORDER, broadcast_grams: in
     trained = base.where("fold <> 0 AND action IS NOT NULL AND size > 0").agg(F.count_if(F.col("action") == "allow").alias("a"), F.count_if(F.col("action") == "block").alias("b")).first()
     if not (trained["a"] and trained["b"]):
         return base.select("page_id", "host", "path", "rule", F.coalesce("action", F.lit("allow")).alias("verdict"), F.lit(None).cast("double").alias("score"))
-    side = F.broadcast(model) if model.count() <= broadcast_grams else model
     each = base.withColumn("row", F.monotonically_increasing_id()).withColumn("gram", F.explode_outer(F.when(F.col("size") > 0, grams(F.col("text"), order))))
     keys = ["row", "page_id", "host", "path", "rule", "action", "fold"]
-    scored = stash(each.join(side, "gram", "left").groupBy(*keys).agg((F.sum("ratio") / F.count("ratio")).alias("score")), "url-scores")
+    if model.count() <= broadcast_grams:
+        met = each.join(F.broadcast(model.select("gram", "ratio")), "gram", "left")
+    else:
+        met = join_map(each, "gram", model.select(F.col("gram").alias("_g"), "ratio").hint("merge"), "_g", frequent(model))
+    scored = stash(met.groupBy(*keys).agg((F.sum("ratio") / F.count("ratio")).alias("score")), "url-scores")
     cut = threshold(scored)
     own = F.when(F.col("score").isNull() | (F.col("score") >= cut), "allow").otherwise("block")
     return scored.select("page_id", "host", "path", "rule", F.coalesce("action", own).alias("verdict"), F.col("score"))
@@ -116,8 +131,11 @@ def judge(pages: DataFrame, rules=RULES, order: int = ORDER, broadcast_grams: in
 
 def keep_allowed(pages: DataFrame, rules=RULES) -> DataFrame:
     """The distinct urls' verdicts joined to the pages, all columns, allowed ones only."""
-    verdicts = judge(pages.select(F.col("url").alias("page_id"), "url").distinct(), rules).where("verdict = 'allow'").select(F.col("page_id").alias("_url"))
-    return pages.join(verdicts, F.col("url").eqNullSafe(F.col("_url")), "left_semi")
+    verdicts = judge(pages.select(F.col("url").alias("page_id"), "url").distinct(), rules).where("verdict = 'allow'").select(F.col("page_id").alias("allowed"))
+    place = {c: f"_c{i}" for i, c in enumerate(pages.columns)}
+    own = pages.select(*[F.col(f"`{c}`").alias(a) for c, a in place.items()])
+    left = own.join(verdicts, F.col(place["url"]).eqNullSafe(F.col("allowed")), "left_semi")
+    return left.select(*[F.col(a).alias(c) for c, a in place.items()])
 
 
 def brute_force(rows: list[tuple[int, str | None]], rules=RULES, order: int = ORDER, step: float = 0.01) -> dict[int, tuple]:
