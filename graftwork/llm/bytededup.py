@@ -29,6 +29,7 @@ from graftwork.session import cut_counted, discard, stash
 
 WINDOW = 200
 RUN = 1024  # windows in one fragment at most, so that no fragment is long
+ALIKE = (420, 1400)  # bytes at which a text counts as longer
 DEALT = 64  # distinct fragments of an anchor in one text
 
 
@@ -100,7 +101,7 @@ def fragments(docs: DataFrame, window: int) -> DataFrame | None:
 
     def cut(batches):
         w, second = ByteWindows(window), Roller(0xE7037ED1A0B428DB)
-        for b in blocks(batches, "text", 1 << 20):
+        for b in blocks(batches, "text", 1 << 17):
             k1, k2 = (b.column(c).to_numpy() for c in KEYS)
             start, number = copies(k1, k2)
             b = b.take(pa.array(start))
@@ -178,7 +179,7 @@ def judged_fragments(distinct: DataFrame, window: int, batch_bytes: int = 1 << 2
             f, a, z, w, weight, is_w = (np.concatenate(x) for x in zip(*rows, strict=True))
             return pa.RecordBatch.from_pydict({"h": pa.array(h[f]), "f1": pa.array(f1[f]), "f2": pa.array(f2[f]), "a": pa.array(a.astype(np.int32)), "z": pa.array(z.astype(np.int32)), "w": pa.array(w.view(np.int64), mask=~is_w), "weight": pa.array(weight.astype(np.int64))})
 
-        pools: list[pa.Table | None] = [None, None]  # texts of like length take steps together: short and long ones
+        pools: list[pa.Table | None] = [None] * (len(ALIKE) + 1)  # texts of like length take steps together
         carry: pa.Table | None = None
         for b in batches:
             if b.num_rows:
@@ -191,9 +192,9 @@ def judged_fragments(distinct: DataFrame, window: int, batch_bytes: int = 1 << 2
                     continue
                 new, length = texts_of(t)
                 text = np.cumsum(new) - 1
-                long = (np.bincount(text, weights=length) >= 2048)[text]
-                for k in (0, 1):
-                    part = t.filter(pa.array(long == bool(k)))
+                kind = np.digitize(np.bincount(text, weights=length), ALIKE)[text]
+                for k in range(len(pools)):
+                    part = t.filter(pa.array(kind == k))
                     pools[k] = part if pools[k] is None else pa.concat_tables([pools[k], part])
                     yield from map(judge, full_parts(pools, k))
         for t in (*pools, carry):
@@ -208,7 +209,7 @@ def judged_fragments(distinct: DataFrame, window: int, batch_bytes: int = 1 << 2
 
     def full_parts(pools: list, k: int):
         """Whole texts of about ``batch_bytes`` from a pool; what is left stays in it."""
-        limit = batch_bytes * (1 + k)
+        limit = batch_bytes * (2 if k == len(ALIKE) else 1)
         if pools[k].num_rows and (total := pc.sum(pc.binary_length(pools[k].column("body"))).as_py()) >= limit:
             new, length = texts_of(pools[k])
             heads = np.append(np.flatnonzero(new), len(new))

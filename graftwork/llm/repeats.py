@@ -82,16 +82,20 @@ def anchor_lists(source: DataFrame, emit, name: str) -> DataFrame | None:
     known = "hashes" in source.columns
 
     def run(batches):
-        for b in blocks(batches, "text", 2 << 20):
+        for b in blocks(batches, "text", 1 << 17):  # arrays of a block stay in a core's cache
             k1, k2 = (b.column(c).to_numpy() for c in KEYS)
-            start, number = copies(k1, k2)
-            if len(start) < b.num_rows:
-                b = b.take(pa.array(start))
+            number = None
+            if known:
+                start, number = copies(k1, k2)
+                b, k1, k2 = b.take(pa.array(start)), k1[start], k2[start]
             doc, h = emit(b.column("text"), flat_lists(b.column("hashes"))[0].view(np.uint64) if known else None)
-            yield pa.RecordBatch.from_pydict({"k1": pa.array(k1[start][doc]), "k2": pa.array(k2[start][doc]), "h": pa.array(h.view(np.int64)), "c": pa.array(number[doc].astype(np.int32))})
+            cols = {"k1": pa.array(k1[doc]), "k2": pa.array(k2[doc]), "h": pa.array(h.view(np.int64))}
+            yield pa.RecordBatch.from_pydict(cols | ({"c": pa.array(number[doc].astype(np.int32))} if known else {}))
 
-    rows, seen = cut_counted(source.mapInArrow(tidied(run), "k1 long, k2 long, h long, c int"), total=F.count(F.lit(1)))
-    often = stash(rows.groupBy("h").agg(F.sum("c").alias("times"), F.count(F.lit(1)).alias("n")).where("times > 1").select("h", "n"), f"{name}-often")
+    drawn = source.mapInArrow(tidied(run), "k1 long, k2 long, h long" + (", c int" if known else ""))
+    rows, seen = cut_counted(drawn, total=F.count(F.lit(1)))
+    times = F.sum("c") if known else F.count(F.lit(1))
+    often = stash(rows.groupBy("h").agg(times.alias("times"), F.count(F.lit(1)).alias("n")).where("times > 1").select("h", "n"), f"{name}-often")
     lists, left = cut_counted(meet(rows, often, ["h"], seen["total"]).groupBy(*KEYS).agg(F.collect_set("h").alias("hashes")), n=F.count(F.lit(1)))
     discard(rows, often)
     return lists if left["n"] else None
