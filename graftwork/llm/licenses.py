@@ -1,12 +1,15 @@
 """Licence scan by a positional index of rare template words.
 
-Corpus document frequencies of the templates' words give each template its rarest words. A document's places of those words vote
-for template starts (place minus offset); a start is accepted if enough template words stand at their relative places and one of
-the template's key phrases does so word for word. Base phrases are templates that must match whole. All of it is
-DataFrame expressions; the driver sees one count per template word.
+Corpus document frequencies rank the words of all templates. A file looks up its own rarest licence words: for every template,
+those of the template's words that the file holds, highest IDF first, one more than may differ at an accepted place plus one.
+Of the words at an accepted place at most so many are missing, so that two of the looked-up words at least stand there.
+A posting says at which offset of a template a word stands; the places of two looked-up words agree on a start if place less offset
+is the same. Starts on which two agree (one, for a template of one word) are then compared in full: a start is accepted
+if enough template words stand at their relative places and one of the template's key phrases does so word for word.
+Base phrases are templates that must match whole. All of it is DataFrame expressions; the driver sees one count per template word.
 
 Defined cases: a null or empty text has no words; places are counted once each, overlapping ones too; repeated rows are
-scanned one by one; other columns are not looked at.
+scanned one by one; kept columns may have any names; a text's words are one array, so a task's memory grows with its longest text.
 """
 
 from __future__ import annotations
@@ -59,6 +62,26 @@ NOTICES = (
     Template("cc0", "cc0 1 0 universal public domain dedication", ("cc0 1 0 universal",)),
     Template("epl-2.0", "available under the terms of the eclipse public license 2 0", ("eclipse public license",)),
     Template("unlicense", "free and unencumbered software released into the public domain", ("unencumbered software",)),
+    Template(
+        "mit",
+        "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software"
+        " to deal in the software without restriction including without limitation the rights to use copy modify merge publish distribute sublicense"
+        " and or sell copies of the software and to permit persons to whom the software is furnished to do so subject to the following conditions"
+        " the above copyright notice and this permission notice shall be included in all copies or substantial portions of the software",
+        ("to deal in the software without restriction", "sublicense and or sell copies"),
+    ),
+    Template(
+        "apache-2.0",
+        "licensed under the apache license version 2 0 the license you may not use this file except in compliance with the license"
+        " you may obtain a copy of the license at http www apache org licenses license 2 0",
+        ("except in compliance with the license", "apache license version 2 0"),
+    ),
+    Template(
+        "bsd",
+        "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met"
+        " redistributions of source code must retain the above copyright notice this list of conditions and the following disclaimer",
+        ("redistributions of source code must retain", "redistribution and use in source and binary forms"),
+    ),
 )
 
 
@@ -79,19 +102,14 @@ def misses(template: Template, least: float) -> int:
     return 0 if template.base else max(k for k in range(n + 1) if (n - k) / n >= least)
 
 
-def anchors(template: Template, df: dict[str, int], rare: int, least: float = 0.8) -> list[tuple[str, int]]:
-    """(word, offset) of the template's rarest words, one more than may differ at least, so that each accepted place holds one of them."""
-    ranked = sorted(enumerate(template.words), key=lambda x: (df.get(x[1], 0), x[0]))
-    return [(w, i) for i, w in ranked[: 1 if template.base else max(rare, misses(template, least) + 1)]]
+def ranked(template: Template, df: dict[str, int]) -> list[tuple[str, int]]:
+    """(word, offset) of the template's words, the rarest in the corpus first."""
+    return [(w, i) for i, w in sorted(enumerate(template.words), key=lambda x: (df.get(x[1], 0), x[0]))]
 
 
-def postings(templates, df: dict[str, int], rare: int, least: float = 0.8) -> dict[str, list[tuple[int, int]]]:
-    """The index: rare word -> (template number, offset) pairs."""
-    out: dict[str, list[tuple[int, int]]] = {}
-    for t, template in enumerate(templates):
-        for word, offset in anchors(template, df, rare, least):
-            out.setdefault(word, []).append((t, offset))
-    return out
+def looked_up(template: Template, least: float) -> int:
+    """How many of a template's words that a file holds are looked up, so that two of them at least stand at an accepted place."""
+    return min(len(template.words), misses(template, least) + 2)
 
 
 def _phrase_starts(template: Template) -> list[tuple[int, list[str]]]:
@@ -104,18 +122,34 @@ def _phrase_starts(template: Template) -> list[tuple[int, list[str]]]:
     return out
 
 
-def scan(docs: DataFrame, templates=BASE + NOTICES, rare: int = 3, least: float = 0.8, keep: list[str] | None = None) -> DataFrame:
+def scan(docs: DataFrame, templates=BASE + NOTICES, least: float = 0.8, keep: list[str] | None = None) -> DataFrame:
     """The kept columns, n_words and ``found``: accepted (template number, start, share of words matched) of every document."""
     keep = ["doc_id"] if keep is None else keep
     vocabulary = sorted({w for t in templates for w in t.words})
-    index = postings(templates, document_frequencies(docs, vocabulary), rare, least)
-    words, spot = F.col("_words"), F.struct(F.lit(0).alias("t"), F.lit(0).alias("start"))
-
-    base = docs.select(*keep, word_array(F.col("text")).alias("_words"))
-    rare_words = F.array(*map(F.lit, sorted(index)))
-    marked = F.when(F.arrays_overlap(words, rare_words), F.filter(F.transform(words, lambda w, i: F.struct(w.alias("w"), i.alias("i"))), lambda x: F.array_contains(rare_words, x["w"])))
-    posting = F.create_map(*[c for w in sorted(index) for c in (F.lit(w), F.array(*[F.struct(F.lit(t).alias("t"), F.lit(o).alias("o")) for t, o in index[w]]))])
-    votes = F.flatten(F.transform(marked, lambda x: F.transform(posting[x["w"]], lambda p: F.struct(p["t"].alias("t"), (x["i"] - p["o"]).alias("start")))))
+    df = document_frequencies(docs, vocabulary)
+    own = {c: f"_k{i}" for i, c in enumerate(keep)}
+    words = F.col("_words")
+    base = docs.select(*[F.col(f"`{c}`").alias(a) for c, a in own.items()], word_array(F.col("text")).alias("_words"))
+    # The file's licence words; a template is open only if the file holds enough of them.
+    held = base.withColumn("_held", F.array_intersect(F.array(*map(F.lit, vocabulary)), words))
+    index = []
+    for t, template in enumerate(templates):
+        posts = F.array(*[F.struct(F.lit(w).alias("w"), F.lit(t).alias("t"), F.lit(o).alias("o")) for w, o in ranked(template, df)])
+        mine = F.filter(posts, lambda p: F.array_contains(F.col("_held"), p["w"]))
+        few = len(template.words) - misses(template, least)
+        distinct = len(set(template.words)) - misses(template, least)
+        enough = (F.size(mine) >= few) & (F.size("_held") >= max(1, distinct))
+        index.append(F.when(enough, F.slice(mine, 1, looked_up(template, least))).otherwise(F.slice(posts, 1, 0)))
+    opened = held.withColumn("_posts", F.when(F.size("_held") > 0, F.flatten(F.array(*index)))).withColumn("_rare", F.array_distinct(F.transform("_posts", lambda p: p["w"])))
+    spot = F.transform(words, lambda w, i: F.struct(w.alias("w"), i.alias("i")))
+    placed = opened.withColumn("_places", F.when(F.size("_rare") > 0, F.filter(spot, lambda x: F.array_contains(F.col("_rare"), x["w"]))))
+    votes = F.flatten(
+        F.transform("_places", lambda x: F.transform(F.filter("_posts", lambda p: p["w"] == x["w"]), lambda p: F.struct(p["t"].alias("t"), (x["i"] - p["o"]).alias("start"))))
+    )
+    voted = placed.withColumn("_votes", F.array_sort(votes))
+    single = F.array(*[F.lit(len(t.words) == 1) for t in templates])
+    # Sorted votes: a start that two places agree on has an equal neighbour.
+    agreed = F.array_distinct(F.filter("_votes", lambda v, i: F.get(single, v["t"]) | ((i > 0) & (F.get("_votes", i - 1) == v))))
     table = F.array(*[F.array(*map(F.lit, t.words)) for t in templates])
 
     def at(start: Column, offset: Column | int) -> Column:
@@ -124,17 +158,22 @@ def scan(docs: DataFrame, templates=BASE + NOTICES, rare: int = 3, least: float
         return F.when((place >= 1) & (place <= F.size(words)), F.get(words, place - 1))
 
     def share(v: Column) -> Column:
-        own = F.get(table, v["t"])
-        hits = F.aggregate(F.transform(own, lambda w, j: (at(v["start"], j).eqNullSafe(w)).cast("int")), F.lit(0), lambda a, x: a + x)
-        return hits / F.size(own)
-
-    whole = F.lit(False)
-    for t, template in enumerate(templates):
-        fits = lambda v, template=template: _any([_all([at(v["start"], o + j).eqNullSafe(w) for j, w in enumerate(key)]) for o, key in _phrase_starts(template)])
-        whole = (lambda rest, t=t, fits=fits: lambda v: F.when(v["t"] == t, fits(v)).otherwise(rest(v)))(whole if callable(whole) and not isinstance(whole, Column) else (lambda v: F.lit(False)))
-    scored = F.transform(F.array_distinct(votes), lambda v: F.struct(v["t"].alias("t"), v["start"].cast("long").alias("start"), share(v).alias("share"), whole(v).alias("key")))
+        mine = F.get(table, v["t"])
+        hits = F.aggregate(F.transform(mine, lambda w, j: (at(v["start"], j).eqNullSafe(w)).cast("int")), F.lit(0), lambda a, x: a + x)
+        return hits / F.size(mine)
+
+    def phrase(v: Column) -> Column:
+        """Whether one of the template's key phrases stands there whole."""
+        out = F.lit(False)
+        for t, template in enumerate(templates):
+            fits = [_all([at(v["start"], o + j).eqNullSafe(w) for j, w in enumerate(key)]) for o, key in _phrase_starts(template)]
+            out = F.when(v["t"] == t, _any(fits)).otherwise(out)
+        return out
+
+    scored = F.transform(agreed, lambda v: F.struct(v["t"].alias("t"), v["start"].cast("long").alias("start"), share(v).alias("share"), phrase(v).alias("key")))
     found = F.filter(scored, lambda x: x["key"] & (x["share"] >= least))
-    return base.select(*keep, F.size("_words").cast("long").alias("n_words"), F.coalesce(found, F.array().cast("array<struct<t:int,start:bigint,share:double,key:boolean>>")).alias("found"))
+    none = F.array().cast("array<struct<t:int,start:bigint,share:double,key:boolean>>")
+    return voted.select(*[F.col(a).alias(c) for c, a in own.items()], F.size("_words").cast("long").alias("n_words"), F.coalesce(found, none).alias("found"))
 
 
 def _all(cols: list[Column]) -> Column:
