@@ -23,9 +23,8 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def drop_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Lines of recurring templates go; every document stays, with the length of what is left."""
-    cut = lines.drop_lines(docs.select("doc_id", "text", *[c for c in docs.columns if c not in ("doc_id", "text")]))
-    out = cut.withColumn("n_chars", F.length("text").cast("long")) if "n_chars" in docs.columns else cut
-    return out.select(*[F.col(f"`{c}`") for c in docs.columns])
+    cut = lines.drop_lines(docs, counts=False)
+    return cut.withColumn("n_chars", F.length("text").cast("long")) if "n_chars" in docs.columns else cut
 
 
 def keep_one_copy(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
