@@ -5,7 +5,8 @@ one-piece partial partitions: the two with the largest imbalance are joined so t
 partition into near-equal windows is left. If a window is beyond capacity, the same is done with one window more.
 Nothing is shuffled, and a task holds one batch of piece lengths and ids at a time.
 
-Defined cases: a null or empty text is the end token alone; repeated rows are packed one by one; other columns are not looked at.
+Defined cases: a null or empty text is the end token alone; repeated rows are packed one by one; kept columns may have any
+names; a worker holds about 3 MiB of text, or one longer text, and one batch of windows' lengths at a time.
 """
 
 from __future__ import annotations
@@ -87,9 +88,12 @@ class WordCache:
     """Token ids of blank-separated stretches of text. The tokenizer never joins across blanks, so a stretch always gives the same ids.
 
     A full stop or comma between a letter and a blank is a stretch of its own, as the tokenizer parts it anyway. A-Z are
-    folded, as the tokenizer does, unless a block may hold the text of a special token.
+    folded, as the tokenizer does, unless a block may hold the text of a special token. A tokenizer that does not work so, which
+    a few probe texts tell, is asked for whole texts instead.
     """
 
+    PROBES = ("The cat, the Dog. a\tb  c\nD", "It's x.y, 3.14. ÀÉ é, straße. ", "日本語。テスト a", " lead", "", "end.")
+
     def __init__(self, path: str, most: int = 400_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # one task, one thread
         from tokenizers import Tokenizer
@@ -99,6 +103,10 @@ class WordCache:
         self.closes = np.zeros(max(vocabulary.values()) + 1, bool)
         self.closes[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
         self._clear()
+        self.cached = bool(self.closes.any())
+        if self.cached:
+            ids, at = self.encode(pa.array(self.PROBES, pa.large_string()))
+            self.cached = all(ids[a:z].tolist() == self.tokenizer.encode(t, add_special_tokens=False).ids for t, a, z in zip(self.PROBES, at, at[1:], strict=False))
 
     def _clear(self) -> None:
         self.known: dict[str, int] = {}
@@ -135,6 +143,9 @@ class WordCache:
 
     def encode(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts, offsets of the texts)."""
+        if not self.cached:
+            got = [e.ids for e in self.tokenizer.encode_batch_fast([t or "" for t in column.to_pylist()], add_special_tokens=False)]
+            return np.fromiter((i for g in got for i in g), dtype=np.uint32), np.concatenate([[0], np.cumsum([len(g) for g in got], dtype=np.int64)])
         raw, offsets = text_bytes(column)
         fold = np.arange(256, dtype=np.uint8)
         fold[[9, 10, 13]] = 32
@@ -171,10 +182,12 @@ PIECES = "start long, length long, ids_crc32 long, doc_tokens long, sequence_id
 
 def pack_documents(docs: DataFrame, tokenizer_path: str, keep: list[str] | None = None, capacity: int = CAPACITY, end: int = END, batch_windows: int = 256, with_ids: bool = False) -> DataFrame:
     """A row per piece: the kept columns, where it lies in its document, its checksum, its window and its place there; ids if asked for."""
-    keep = ["doc_id"] if keep is None else keep
-    source = docs.select(*keep, F.col("text").alias("_text"))
-    names = [*keep, *(p.split()[0] for p in PIECES.split(", ")), *(["ids"] if with_ids else [])]
-    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in source.schema.fields[:-1]), PIECES, *(["ids array<int>"] if with_ids else [])])
+    given = ["doc_id"] if keep is None else keep
+    keep = [f"_c{i}" for i in range(len(given))]
+    source = docs.select(*[F.col(f"`{c}`").alias(a) for c, a in zip(given, keep, strict=True)], F.col("text").alias("_text"))
+    results = [*(p.split()[0] for p in PIECES.split(", ")), *(["ids"] if with_ids else [])]
+    names = [*keep, *results]
+    schema = ", ".join([*(f"{f.name} {f.dataType.simpleString()}" for f in source.schema.fields[:-1]), PIECES, *(["ids array<int>"] if with_ids else [])])
 
     def run(batches):
         cache = WordCache(tokenizer_path)
@@ -223,7 +236,7 @@ def pack_documents(docs: DataFrame, tokenizer_path: str, keep: list[str] | None
         if rows:
             yield flush(0, 0, b)
 
-    return source.mapInArrow(tidied(run), schema)
+    return source.mapInArrow(tidied(run), schema).toDF(*given, *results)
 
 
 def unpack(pieces: DataFrame) -> DataFrame:

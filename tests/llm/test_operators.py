@@ -1,3 +1,4 @@
+import os
 import random
 
 import numpy as np
@@ -38,10 +39,15 @@ def test_decontamination(spark, docs, rows, tiny):
 
 
 def test_longest_matches_are_reported(spark):
-    d = spark.createDataFrame([(1, "a b c d e f g h i j k l x"), (2, "q a b c d e f g h i j")], "doc_id long, text string")
-    b = spark.createDataFrame([("t", "z a b c d e f g h i j k l")], "item_id string, text string")
-    got = {r["doc_id"]: (r["longest"], [tuple(s) for s in r["spans"]]) for r in decontaminate.find_matches(d, b).collect()}
-    assert got == {1: (12, [(0, 12)]), 2: (10, [(1, 11)])}
+    some = [(1, "a b c d e f g h i j k l x"), (2, "q a b c d e f g h i j"), (3, " ".join([*"abcdefghij", *"mnopqrstuv"])), (4, "b c d e f g h i j k m n o p q r s t u v")]
+    d = spark.createDataFrame(some, "doc_id long, text string")
+    b = spark.createDataFrame([("t", "z a b c d e f g h i j k l"), ("s", "m n o p q r s t u v w"), (None, "m n o p q r s t u v")], "item_id string, text string")
+    for size in (1 << 20, 5):
+        got = {r["doc_id"]: r for r in decontaminate.find_matches(d, b, block_bytes=size).collect()}
+        assert {k: (r["longest"], r["n_hit"], r["items"]) for k, r in got.items()} == {1: (12, 12, ["t"]), 2: (10, 10, ["t"]), 3: (10, 20, ["s", "t"]), 4: (10, 20, ["s", "t"])}
+        assert [tuple(m) for m in got[1]["matches"]] == [("t", 1, 0, 12)] and [tuple(m) for m in got[2]["matches"]] == [("t", 1, 1, 10)]
+        assert [tuple(m) for m in got[3]["matches"]] == [("t", 1, 0, 10), (None, 0, 10, 10), ("s", 0, 10, 10)]
+        assert [tuple(x) for x in got[3]["spans"]] == [(0, 20)]
 
 
 def test_near_duplicates(spark, docs, rows):
@@ -61,6 +67,19 @@ def test_near_duplicates(spark, docs, rows):
     assert sorted((tuple(r) for r in neardup.classes(gone).select("doc_id", "class_id").collect()), key=repr) == sorted([(None, None), (None, None), (3, 3), (3, 3), (4, 4)], key=repr)
 
 
+def test_near_duplicates_do_not_depend_on_the_order_of_rows(spark):
+    rng = random.Random(9)
+    a, b = (" ".join(f"{c}{rng.randrange(10**6)}" for _ in range(40)) for c in "ab")
+    some = [(1, a), (1, b), (2, a), (3, b), (4, None), (4, a)]
+    seen = []
+    for order in (some, some[::-1], some[2:] + some[:2]):
+        d = spark.createDataFrame(order, "doc_id long, text string").repartition(3)
+        seen.append(sorted({(r["doc_id"], r["class_id"]) for r in neardup.classes(d).collect()}))
+    assert seen[0] == seen[1] == seen[2] and len(seen[0]) == 4
+    with pytest.raises(ValueError, match="integer"):
+        neardup.classes(spark.createDataFrame([("x", "y")], "doc_id string, text string"))
+
+
 def borderline(n, seed=8, words=204, edits=3):
     """Copies of one absent base, each with a few words changed: pairs lie on both sides of a similarity of 0.8."""
     rng = random.Random(seed)
@@ -181,7 +200,7 @@ def test_line_templates(spark):
     rows = [(k, f"own words of text number {'abc'[k % 3] * (k + 1)} here\nPrinted on page {k} of 99\n\ncommon footer line") for k in range(12)] + [(50, None), (51, ""), (52, "common footer line"), (None, "common footer line")]
     d = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("doc_id", "text", "1 as template", "2 as keeper")
     got = {r["doc_id"]: r for r in lines.drop_lines(d, min_docs=10).collect()}
-    assert got[0]["text"] == rows[0][1] and got[3]["text"] == rows[3][1].split("\n")[0] + "\n" and got[3]["n_dropped"] == 2
+    assert got[0]["text"] == rows[0][1] and got[3]["text"] == "" and got[3]["n_dropped"] == 3
     assert got[52]["text"] == "" and got[None]["text"] == "" and got[50]["text"] is None and got[51]["n_lines"] == 1
     long = [(k, " ".join([f"t{j}x" if j < 8 else f"{'qwerty'[j % 6]}{'ab' * k}" for j in range(16)])) for k in range(11)]
     wide = lines.drop_lines(spark.createDataFrame(long, "doc_id long, text string"), min_docs=10)
@@ -189,6 +208,26 @@ def test_line_templates(spark):
     assert lines.drop_lines(none(spark)).count() == 0
 
 
+def test_line_fields_are_learnt_in_the_leaf(spark):
+    users = [(k, f"user {'abcdefghijkl'[k] * 3} logged in") for k in range(12)]
+    others = [(100 + k, f"{w} stands alone here") for k, w in enumerate(["one", "two", "six", "ten"])]
+    nobody = [(None, "a line of nobody")] * 12
+    d = spark.createDataFrame(users + others + nobody, "doc_id long, text string")
+    got = [tuple(r) for r in lines.drop_lines(d, counts=False).collect()]
+    assert sorted((r for r in got if r[0] is not None)) == sorted([users[0], *((k, "") for k, _ in users[1:]), *others])
+    assert [t for i, t in got if i is None] == [""] * 12  # a row without an id never keeps
+
+
+def test_line_tree_equals_brute_force(spark):
+    rng = random.Random(12)
+    verbs, names = ["opened", "closed", "moved"], [f"n{chr(97 + k)}{chr(97 + j)}" for k in range(26) for j in range(3)]
+    line = lambda: rng.choice([f"session {rng.choice(verbs)} by {rng.choice(names)}", f"disk {rng.randrange(90)} is {rng.choice(verbs)}", " ".join(rng.choices(names, k=rng.randrange(1, 6))), "", " ".join(["head"] * 7 + rng.choices(names, k=7))])
+    some = [(k if k % 9 else None, "\n".join(line() for _ in range(rng.randrange(1, 7)))) for k in range(60)] + [(3, None), (4, "")]
+    got = sorted(((r["doc_id"], r["text"]) for r in lines.drop_lines(spark.createDataFrame(some, "doc_id long, text string")).collect()), key=repr)
+    want = sorted(((i, t) for (i, _), t in zip(some, lines.brute_force(some), strict=True)), key=repr)
+    assert got == want and any(t != x for (_, t), x in zip(some, lines.brute_force(some), strict=True))
+
+
 def test_line_digest_equals_sql(spark, tiny):
     import duckdb
 
@@ -199,6 +238,17 @@ def test_line_digest_equals_sql(spark, tiny):
     assert sorted(map(tuple, got.select(*want.columns).collect())) == sorted(want.fetchall())
 
 
+def test_full_notices(spark):
+    rng = random.Random(4)
+    mit = next(t for t in licenses.NOTICES if t.label == "mit" and len(t.words) > 50)
+    some = []
+    for k, share in enumerate((1.0, 0.9, 0.82, 0.7, 0.4)):
+        w = [x if rng.random() < share else f"zz{j}" for j, x in enumerate(mit.words)]
+        some += [(k, f"file {k} " + " ".join(w) + " end"), (10 + k, " ".join(w[:60])), (20 + k, " ".join(sorted(w)))]
+    got = {r["doc_id"]: tuple(r)[1:] for r in licenses.summary(licenses.scan(spark.createDataFrame(some, "doc_id long, text string"))).collect()}
+    assert got == {i: licenses.brute_force(t) for i, t in some} and got[0][-1] == 1.0 and "mit" in got[0][5]
+
+
 def test_licences(spark, docs, rows):
     extra = [(7001, "CC BY cc BY-nc 4.0 all rights reserved All Rights  reserved"), (7002, "Licensed under the Apache License, Version 2.0"), (7003, "by cc public license general"), (7004, "by nc 4 0")]
     d = docs.unionByName(spark.createDataFrame(extra, "doc_id long, text string"))
@@ -241,6 +291,24 @@ def test_packing_round_trip(spark, docs, rows):
     assert packing.pack_documents(none(spark), path).count() == 0
 
 
+def test_other_tokenizers_are_asked_for_whole_texts():
+    from graftwork import _tokenizer_assets
+    import pyarrow as pa
+    from tokenizers import Tokenizer
+
+    names = [f for f in os.listdir(os.path.dirname(queries.tokenizer_path())) if f.endswith(".json")]
+    texts = ["The cat, the Dog. a\tb  c\nD", "It's. DON'T, 3.14. x,y.", "", " lead end."]
+    for name in names:
+        try:
+            path = _tokenizer_assets.path(name)
+            t = Tokenizer.from_file(path)
+        except Exception:
+            continue  # no tokenizer file
+        ids, at = packing.WordCache(path).encode(pa.array(texts, pa.large_string()))
+        assert [ids[a:z].tolist() for a, z in zip(at, at[1:], strict=False)] == [t.encode(x, add_special_tokens=False).ids for x in texts]
+    assert packing.WordCache(queries.tokenizer_path()).cached
+
+
 def test_differencing():
     rng = random.Random(4)
     sizes = [rng.randrange(1, 1500) for _ in range(400)]
@@ -288,6 +356,112 @@ def test_top_k(spark):
     assert topk.exact_topk(v, v.where("vec_id = 603")).count() == 0
 
 
+def test_top_k_of_large_and_huge_vectors(spark):
+    data = [(k, [1e6 * (k + 1), -3.0]) for k in range(8)] + [(20, [1e200, 0.0]), (21, [0.25, 0.25])]
+    v = spark.createDataFrame(data, "vec_id long, embedding array<double>")
+    got = sorted(map(tuple, topk.exact_topk(v, v.where("vec_id IN (0, 21)")).collect()))
+    whole = {i: [int(np.floor(256 * x)) for x in e] for i, e in data}
+    top = (1 << 63) - 1
+    want = []
+    for q in (0, 21):
+        best = sorted((-min(top, sum(a * b for a, b in zip(whole[q], whole[i], strict=True))), i) for i in whole if i != q)[:5]
+        want += [(q, r + 1, i, -s) for r, (s, i) in enumerate(best)]
+    assert got == want
+
+
+def test_boxes_are_pruned():
+    rng = np.random.default_rng(3)
+    x = np.floor(256 * np.concatenate([rng.normal(c, 0.05, (500, 4)) for c in (-3, 0, 3)]))
+    q, best = np.floor(256 * np.full((2, 4), 1.0)), topk.Best(2, 5)
+    opened = topk.search_shard(q, np.array([-1, -2]), x, np.arange(1500), best, 16)
+    assert opened < 2 * 60 and sorted((-topk.products(q, x)[0]).tolist())[:5] == (-best.score[0]).tolist()
+
+
+CLASH = ["_text", "_c0", "_k0", "k1", "k2", "h", "places", "hashes", "_drop", "_id", "_kept", "_gone", "gone", "_url", "allowed", "n_lines", "n_dropped", "score", "rejected", "_own_score", "_score", "id", "class_id", "row", "gram", "template", "doc"]
+
+
+def test_clashing_names_pass_through(spark, tiny):
+    base = spark.read.parquet(f"{tiny}/documents.parquet").limit(40)
+    d = base.select("doc_id", "text", *[F.lit(i).alias(c) for i, c in enumerate(CLASH)])
+    bench, labels = (spark.read.parquet(f"{tiny}/{n}.parquet") for n in ("benchmark", "labels"))
+    outs = [neardup.keep_one(d), decontaminate.remove_contaminated(d, bench), toxicity.drop_toxic(d, labels), lines.drop_lines(d, counts=False)]
+    for out in outs:
+        assert out.columns == d.columns
+        first = out.first()
+        assert [first[c] for c in CLASH] == list(range(len(CLASH)))
+    extra = ["doc_id", *CLASH]
+    for out in (substrings.remove_repeats(d, keep=extra), bytededup.remove_repeats(d, keep=extra), decontaminate.find_matches(d, bench, keep=extra), licenses.scan(d, keep=extra), packing.pack_documents(d, queries.tokenizer_path(), keep=extra)):
+        first = out.first()
+        assert out.columns[: len(extra)] == extra and [first[1 + i] for i in range(len(CLASH))] == list(range(len(CLASH)))
+    p = spark.createDataFrame([(1, "http://q.de/x")], "page_id long, url string").select("page_id", "url", *[F.lit(i).alias(c) for i, c in enumerate(CLASH)])
+    assert urlfilter.keep_allowed(p).columns == p.columns
+    assert lines.drop_lines(d).columns == [c for c in d.columns if c not in ("n_lines", "n_dropped")] + ["n_lines", "n_dropped"]
+
+
+def test_very_long_texts(spark):
+    """Texts of some MB, most of their words new."""
+    rng = random.Random(2)
+    word = lambda k: f"{chr(97 + k % 26)}{k * 7919 % 999983}"
+    long = " ".join(word(k) for k in range(330_000))
+    passage = " ".join(f"p{rng.randrange(10**6)}" for _ in range(60))
+    some = [(1, long), (2, f"{passage} {long[:200_000]}"), (3, f"x {passage} y"), (4, f"{long} tail")]
+    d = spark.createDataFrame(some, "doc_id long, text string")
+    got = {r["doc_id"]: r for r in substrings.remove_repeats(d).collect()}
+    assert got[1]["n_removed"] == got[1]["n_words"] == 330_000 and got[3]["n_removed"] == 60 and got[4]["n_words"] - got[4]["n_removed"] == 1
+    byte = {r["doc_id"]: r for r in bytededup.remove_repeats(d).collect()}
+    assert byte[1]["n_removed"] == len(long) and byte[3]["n_removed"] == len(passage) + 1 - (some[2][1][1 + 1 + len(passage)] != some[1][1][len(passage)])
+    assert {r["doc_id"]: r["class_id"] for r in neardup.classes(d).collect()} == {1: 1, 2: 2, 3: 3, 4: 1}
+    bench = spark.createDataFrame([(7, passage)], "item_id long, text string")
+    assert {r["doc_id"]: r["n_hit"] for r in decontaminate.find_matches(d, bench).collect()} == {1: 0, 2: 60, 3: 60, 4: 0}
+    assert {r["doc_id"]: r["n_words"] for r in licenses.scan(d).collect()} == {1: 330_000, 2: got[2]["n_words"], 3: 62, 4: 330_001}
+    assert lines.drop_lines(d).count() == 4
+    pieces = packing.pack_documents(d, queries.tokenizer_path())
+    assert pieces.groupBy("doc_id").agg(F.sum("length").alias("n"), F.first("doc_tokens").alias("m")).where("n <> m").count() == 0
+
+
+def test_byte_substrings_at_the_production_window(spark, tiny):
+    some = [tuple(r) for r in spark.read.parquet(f"{tiny}/documents.parquet").select("doc_id", "text").orderBy("doc_id").limit(60).collect()]
+    d = spark.createDataFrame(some, "doc_id long, text string")
+    assert sorted(map(tuple, bytededup.remove_repeats(d).collect())) == sorted(bytededup.brute_force(some))
+
+
+def test_hot_passages_and_copies(spark):
+    """A third of all rows hold one passage, and a third are one text."""
+    rng = random.Random(7)
+    text = lambda n: " ".join(f"w{rng.randrange(10**6)}" for _ in range(n))
+    passage, copy = text(50), text(90)
+    some = [(k, f"{text(20)} {passage} {text(20)}" if k % 3 == 0 else copy if k % 3 == 1 else text(60)) for k in range(300)]
+    d = spark.createDataFrame(some, "doc_id long, text string")
+    assert sorted(map(tuple, substrings.remove_repeats(d).collect())) == sorted(substrings.brute_force(some))
+    assert sorted(map(tuple, bytededup.remove_repeats(d, dealt=8).collect())) == sorted(bytededup.brute_force(some))
+
+
+def test_url_model_by_shuffle_gives_the_same(spark, tiny):
+    p = spark.read.parquet(f"{tiny}/pages.parquet").select("page_id", "url")
+    one, two = (sorted((r["page_id"], r["verdict"], round(r["score"], 9)) for r in urlfilter.judge(p, broadcast_grams=k).collect()) for k in (500_000, 0))
+    assert one == two
+
+
+def test_toxicity_equals_plain_loops(spark, tiny):
+    """Scores of the trained model by a direct reading of its definition, and the held-out accuracy of the query."""
+    docs, labels = (spark.read.parquet(f"{tiny}/{n}.parquet") for n in ("documents", "labels"))
+    model, cuts = toxicity.train(docs, labels)
+    some = [tuple(r) for r in docs.select("doc_id", "text", "lang").orderBy("doc_id").limit(25).collect()] + [(-1, None, None), (-2, "", "en"), (-3, "one", "xx")]
+    got = {r["doc_id"]: (r["score"], r["rejected"]) for r in toxicity.score(spark.createDataFrame(some, "doc_id long, text string, lang string"), model, cuts).collect()}
+    import pyarrow as pa
+
+    for i, text, lang in some:
+        words, at = toxicity.word_slots(*toxicity.text_bytes(pa.array([text or ""], pa.string())), model.settings, toxicity.Roller())
+        x = [np.concatenate([t[w[j]] for j, t in enumerate(model.tables)]) for w in words]
+        total = model.bias
+        for k, width in enumerate(model.settings.widths):
+            for f in range(model.settings.filters):
+                z = [sum(x[p + j] @ model.filters[k][j, :, f] for j in range(width) if p + j < len(x)) + model.biases[k][f] for p in range(len(x))]
+                total += max([0.0, *z]) * model.weights[k * model.settings.filters + f] if z else 0.0
+        assert got[i][0] == pytest.approx(float(toxicity.sigmoid(total)), abs=1e-4)
+        assert got[i][1] == (got[i][0] >= cuts.get(lang, cuts[""]))
+
+
 def test_pipeline_stages(spark, tiny):
     import corpus_pipeline as pipe
 
