@@ -301,3 +301,15 @@ def brute_force(rows: list[tuple[int, str | None]], window: int = WINDOW) -> lis
         starts, _ = runs(hit)
         out.append((i, len(t), int(hit.sum()), len(starts), hashlib.sha256(bytes(x for x, g in zip(t, hit, strict=True) if not g)).hexdigest()))
     return out
+
+
+#: The digest over hexadecimal texts, where byte k is the two characters from 2k - 1 on.
+ORACLE_SQL = f"""WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS x FROM documents),
+w AS (SELECT doc_id, x, unnest(range(1, len(x) // 2 - {WINDOW - 2})) AS k FROM d WHERE len(x) > {2 * WINDOW - 1}),
+h AS (SELECT doc_id, k, md5(substr(x, 2 * k - 1, {2 * WINDOW})) AS h FROM w),
+s AS (SELECT doc_id, k FROM h SEMI JOIN (SELECT h FROM h GROUP BY h HAVING count(*) > 1) r USING (h)),
+i AS (SELECT doc_id, k, CASE WHEN k > lag(k) OVER (PARTITION BY doc_id ORDER BY k) + {WINDOW} THEN 1 ELSE 0 END AS fresh FROM s),
+g AS (SELECT doc_id, g, min(k) AS a, max(k) + {WINDOW} AS z FROM (SELECT *, sum(fresh) OVER (PARTITION BY doc_id ORDER BY k ROWS UNBOUNDED PRECEDING) AS g FROM i) GROUP BY doc_id, g),
+p AS (SELECT g.*, x, coalesce(lag(z) OVER (PARTITION BY doc_id ORDER BY a), 1) AS lo FROM g JOIN d USING (doc_id)),
+k AS (SELECT doc_id, sum(z - a) AS n_removed, count(*) AS n_spans, string_agg(substr(x, 2 * lo - 1, 2 * (a - lo)), '' ORDER BY a) || substr(any_value(x), 2 * max(z) - 1) AS kept FROM p GROUP BY doc_id)
+SELECT d.doc_id, (len(x) // 2)::BIGINT AS n_bytes, coalesce(n_removed, 0)::BIGINT AS n_removed, coalesce(n_spans, 0)::BIGINT AS n_spans, sha256(unhex(coalesce(kept, x))) AS kept_sha256 FROM d LEFT JOIN k USING (doc_id)"""

@@ -82,4 +82,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_decontaminate": DECONTAMINATE_SQL, "op4_substring_dedup": substrings.ORACLE_SQL, "op6_line_dedup": lines.oracle_sql(), "op10_topk": TOPK_SQL}
+    return {"op1_decontaminate": DECONTAMINATE_SQL, "op4_substring_dedup": substrings.ORACLE_SQL, "op6_line_dedup": lines.oracle_sql(), "op9_suffix_dedup": bytededup.ORACLE_SQL, "op10_topk": TOPK_SQL}
