@@ -7,7 +7,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from graftwork.functions.theory import giant_fraction_expected
-from graftwork.plans.primitives import local_forest
+from graftwork.plans.primitives import canonical_edges, local_forest, lookup
+from graftwork.session import cut
 
 
 def _giant(c: pd.Series) -> pd.Series:
@@ -60,9 +61,14 @@ def components_recursive_sql(spark: SparkSession, edges: DataFrame, levels: int
     """Components of a tiny graph by a recursive query: every id reached within ``levels`` steps, then the smallest.
 
     Spark's recursion only has UNION ALL, so the rows grow with the paths; the level cap and the size of the graph must be small.
+    A graph that is deeper than the cap is an error.
     """
     edges.createOrReplaceTempView("_recursive_edges")
-    return spark.sql(f"""
+    labels = spark.sql(f"""
         WITH RECURSIVE both AS (SELECT u, v FROM _recursive_edges UNION ALL SELECT v, u FROM _recursive_edges),
         reach(id, seen, step) AS (SELECT DISTINCT u, u, 0 FROM both UNION ALL SELECT b.v, r.seen, r.step + 1 FROM reach r JOIN both b ON b.u = r.id WHERE r.step < {int(levels)} AND r.seen < b.v)
         SELECT id, min(seen) AS comp FROM reach GROUP BY id""")
+    labels = cut(labels)
+    if lookup(canonical_edges(edges), labels).where("cu <> cv").limit(1).count():
+        raise ValueError(f"components are deeper than {levels} levels")
+    return labels

@@ -44,3 +44,9 @@ def test_synthetic_source(sql):
     torus = read(kind="torus", n=12)
     assert P.canonical_edges(torus).exceptAll(P.canonical_edges(G.torus(sql, 12))).count() == 0 and torus.count() == 288
     assert C.components_relabeling(read(kind="star", n=20)).labels.select("comp").distinct().count() == 1
+
+
+def test_recursive_components_refuse_deeper_graphs(spark):
+    with pytest.raises(ValueError, match="deeper than 3"):
+        Q.components_recursive_sql(spark, G.path(spark, 9), 3)
+    assert {r["comp"] for r in Q.components_recursive_sql(spark, G.path(spark, 4), 3).collect()} == {0}
