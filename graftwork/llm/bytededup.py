@@ -22,7 +22,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, functions as F
 
 from graftwork.llm.common import Roller, blocks, byte_codes, covered, mix, ragged, text_bytes, tidied
-from graftwork.llm.repeats import KEYS, anchor_lists, beside_lists, copies, flat_lists, keyed, member_runs, window_anchors, with_lists
+from graftwork.llm.repeats import KEYS, anchor_lists, beside_lists, copies, flat_lists, keyed, member_runs, sliding, window_anchors, with_lists
 from graftwork.llm.suffixarrays import suffix_arrays
 from graftwork.plans.primitives import HOT, join_map
 from graftwork.session import cut_counted, discard, stash
@@ -39,7 +39,8 @@ class ByteWindows:
     def __init__(self, window: int):
         self.window, self.gram, self.roller = window, max(1, window // 5), Roller()
 
-    def load(self, column: pa.Array) -> None:
+    def load(self, column: pa.Array, places: bool = True) -> None:
+        """Hashes and smallest grams of the texts' windows and, if asked for, the places of their anchors."""
         self.raw, self.offsets = text_bytes(column)
         self.codes = byte_codes()[self.raw]
         n = len(self.raw)
@@ -57,7 +58,11 @@ class ByteWindows:
         room[self.offsets[:-1][ok]] += 1
         np.add.at(room, self.offsets[:-1][ok] + size[ok] - self.window + 1, -1)
         self.valid = np.cumsum(room, dtype=np.int8)[:i] > 0
-        self.least, self.anchors = window_anchors(self.grams, self.valid, self.window - self.gram + 1)
+        width = self.window - self.gram + 1
+        if places:
+            self.least, self.anchors = window_anchors(self.grams, self.valid, width)
+        else:
+            self.least = sliding(self.grams, width, np.minimum)[: len(self.valid)]
 
     def doc_of(self, places: np.ndarray) -> np.ndarray:
         return np.searchsorted(self.offsets, places, side="right") - 1
@@ -105,7 +110,7 @@ def fragments(docs: DataFrame, window: int) -> DataFrame | None:
             k1, k2 = (b.column(c).to_numpy() for c in KEYS)
             start, number = copies(k1, k2)
             b = b.take(pa.array(start))
-            w.load(b.column("text"))
+            w.load(b.column("text"), places=False)
             begin, count = fragment_rows(w, flat_lists(b.column("hashes"))[0].view(np.uint64))
             doc, length = w.doc_of(begin), count + window - 1
             f1 = w.roller.spans(w.roller.sums(w.codes), begin, begin + length)

@@ -127,10 +127,12 @@ def word_hashes(roller: Roller, codes: np.ndarray, raw: np.ndarray, fold: np.nda
 def ragged(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
     """starts[i] .. starts[i]+lengths[i]-1 for all i, one after another."""
     lengths = np.asarray(lengths, dtype=np.int64)
-    if not len(lengths) or not lengths.sum():
+    if not len(lengths):
         return np.empty(0, np.int64)
-    ends = np.cumsum(lengths)
-    return np.arange(ends[-1]) + np.repeat(np.asarray(starts, dtype=np.int64) - (ends - lengths), lengths)
+    ends = lengths.cumsum()
+    out = (np.asarray(starts, dtype=np.int64) - (ends - lengths)).repeat(lengths)
+    out += np.arange(ends[-1])
+    return out
 
 
 def covered(starts: np.ndarray, ends: np.ndarray, n: int) -> np.ndarray:

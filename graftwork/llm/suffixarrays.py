@@ -44,16 +44,25 @@ def suffix_arrays(symbols: np.ndarray, bounds: np.ndarray) -> np.ndarray:
     return out - text - 1
 
 
+def _lengths(heads: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(start, length) of the runs that begin at the true places; the first one is true."""
+    start = heads.nonzero()[0]
+    length = np.empty_like(start)
+    np.subtract(start[1:], start[:-1], out=length[:-1])
+    length[-1] = len(heads) - start[-1]
+    return start, length
+
+
 def _group_down(order, group, size, slot, left, first, last) -> None:
     chosen, rank = np.zeros(len(order), bool), np.zeros(len(order), np.int64)
     low, top = first.copy(), last.copy()
     while len(top):
         head = group[order[top - 1]]
         members = order[ragged(head, top - head)]
-        open_, oh, at = members, np.repeat(head, top - head), members - 1
+        open_, oh, at = members, head.repeat(top - head), members - 1
         left[members] = at
         while True:
-            jump = np.flatnonzero(group[at] >= oh)
+            jump = (group[at] >= oh).nonzero()[0]
             if not len(jump):
                 break
             open_, oh, at = open_[jump], oh[jump], left[at[jump]]
@@ -65,31 +74,29 @@ def _group_down(order, group, size, slot, left, first, last) -> None:
             rank[found] = number  # the last of equal pointers stands for all
             own = rank[found]
             times = np.bincount(own, minlength=len(found))
-            pick = np.flatnonzero(own == number)
+            pick = (own == number).nonzero()[0]
             where, times = found[pick], times[pick]
             old = group[where]
-            by = np.argsort(old * (int(times.max()) + 1) + times)
+            by = (old * (int(times.max()) + 1) + times).argsort()
             where, times, old = where[by], times[by], old[by]
             run = np.ones(len(old), bool)
             run[1:] = old[1:] != old[:-1]
-            at = np.flatnonzero(run)
-            count = np.diff(np.append(at, len(old)))
+            at, count = _lengths(run)
             tail = old[at] + size[old[at]] - count
             place = ragged(tail, count)
             chosen[where] = True
             moved = order[place]
             moved = moved[~chosen[moved]]
             free = slot[where]
-            free = free[free < np.repeat(tail, count)]
+            free = free[free < tail.repeat(count)]
             chosen[where] = False
             order[free], slot[moved] = moved, free
             order[place], slot[where] = where, place
             size[old[at]] -= count
             new = run.copy()
             new[1:] |= times[1:] != times[:-1]
-            k = np.flatnonzero(new)
-            length = np.diff(np.append(k, len(old)))
-            group[where] = np.repeat(place[k], length)
+            k, length = _lengths(new)
+            group[where] = place[k].repeat(length)
             size[place[k]] = length
         more = head > low
         low, top = low[more], head[more]
