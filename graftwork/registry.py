@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
 from graftwork.functions import sqlfuncs as Q, theory as T
 from graftwork.model import LoopPolicy
-from graftwork.operators import analytics as A, components as C, metrics as M, staged as S, union_find as U
+from graftwork.operators import analytics as A, components as C, forests as O, metrics as M, staged as S, union_find as U
 from graftwork.plans import primitives as P
 from graftwork.registry_surroundings import QUERIES as SURROUNDINGS
 from graftwork.session import cut, shared_dir
@@ -241,7 +241,63 @@ def _giant_by_density(spark, d):
     return _threshold(spark, d).select("graph", F.round("measured", 9).alias("measured"))
 
 
+def _forest_sizes(spark, d):
+    """Vertices and forest edges of each component, as the forest itself joins them."""
+    forest = cut(O.spanning_forest(_edges(spark, d, "shipment")))
+    labels = cut(C.components_relabeling(forest, loop=TAIL).labels)
+    trees = forest.join(labels, F.col("u") == F.col("id")).groupBy("comp").agg(F.count(F.lit(1)).alias("edges"))
+    return A.component_sizes(labels).join(trees, "comp").select("comp", F.col("n").alias("vertices"), "edges")
+
+
+def _sort_beats(spark, d):
+    widths = (4.0, 16.0, 32.0, 36.0, 64.0, 128.0)
+    return spark.createDataFrame([(w, T.sort_beats_direct(200e6, w)) for w in widths], "w double, beats boolean")
+
+
+def _pram(spark, d):
+    """Steps of 128 processors, in millions, on 50M vertices and 200M edges."""
+    rows = [(k, round(T.pram_cost(k, 50e6, 200e6, 128) / 1e6, 3)) for k in ("base", "staged", "update")]
+    return spark.createDataFrame(rows, "method string, steps_m double")
+
+
+DEPTHS_SQL = f"""WITH RECURSIVE g AS MATERIALIZED ({R.edges_sql('shared_lines')}), e AS MATERIALIZED (SELECT u, v FROM g UNION ALL SELECT v, u FROM g),
+r AS MATERIALIZED (SELECT DISTINCT comp FROM ({R.labels_sql('shared_lines')}) WHERE comp IN (SELECT u FROM e)),
+b(id, comp, d) USING KEY (id) AS (SELECT comp, comp, 0 FROM r
+    UNION SELECT e.v, min(b.comp), min(b.d) + 1 FROM b JOIN e ON e.u = b.id LEFT JOIN recurring.b AS now ON now.id = e.v WHERE now.id IS NULL GROUP BY e.v)
+SELECT comp, max(d)::INTEGER AS depth FROM b GROUP BY comp"""
+COMPONENT_GRAPH_SQL = f"""WITH c AS ({R.labels_sql('page_hosts')}), e AS ({R.edges_sql('page_links')})
+SELECT least(x.comp, y.comp) AS u, greatest(x.comp, y.comp) AS v, count(*) AS edges
+FROM e JOIN c x ON x.id = e.u JOIN c y ON y.id = e.v WHERE x.comp <> y.comp GROUP BY 1, 2"""
+LABEL_DIFF_SQL = f"""SELECT id, a.comp AS old, b.comp AS new
+FROM ({R.labels_sql('page_hosts')}) a FULL JOIN ({R.labels_sql('page_links')}) b USING (id) WHERE a.comp IS DISTINCT FROM b.comp"""
+PRAM_SQL = """WITH p AS (SELECT 50e6::DOUBLE AS n, 200e6::DOUBLE AS m, 128 AS p, log2(50e6::DOUBLE) AS l)
+SELECT 'base' AS method, round((m + n) / p * l * l / 1e6, 3) AS steps_m FROM p
+UNION ALL SELECT 'staged', round(m / (p * n) * (n + n) * l * l / 1e6, 3) FROM p
+UNION ALL SELECT 'update', round(m / p * l / 1e6, 3) FROM p"""
+
+
 OTHERS: dict[str, tuple[Query, str | None]] = {
+    "spanning_forest_shipment": (
+        _forest_sizes,
+        f"SELECT comp, count(*) AS vertices, count(*) - 1 AS edges FROM ({R.labels_sql('shipment')}) GROUP BY comp",
+    ),
+    "root_depths_shared_lines": (
+        lambda s, d: O.root_depths(_labels(s, d, "shared_lines"), _edges(s, d, "shared_lines"), max_rows=100),
+        DEPTHS_SQL,
+    ),
+    "component_graph_pages": (
+        lambda s, d: A.component_graph(_labels(s, d, "page_hosts"), _edges(s, d, "page_links")),
+        COMPONENT_GRAPH_SQL,
+    ),
+    "label_diff_pages": (
+        lambda s, d: A.label_diff(_labels(s, d, "page_hosts"), _labels(s, d, "page_links")),
+        LABEL_DIFF_SQL,
+    ),
+    "theory_sort_beats": (
+        _sort_beats,
+        "SELECT w, 8 * (log2(200000000.0) - log2(w)) / log2(w) < w AS beats FROM (VALUES (4.0::DOUBLE), (16), (32), (36), (64), (128)) t(w)",
+    ),
+    "theory_pram_cost": (_pram, PRAM_SQL),
     "gen_star": (lambda s, d: P.canonical_edges(G.star(s, 1000, "max")), "SELECT i AS u, 999::BIGINT AS v FROM range(999) t(i)"),
     "gen_path": (lambda s, d: P.canonical_edges(G.path(s, 1000)), "SELECT i AS u, i + 1 AS v FROM range(999) t(i)"),
     "gen_zigzag": (lambda s, d: P.canonical_edges(G.zigzag(s, 1000)), "SELECT least(a, b) AS u, greatest(a, b) AS v FROM (SELECT i // 2 + i % 2 * 500 AS a, (i + 1) // 2 + (i + 1) % 2 * 500 AS b FROM range(999) t(i))"),

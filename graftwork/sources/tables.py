@@ -20,8 +20,10 @@ def read_edges(spark: SparkSession, path: str, fmt: str = "parquet", sep: str =
     return spark.read.schema(EDGES).format(fmt).load(path)
 
 
-def write_edges(edges: DataFrame, path: str, fmt: str = "parquet", sep: str = "\t") -> None:
+def write_edges(edges: DataFrame, path: str, fmt: str = "parquet", sep: str = "\t", compression: str | None = None) -> None:
+    """An edge list as (u, v); text can be compressed (gzip), which ``read_edges`` tells by the files' names."""
     w = edges.select("u", "v").write.mode("overwrite")
+    w = w.option("compression", compression) if compression else w
     w.option("sep", sep).csv(path) if fmt in ("text", "csv") else w.format(fmt).save(path)
 
 
@@ -31,9 +33,10 @@ def write_labels(labels: DataFrame, path: str, partitions: int | None = None) ->
     out.sortWithinPartitions("id").write.mode("overwrite").parquet(path)
 
 
-def save_bucketed(labels: DataFrame, table: str, buckets: int) -> None:
-    """A bucketed label table: later lookups by id join it without a shuffle of the labels."""
-    labels.write.mode("overwrite").bucketBy(buckets, "id").sortBy("id").saveAsTable(table)
+def save_bucketed(labels: DataFrame, table: str, buckets: int, path: str | None = None) -> None:
+    """A bucketed label table: later lookups by id join it without a shuffle of the labels. ``path`` keeps it out of the warehouse."""
+    w = labels.write.mode("overwrite").bucketBy(buckets, "id").sortBy("id")
+    (w.option("path", path) if path else w).saveAsTable(table)
 
 
 def read_labels(spark: SparkSession, path: str) -> DataFrame:

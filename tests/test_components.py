@@ -1,9 +1,10 @@
 import random
 
 import pytest
+from pyspark.sql import functions as F
 
 from graftwork.model import LoopPolicy, RunReport
-from graftwork.operators import components as C, staged as S, union_find as U
+from graftwork.operators import components as C, forests as O, staged as S, union_find as U
 from graftwork.plans import primitives as P
 from graftwork.registry import METHODS
 from graftwork.session import cut
@@ -220,3 +221,21 @@ def test_written_tables_go(spark):
 def test_auto_picks_the_smaller_estimate():
     assert S.choose_plan(150_000, 600_000)["method"] == "relabeling"
     assert S.choose_plan(10**9, 10**10)["method"] == "staged"
+
+
+def test_spanning_forest(spark):
+    for e in (G.zigzag(spark, 200), G.torus(spark, 7), G.star(spark, 50, "max"), G.random_range(spark, 300, 260), G.path(spark, 2).limit(0)):
+        forest = [tuple(r) for r in O.spanning_forest(e).collect()]
+        given = {tuple(r) for r in P.canonical_edges(e).collect()}
+        want = U.components_local(list(given))
+        assert set(forest) <= given and len(forest) == len(want) - len(set(want.values()))
+        assert U.components_local(forest) == want
+
+
+def test_components_are_solved_apart_or_by_levels(spark):
+    e = G.path(spark, 30).unionByName(G.star(spark, 20, "max").select((F.col("u") + 100).alias("u"), (F.col("v") + 100).alias("v")))
+    labels = C.components_relabeling(e).labels
+    for most in (1000, 25, 5):  # both components in tasks, the path by levels, both by levels
+        assert sorted(map(tuple, O.root_depths(labels, e, max_rows=most).collect())) == [(0, 29), (100, 2)]
+    with pytest.raises(RuntimeError, match="deeper than 9"):
+        O.root_depths(labels, e, max_rows=5, max_levels=9).collect()

@@ -9,7 +9,7 @@ from graftwork.operators import components as C
 from graftwork.sources import graphs as R, tables as T
 from graftwork.streaming import incremental as I
 
-KEYS = ["cc_relabel_tail_shipment", "app_geo", "gen_rmat_10n", "step_relabel_round1", "size_histogram", "join_asof_purchase", "agg_cube_geo", "label_spread", "transactions_w32_round1"]
+KEYS = ["cc_relabel_tail_shipment", "app_geo", "gen_rmat_10n", "step_relabel_round1", "size_histogram", "join_asof_purchase", "agg_cube_geo", "label_spread", "transactions_w32_round1", "spanning_forest_shipment", "root_depths_shared_lines", "component_graph_pages", "label_diff_pages", "theory_sort_beats", "theory_pram_cost"]
 
 
 @pytest.fixture(scope="module")
@@ -110,3 +110,40 @@ def test_stateful_and_late_rows(spark, tmp_path, tiny):
     got = {r["user_id"]: r["n"] for r in spark.table("totals").groupBy("user_id").agg(F.max("n").alias("n")).collect()}
     assert got == {r["user_id"]: r["n"] for r in events.groupBy("user_id").agg(F.count(F.lit(1)).alias("n")).collect()}
     assert spark.table("static").count() == events.join(spark.read.parquet(f"{tiny}/customer.parquet"), F.col("user_id") == F.col("c_custkey")).count()
+
+
+def test_compressed_edge_lists(spark, tmp_path):
+    e = spark.range(50).select(F.col("id").alias("u"), (F.col("id") + 1).alias("v"))
+    T.write_edges(e, str(tmp_path / "e"), "csv", compression="gzip")
+    assert all(f.endswith(".gz") for f in os.listdir(tmp_path / "e") if f.startswith("part"))
+    assert T.read_edges(spark, str(tmp_path / "e"), "csv").exceptAll(e).count() == 0
+
+
+def test_bucketed_labels_are_joined_where_they_lie(spark, tmp_path):
+    labels = spark.range(1000).select("id", (F.col("id") % 7).alias("comp"))
+    for side in ("one", "two"):
+        T.save_bucketed(labels, f"bucketed_{side}", 4, str(tmp_path / side))
+    try:
+        one, two = spark.table("bucketed_one"), spark.table("bucketed_two").withColumnRenamed("comp", "other")
+        joined = one.hint("merge").join(two, "id")
+        assert "Exchange" not in joined._jdf.queryExecution().executedPlan().toString()
+        assert joined.where("comp = other").count() == 1000
+    finally:
+        for side in ("one", "two"):
+            spark.sql(f"DROP TABLE IF EXISTS bucketed_{side}")
+
+
+def test_streamed_windows_equal_batch(spark, tmp_path, tiny):
+    events = spark.read.parquet(f"{tiny}/events.parquet")
+    src = str(tmp_path / "in")
+    events.coalesce(1).write.parquet(src)
+    stream, batch = I.read_events(spark, src, events.schema), events.withColumn("ts", F.col("ts").cast("timestamp"))
+    cases = {
+        "sliding": (I.window_edges(stream, "2 days", "1 day"), I.window_edges(batch, "2 days", "1 day"), "append"),
+        "sessions": (I.session_edges(stream.withWatermark("ts", "1 hour")), I.session_edges(batch), "complete"),
+    }
+    for name, (df, want, mode) in cases.items():
+        q = df.writeStream.format("memory").queryName(f"w_{name}").option("checkpointLocation", str(tmp_path / name)).outputMode(mode).trigger(availableNow=True).start()
+        assert q.awaitTermination(120)
+        got = spark.table(f"w_{name}").distinct()
+        assert got.count() == want.count() and got.exceptAll(want).count() == 0
