@@ -68,12 +68,14 @@ _LOADED: dict[tuple, tuple[DataFrame, DataFrame | None]] = {}
 def load(spark: SparkSession, d: str, graph: str) -> tuple[DataFrame, DataFrame | None]:
     """A graph's canonical edges, written once per session: making a graph is not part of any measured run.
 
-    torus and torus_shuffled have side ``TORUS_SIDE``; a name that ends in _xK is a random graph of K edges a row.
+    torus and torus_shuffled have side ``TORUS_SIDE``, torus_sideK has side K; a name that ends in _xK is a random graph of K edges a row.
     """
     key = (spark.sparkContext.applicationId, d, graph)
     if key not in _LOADED:
         if graph in ("torus", "torus_shuffled"):
             edges, ids = G.torus(spark, TORUS_SIDE, "shuffled" if graph == "torus_shuffled" else "rowmajor"), None
+        elif graph.startswith("torus_side"):
+            edges, ids = G.torus(spark, int(graph.removeprefix("torus_side"))), None
         elif "_x" in graph:
             edges, ids = R.scaled_random(spark, d, *graph.split("_x"))
         else:
@@ -118,8 +120,8 @@ def exp_rank(spark, d, graph, repeats=1):
 
 
 def exp_best_two(spark, d, repeats=1):
-    graphs = (*THREE, "torus", "torus_shuffled", "shared_lines", "page_links")
-    return compare(spark, d, graphs, ("staged_relabel", "staged_two_phase", "union_find"), base="union_find", repeats=repeats)
+    graphs = (*THREE, "torus", "torus_shuffled", "torus_side1000", "shared_lines", "page_links")
+    return compare(spark, d, graphs, ("staged_relabel", "staged_two_phase", "staged_tail", "union_find"), base="union_find", repeats=repeats)
 
 
 def exp_sorted_access(spark, d, repeats=1):
