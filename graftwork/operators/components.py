@@ -86,6 +86,10 @@ def solve_relabeling(edges: DataFrame, loop: LoopPolicy, report: RunReport, *, c
         raise RuntimeError(f"no end within {loop.max_rounds} rounds")
     if labels is not None:
         return moves_of(labels)
+    return _composed(edges, maps)
+
+
+def _composed(edges: DataFrame, maps: list[DataFrame]) -> DataFrame:
     if not maps:
         return edges.select(F.col("v").alias("root"), F.col("u").alias("parent")).limit(0)
     return maps[0] if len(maps) == 1 else cut(P.compose(maps))
@@ -150,22 +154,43 @@ def _apply(forest: DataFrame, hooks: DataFrame) -> DataFrame:
     return forest.join(h, F.col("id") == F.col("_r"), "left").select("id", F.coalesce("_p", "parent").alias("parent"))
 
 
-def solve_label_propagation(edges: DataFrame, loop: LoopPolicy, report: RunReport) -> DataFrame:
-    """Each id takes the smallest label among its neighbours until none changes: as many rounds as the diameter."""
-    both = cut(edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v"))))
-    m = both.count()
-    labels = cut(P.init_labels(P.endpoints(edges)))
-    for _ in range(loop.max_rounds):
-        best = both.join(labels.withColumnRenamed("id", "u"), "u").groupBy("v").agg(F.min("comp").alias("best"))
-        nxt, seen = cut_counted(labels.join(best, F.col("id") == F.col("v"), "left").select("id", F.least("comp", "best").alias("comp"), F.coalesce(F.col("best") < F.col("comp"), F.lit(False)).alias("moved")), n=F.count_if(F.col("moved")))
-        n = seen["n"]
-        report.add_round(m // 2, n)
+def solve_label_propagation(edges: DataFrame, loop: LoopPolicy, report: RunReport, *, hops: int = 8, few: int = 20) -> DataFrame:
+    """Each id takes the smallest label among its neighbours until none changes.
+
+    Once less than one id in ``few`` has moved in a round, or after ``hops`` rounds, the labels' own labels are followed to their ends
+    and the edges are overwritten by them, so a region that has one label goes on as one id. The rounds do not grow with the diameter,
+    and later ones read the edges between regions only.
+    """
+    maps: list[DataFrame] = []
+    live, m = P.settled(edges)
+    while m:
+        both = _both_ways(live.select(F.col("u").alias("cu"), F.col("v").alias("cv")))
+        hot = P.hot_keys(both, "cu", 2 * m, loop)
+        labels, seen = cut_counted(P.init_labels(P.endpoints(live)), n=F.count(F.lit(1)))
+        ids = seen["n"]
+        for _ in range(hops):
+            if report.rounds >= loop.max_rounds:
+                raise RuntimeError(f"labels still move after {loop.max_rounds} rounds")
+            best = P.join_map(both, "cu", labels, "id", hot).groupBy("cv").agg(F.min("comp").alias("best"))
+            nxt, seen = cut_counted(labels.join(best, F.col("id") == F.col("cv"), "left").select("id", F.least("comp", "best").alias("comp"), F.coalesce(F.col("best") < F.col("comp"), F.lit(False)).alias("moved")), n=F.count_if(F.col("moved")))
+            n = seen["n"]
+            report.add_round(m, n)
+            discard(labels)
+            path, labels = nxt._graftwork_path, nxt.select("id", "comp")
+            labels._graftwork_path = path
+            if n * few < ids:
+                break
+        moves, seen = cut_counted(moves_of(labels), n=F.count(F.lit(1)))
         discard(labels)
-        path, labels = nxt._graftwork_path, nxt.select("id", "comp")
-        labels._graftwork_path = path
         if not n:
-            return moves_of(labels)
-    raise RuntimeError(f"labels still move after {loop.max_rounds} rounds")
+            maps.append(moves)
+            break
+        maps.append(P.shortcut_full(moves, rows=seen["n"], policy=loop))
+        old = live
+        live, seen = cut_counted(P.relabel(live, maps[-1], "distinct", rows=m, policy=loop), n=F.count(F.lit(1)))
+        m = seen["n"]
+        discard(moves, old if len(maps) > 1 else None)
+    return _composed(edges, maps)
 
 
 def solve_routed(edges: DataFrame, loop: LoopPolicy, report: RunReport, *, block: int = 65536) -> DataFrame:

@@ -131,6 +131,12 @@ def test_label_propagation_obeys_its_round_limit(spark):
         C.components_label_propagation(G.path(spark, 40), loop=LoopPolicy(max_rounds=5))
 
 
+def test_label_propagation_needs_few_rounds_on_deep_graphs(spark):
+    for edges in (G.path(spark, 1000), G.zigzag(spark, 400)):
+        r = C.components_label_propagation(edges)
+        assert r.report.rounds <= 20 and {x["comp"] for x in r.labels.select("comp").distinct().collect()} == {0}
+
+
 def hub(spark, n=4000):
     """One hub that holds two thirds of all edges, and pairs hanging from its leaves."""
     a = spark.range(1, n).selectExpr("0L as u", "id as v")
