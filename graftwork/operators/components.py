@@ -211,9 +211,13 @@ def run(name: str, solver: Solver, edges: DataFrame, vertices: DataFrame | None,
     began = time.perf_counter()
     if count_nulls:
         P.note_nulls(report, edges)
-    ids = P.vertex_set(edges, vertices)
-    known = getattr(edges, "_graftwork_canonical", False)
-    moves = solver(edges if known else P.settled(P.canonical_edges(edges))[0], loop, report)
+    if not getattr(edges, "_graftwork_canonical", False):
+        given, seen = cut_counted(P.distinct_pairs(edges), n=F.count_if(F.col("u") != F.col("v")))
+        ids, edges = P.vertex_set(given, vertices), given.where("u <> v")
+        edges._graftwork_rows = seen["n"]
+    else:
+        ids = P.vertex_set(edges, vertices)
+    moves = solver(edges, loop, report)
     report.seconds = time.perf_counter() - began
     return Result(P.label_vertices(ids, moves), report)
 

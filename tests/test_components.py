@@ -1,3 +1,4 @@
+import hashlib
 import random
 
 import pytest
@@ -137,6 +138,29 @@ def test_label_propagation_needs_few_rounds_on_deep_graphs(spark):
         assert r.report.rounds <= 20 and {x["comp"] for x in r.labels.select("comp").distinct().collect()} == {0}
 
 
+def test_a_method_derives_its_edges_once(spark):
+    seen = spark.sparkContext.accumulator(0)
+
+    def counted(batches):
+        for b in batches:
+            seen.add(len(b))
+            yield b
+
+    edges = spark.createDataFrame([(3, 1), (1, 3), (5, 5), (7, 3)], "u long, v long").mapInPandas(counted, "u long, v long")
+    labels = C.components_relabeling(edges).labels.collect()
+    assert sorted(map(tuple, labels)) == [(1, 1), (3, 1), (5, 5), (7, 1)] and seen.value == 4
+
+
+def test_scale_free_draws_are_compiled(spark):
+    keys = spark.createDataFrame([(str(i),) for i in range(50)], "k string")
+    graph = G.rmat_graph(keys, keys["k"], 14)
+    assert "lambda" not in graph._jdf.queryExecution().toString()
+    x = [[int(hashlib.md5(f"{k}:{i}".encode()).hexdigest()[:4], 16) for i in range(14)] for k in range(50)]
+    a, b, c = G.RMAT_THRESHOLDS
+    want = [(sum((d >= b) << i for i, d in enumerate(r)), sum(((a <= d < b) or d >= c) << i for i, d in enumerate(r))) for r in x]
+    assert sorted(map(tuple, graph.collect())) == sorted(want)
+
+
 def hub(spark, n=4000):
     """One hub that holds two thirds of all edges, and pairs hanging from its leaves."""
     a = spark.range(1, n).selectExpr("0L as u", "id as v")
