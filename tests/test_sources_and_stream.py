@@ -31,6 +31,25 @@ def test_query_equals_sql(spark, duck, tiny, key):
     assert sorted(map(tuple, df.select(*cols).collect()), key=repr) == sorted(other.select(*cols).fetchall(), key=repr)
 
 
+GENERATED = ["gen_path", "gen_star", "gen_torus40", "gen_zigzag", "source_synthetic_torus"]
+
+
+@pytest.mark.parametrize("key", GENERATED)
+def test_generated_graphs_cover_any_orders(spark, tmp_path, key):
+    """Any number of keys, with gaps, a repeated one and a null; at 1 and 41 keys a torus row is a single place."""
+    import duckdb
+
+    for n in (1, 2, 41, 83, 160):
+        rows = [(7 * i + i % 3,) for i in range(n)] + [(0,), (None,)]
+        spark.createDataFrame(rows, "o_orderkey long").write.parquet(f"{tmp_path}/{n}/orders.parquet")
+        con = duckdb.connect()
+        con.sql(f"CREATE VIEW orders AS FROM '{tmp_path}/{n}/orders.parquet/*.parquet'")
+        got = registry.queries()[key](spark, f"{tmp_path}/{n}")
+        ids = {x for r in got.collect() for x in r}
+        assert ids == ({r[0] for r in rows if r[0] is not None} if n > 1 else set())
+        assert sorted(map(tuple, got.select("u", "v").collect())) == sorted(con.sql(registry.oracle_sql()[key]).select("u", "v").fetchall())
+
+
 def test_every_oracle_has_a_query():
     assert set(registry.oracle_sql()) <= set(registry.queries())
 
