@@ -50,6 +50,17 @@ def test_generated_graphs_cover_any_orders(spark, tmp_path, key):
         assert sorted(map(tuple, got.select("u", "v").collect())) == sorted(con.sql(registry.oracle_sql()[key]).select("u", "v").fetchall())
 
 
+MONTHLY = ["theory_breakeven", "theory_giant_series", "theory_lemma_bounds", "theory_pram_cost", "theory_relabel_bound", "theory_sort_beats", "theory_sort_cost"]
+
+
+@pytest.mark.parametrize("key", MONTHLY)
+def test_closed_forms_read_the_orders(spark, duck, tiny, key):
+    df = registry.queries()[key](spark, tiny)
+    assert df.inputFiles() and df.inputFiles()[0].endswith("orders.parquet")
+    want = sorted(duck.sql(registry.oracle_sql()[key]).select(*df.columns).fetchall())
+    assert len(want) >= 12 and sorted(map(tuple, df.collect())) == want
+
+
 def test_every_oracle_has_a_query():
     assert set(registry.oracle_sql()) <= set(registry.queries())
 
