@@ -99,17 +99,25 @@ def solve_star_hooking(edges: DataFrame, loop: LoopPolicy, report: RunReport, *,
     """Classic hooking: conditional hooks to smaller labels, then stagnant stars hook to any neighbour, one jump before and after.
 
     A star is stagnant if no hook of the round left or met it. A hook that met a star and left it one met its root, so the targets
-    of the hooks tell which stars have changed; nothing has to climb.
+    of the hooks tell which stars have changed; nothing has to climb. Edges whose ends have one parent lie in one tree for good, so
+    later rounds do not read them.
     """
     live, m = P.settled(edges)
     forest, seen = cut_counted(P.endpoints(live).select("id", F.col("id").alias("parent")), n=F.count(F.lit(1)))
     n_ids, ids = seen["n"], forest.select("id")
     kept = forest
-    for _ in range(loop.max_rounds):
-        hot = P.hot_keys(forest, "parent", n_ids, loop)
-        snap = P.shortcut_once(forest, "id", "parent", hot).select("id", "parent")
+    for k in range(loop.max_rounds):
+        hot = P.hot_keys(forest, "parent", n_ids, loop) if k else []
+        snap = P.shortcut_once(forest, "id", "parent", hot).select("id", "parent") if k else forest
         with report.phase("graft"):
-            both = _both_ways(P.lookup(live, snap.select("id", F.col("parent").alias("comp"))))
+            if k:
+                met, seen = cut_counted(P.lookup(live, snap.select("id", F.col("parent").alias("comp"))).where("cu <> cv"), n=F.count(F.lit(1)))
+                discard(live if k > 1 else None)
+                live, m = met.select("u", "v"), seen["n"]
+                live._graftwork_path = met._graftwork_path
+            else:
+                met = live.select("u", "v", F.col("u").alias("cu"), F.col("v").alias("cv"))
+            both = _both_ways(met)
             tops = snap.where("id = parent").select(F.col("id").alias("cu"))
             hook1, seen = cut_counted(both.where("cv < cu").join(tops, "cu", "left_semi").groupBy("cu").agg(F.min("cv").alias("cv")), n=F.count(F.lit(1)))
             n = seen["n"]
@@ -134,8 +142,10 @@ def solve_star_hooking(edges: DataFrame, loop: LoopPolicy, report: RunReport, *,
             break
         if relabel:
             with report.phase("relabel"):
+                old = live
                 live, seen = cut_counted(P.relabel(live, forest, "distinct", "id", "parent", rows=m, policy=loop), n=F.count(F.lit(1)))
                 m = seen["n"]
+                discard(old if k else None)
     else:
         raise RuntimeError(f"no end within {loop.max_rounds} rounds")
     flat = P.shortcut_full(forest, "id", "parent", rows=n_ids, policy=loop)

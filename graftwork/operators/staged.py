@@ -37,6 +37,9 @@ def solve_staged(edges: DataFrame, loop: LoopPolicy, report: RunReport, *, n: in
     edges, m = P.settled(edges)
     n = P.endpoints(edges).count() if n is None else n
     size = max(1, math.floor(q * n))
+    if group_count(m, size, schedule) == 1:
+        report.notes["groups"] = 1
+        return solver(edges, loop, report)
     with report.phase("group"):
         slots = P.assign_groups(edges, size, group_mode, seed, schedule, permute, m)
         grouped = stash(slots.select("u", "v", "grp"), "groups", ["grp"])

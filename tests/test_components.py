@@ -138,6 +138,20 @@ def test_label_propagation_needs_few_rounds_on_deep_graphs(spark):
         assert r.report.rounds <= 20 and {x["comp"] for x in r.labels.select("comp").distinct().collect()} == {0}
 
 
+def test_star_hooking_stops_reading_edges_inside_a_tree(spark):
+    edges = spark.createDataFrame([(i, j) for i in range(12) for j in range(i)] + [(20 + i, 21 + i) for i in range(30)], "u long, v long")
+    r = C.components_star_hooking(edges)
+    live = [x["live_edges"] for x in r.report.per_round]
+    assert live[0] == 96 and live[-1] == 0 and live == sorted(live, reverse=True)
+    assert {x["comp"] for x in r.labels.select("comp").distinct().collect()} == {0, 20}
+
+
+def test_one_group_is_not_written_again(spark):
+    r = S.components_staged(G.path(spark, 50), inner="star_hooking")
+    assert r.report.notes["groups"] == 1 and "group" not in r.report.phase_seconds
+    assert {x["comp"] for x in r.labels.select("comp").distinct().collect()} == {0}
+
+
 def test_a_method_derives_its_edges_once(spark):
     seen = spark.sparkContext.accumulator(0)
 
