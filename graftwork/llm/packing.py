@@ -14,6 +14,8 @@ from __future__ import annotations
 import heapq
 import os
 import zlib
+from itertools import chain, repeat
+from operator import itemgetter
 
 import numpy as np
 import pyarrow as pa
@@ -51,7 +53,7 @@ def differencing(sizes: list[int], k: int) -> list[list[int]]:
             merged = a[: len(a) - shared] + b[: len(b) - shared] + met
         else:
             merged = a + b
-        merged.sort(key=lambda p: -p[0])
+        merged.sort(key=itemgetter(0), reverse=True)
         low = merged[-1][0] if len(merged) == k else 0
         heapq.heappush(heap, (low - merged[0][0], tick, merged))
         tick += 1
@@ -85,16 +87,19 @@ def pack(sizes: list[int], capacity: int = CAPACITY) -> list[list[int]]:
 
 
 class WordCache:
-    """Token ids of blank-separated stretches of text. The tokenizer never joins across blanks, so a stretch always gives the same ids.
+    """Token ids of stretches of text between blanks. The tokenizer never joins across blanks, so a stretch always gives the same ids.
 
-    A full stop or comma between a letter and a blank is a stretch of its own, as the tokenizer parts it anyway. A-Z are
-    folded, as the tokenizer does, unless a block may hold the text of a special token. A tokenizer that does not work so, which
-    a few probe texts tell, is asked for whole texts instead.
+    A letter or digit and a neighbouring ASCII punctuation mark, but for the apostrophe, are parted first, as the tokenizer parts
+    them anyway: words then recur whatever stands around them. A-Z are folded, as the tokenizer does, unless a combining mark may
+    follow. Where a block may hold the text of a special token, nothing is folded and no mark of such a token is parted. A
+    tokenizer that does not work so, which a few probe texts tell, is asked for whole texts instead.
     """
 
-    PROBES = ("The cat, the Dog. a\tb  c\nD", "It's x.y, 3.14. ÀÉ é, straße. ", "日本語。テスト a", " lead", "", "end.")
+    PROBES = ("The cat, the Dog. a\tb  c\nD", "It's x.y, 3.14. ÀÉ é, straße. ", "日本語。テスト a", " lead", "", "end.",
+              "say(it)&&& a_b.'s <x>--y's.'t [é].È! (4)a;5%b ×a÷.b", "abcdefghijklmnopqrstuvwxyz ßàáâãäåæçèéêëìíîïðñòóôõöøùúûüýþÿ")
+    LETTERS = "abcdefghijklmnopqrstuvwxyzßàáâãäåæçèéêëìíîïðñòóôõöøùúûüýþÿ"
 
-    def __init__(self, path: str, most: int = 400_000):
+    def __init__(self, path: str, most: int = 500_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # one task, one thread
         from tokenizers import Tokenizer
 
@@ -102,12 +107,34 @@ class WordCache:
         vocabulary = self.tokenizer.get_vocab()
         self.closes = np.zeros(max(vocabulary.values()) + 1, bool)
         self.closes[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
+        special = self.tokenizer.get_added_tokens_decoder().values()
+        self.kind = np.zeros(256, np.uint8)  # 1: letters and digits, 2: marks
+        self.kind[[b for b in range(33, 127) if b != 39]] = 2
+        self.kind[[b for b in range(128) if chr(b).isalnum()]] = 1
+        self.careful = self.kind.copy()
+        self.careful[[b for b in "".join(t.content for t in special).encode() if self.kind[b] == 2]] = 0
+        self._letters()
         self._clear()
-        self.cached = bool(self.closes.any())
+        self.cached = bool(self.closes.any()) and all("<|" in t.content and not t.normalized for t in special)
         if self.cached:
             ids, at = self.encode(pa.array(self.PROBES, pa.large_string()))
             self.cached = all(ids[a:z].tolist() == self.tokenizer.encode(t, add_special_tokens=False).ids for t, a, z in zip(self.PROBES, at, at[1:], strict=False))
 
+    def _letters(self) -> None:
+        """Letters that the normaliser leaves as they are: words of these alone go to the model itself, spelled in its own alphabet."""
+        normalizer, pre = self.tokenizer.normalizer, self.tokenizer.pre_tokenizer
+
+        def spell(text: str) -> str | None:
+            parts = [(text, None)] if pre is None else pre.pre_tokenize_str(text)
+            return parts[0][0] if len(parts) == 1 and (normalizer is None or normalizer.normalize_str(text) == text) else None
+
+        spelled = {c: spell(c) for c in self.LETTERS}
+        if None in spelled.values() or any(" " in x or (c.isascii() and c != x) for c, x in spelled.items()) or spell(self.LETTERS) != "".join(spelled.values()):
+            spelled = {}
+        self.spelled = str.maketrans(spelled)
+        self.odd = np.ones(256, bool)  # bytes of no such letter
+        self.odd[list("".join(spelled).encode())] = False
+
     def _clear(self) -> None:
         self.known: dict[str, int] = {}
         self.ids, self.n_ids = np.empty(1 << 16, np.uint32), 0
@@ -125,10 +152,16 @@ class WordCache:
         self.n_ids += len(ids)
         self.n_words += len(words)
 
-    def _learn(self, fresh: list[str], group: int = 500) -> None:
-        """Words of letters alone are one stretch to the tokenizer: they go in groups, parted again at word-closing tokens."""
-        plain = [w for w in fresh if w.isalpha() and (w.isascii() or w.lower().isalpha())]
-        other = [w for w in fresh if not (w.isalpha() and (w.isascii() or w.lower().isalpha()))]
+    def _learn(self, simple: list[str], fresh: list[str], group: int = 500) -> None:
+        """Simple words go to the model. Other words of letters alone, one stretch to the tokenizer, go in groups, parted again at word-closing tokens."""
+        if simple:
+            tokenize = self.tokenizer.model.tokenize
+            spelled = simple if (text := " ".join(simple)).isascii() else text.translate(self.spelled).split(" ")
+            got = [[t.id for t in tokenize(w)] for w in spelled]
+            self._add(simple, np.fromiter(chain.from_iterable(got), dtype=np.uint32), np.fromiter(map(len, got), dtype=np.int64, count=len(got)))
+        plain, other = [], []
+        for w in fresh:
+            (plain if w.isalpha() and (w.isascii() or w.lower().isalpha()) else other).append(w)
         groups = [plain[i : i + group] for i in range(0, len(plain), group)]
         for words, e in zip(groups, self.tokenizer.encode_batch_fast([" ".join(g) for g in groups], add_special_tokens=False), strict=True):
             ids = np.array(e.ids, dtype=np.uint32)
@@ -139,7 +172,23 @@ class WordCache:
                 other += words
         if other:
             got = [e.ids for e in self.tokenizer.encode_batch_fast(other, add_special_tokens=False)]
-            self._add(other, np.fromiter((i for g in got for i in g), dtype=np.uint32), np.fromiter(map(len, got), dtype=np.int64, count=len(got)))
+            self._add(other, np.fromiter(chain.from_iterable(got), dtype=np.uint32), np.fromiter(map(len, got), dtype=np.int64, count=len(got)))
+
+    def _slots(self, dictionary: pa.Array) -> np.ndarray:
+        """The places of distinct words among the known ones; words that are new are learnt."""
+        distinct = dictionary.to_numpy(zero_copy_only=False).tolist()
+        slots = np.fromiter(map(self.known.get, distinct, repeat(-1)), dtype=np.int64, count=len(distinct))
+        fresh = np.flatnonzero(slots < 0)
+        if len(fresh) and len(self.known) + len(fresh) > self.most and self.known:
+            self._clear()
+            fresh = np.arange(len(distinct))
+        if len(fresh):
+            raw, at = text_bytes(dictionary)
+            odd = np.concatenate([[0], np.cumsum(self.odd[raw])])
+            simple = ((odd[at[1:]] == odd[at[:-1]]) & (np.diff(at) > 0))[fresh]
+            self._learn(*([distinct[i] for i in fresh[which].tolist()] for which in (simple, ~simple)))
+            slots[fresh] = [self.known[distinct[i]] for i in fresh.tolist()]
+        return slots
 
     def encode(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts, offsets of the texts)."""
@@ -149,29 +198,27 @@ class WordCache:
         raw, offsets = text_bytes(column)
         fold = np.arange(256, dtype=np.uint8)
         fold[[9, 10, 13]] = 32
-        if not ((raw[:-1] == 60) & (raw[1:] == 124)).any():
+        special = ((raw[:-1] == 60) & (raw[1:] == 124)).any()
+        if not special:
             fold[65:91] += 32
+        marked = np.flatnonzero(raw[1:] >= 0xCC)  # a combining mark may follow: the tokenizer composes before it folds
+        marked = marked[(raw[marked] >= 65) & (raw[marked] <= 90)]
+        capitals = raw[marked]
         raw = fold[raw]
-        letter = np.zeros(256, bool)
-        letter[65:91] = letter[97:123] = True
-        mark = np.flatnonzero((raw[1:] == 44) | (raw[1:] == 46)) + 1
-        ends = np.zeros(len(raw) + 1, bool)
-        ends[offsets] = True
-        mark = mark[letter[raw[mark - 1]] & ~ends[mark] & (ends[mark + 1] | (np.append(raw, 32)[mark + 1] == 32))] if len(mark) else mark
-        raw = np.insert(raw, mark, 32) if len(mark) else raw
-        offsets = offsets + np.searchsorted(mark, offsets, side="left")
+        raw[marked] = capitals
+        kind = (self.careful if special else self.kind)[raw]
+        lead = np.flatnonzero(raw[:-1] == 0xC3)  # the letters from À to ÿ: two bytes each
+        lead = lead[(raw[lead + 1] != 0x97) & (raw[lead + 1] != 0xB7)]  # × and ÷ are none
+        kind[lead] = kind[lead + 1] = 1
+        part = np.flatnonzero((kind[1:] ^ kind[:-1]) == 3) + 1
+        raw = np.insert(raw, part, 32) if len(part) else raw
+        offsets = offsets + np.searchsorted(part, offsets, side="left")
         flat = pa.Array.from_buffers(pa.large_string(), len(column), [None, pa.py_buffer(offsets.astype(np.int64)), pa.py_buffer(raw)])
         lists = pc.split_pattern(flat, " ")
         words = lists.flatten().dictionary_encode()
-        distinct = words.dictionary.to_pylist()
-        if len(self.known) + len(distinct) > self.most:
-            self._clear()
-        fresh = [w for w in distinct if w not in self.known]
-        if fresh:
-            self._learn(fresh)
-        if not distinct:
+        if not len(words.dictionary):
             return np.empty(0, np.uint32), np.zeros(len(column) + 1, np.int64)
-        slot = np.fromiter(map(self.known.__getitem__, distinct), dtype=np.int64, count=len(distinct))[words.indices.to_numpy()]
+        slot = self._slots(words.dictionary)[words.indices.to_numpy()]
         count = self.lengths[slot]
         total = np.concatenate([[0], np.cumsum(count)])
         return self.ids[ragged(self.starts[slot], count)], total[lists.offsets.to_numpy() - lists.offsets[0].as_py()]

@@ -309,6 +309,43 @@ def test_other_tokenizers_are_asked_for_whole_texts():
     assert packing.WordCache(queries.tokenizer_path()).cached
 
 
+def test_words_are_learnt_once():
+    """Whatever marks stand around a word, it is known; and what still fits is not forgotten."""
+    import pyarrow as pa
+
+    cache = packing.WordCache(queries.tokenizer_path(), most=200)
+    start = set(cache.known)
+    cache.encode(pa.array(["alpha beta (alpha) alpha&&& été*** #beta, alpha.beta [été] alpha-beta!"], pa.large_string()))
+    assert {w for w in set(cache.known) - start if any(c.isalpha() for c in w)} == {"alpha", "beta", "été"}
+    assert len({w for w in cache.known if len(w) > 1 and any(c.isalnum() for c in w) and not w.isalnum() and "'" not in w and w.isascii()}) == 0
+    learnt, learn = [], cache._learn
+    cache._learn = lambda *words: (learnt.append([list(w) for w in words]), learn(*words))
+    words = pa.array([" ".join(f"{a}{b}" for a in "bcdfghjklm" for b in "aeiouy")], pa.large_string())
+    for _ in range(3):
+        cache.encode(words)
+        cache.encode(pa.array([" ".join(f"x{a}{b}" for a in "bcdfghj" for b in "aeiouy")], pa.large_string()))
+    assert len(learnt) == 2 and len(cache.known) <= 200
+
+
+def test_words_as_the_tokenizer_has_them():
+    import pyarrow as pa
+    from tokenizers import Tokenizer
+
+    path, rng = queries.tokenizer_path(), random.Random(8)
+    t, cache, small = Tokenizer.from_file(path), packing.WordCache(path), packing.WordCache(path, most=300)
+    ids, at = cache.encode(pa.array(marked := ["T\u0308.", "W\u030a x", "H\u0316\u0331"], pa.large_string()))
+    assert [ids[a:z].tolist() for a, z in zip(at, at[1:], strict=False)] == [t.encode(x, add_special_tokens=False).ids for x in marked]
+    some = [*"abZé÷×ÀßIİıſŉΣςǅ5²Ⅳªµ.,'`<=>|-_&*(!~ \t\n\x0b\x1c\x85\xa0\u0301\u0338\u0307\u200d\u3000日ก\u0e31각ᄀ한😀�\x00\xad", "'s", "'LL", "<|endoftext|>", "the", "Été", "<|", "'re."]
+    for k in range(60):
+        texts = ["".join(rng.choices(some[: len(some) - (4 if k % 2 else 0)], k=rng.randrange(0, 30))) for _ in range(60)]
+        texts = [x if k % 3 else x.replace("<|", "") for x in texts] + ["", None]
+        for c in (cache, small):
+            assert c.cached
+            ids, at = c.encode(pa.array(texts, pa.large_string()))
+            got = [ids[a:z].tolist() for a, z in zip(at, at[1:], strict=False)]
+            assert got == [t.encode(x or "", add_special_tokens=False).ids for x in texts]
+
+
 def test_differencing():
     rng = random.Random(4)
     sizes = [rng.randrange(1, 1500) for _ in range(400)]
